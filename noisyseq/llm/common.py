@@ -12,6 +12,7 @@ import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -94,7 +95,7 @@ def with_text_columns(
 
 def in_pieces(batch: pa.RecordBatch, spot: int, most: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """Slices of a batch whose texts hold about ``most`` bytes, at least a row each, so that Python's copies stay small."""
-    sizes = pa.compute.binary_length(batch.column(spot)).to_pylist()
+    sizes = pc.binary_length(batch.column(spot)).to_pylist()
     start, held = 0, 0
     for i, n in enumerate(sizes):
         if held and held + (n or 0) > most:

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from noisyseq.llm import encoding, packing, quality, sharding
+from noisyseq.llm import encoding, licences, packing, quality, sharding
 from noisyseq.llm.common import documents
 
 
@@ -15,7 +15,7 @@ def over_documents(operator: Callable[[DataFrame], DataFrame]) -> Callable[[Spar
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [encoding.op1_chunked_bpe, packing.op2_least_squares_packing, sharding.op8_rendezvous_sharding, quality.op9_quality_rules]
+    own = [encoding.op1_chunked_bpe, packing.op2_least_squares_packing, licences.op5_rare_word_licences, sharding.op8_rendezvous_sharding, quality.op9_quality_rules]
     return {f.__name__: over_documents(f) for f in own}
 
 

@@ -47,13 +47,14 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/noisyseq-{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    spark._jvm.System.gc()  # lets Spark delete the shuffle files that this table replaces
     out = spark.read.schema(df.schema).parquet(path)
     out._noisyseq_path = path
     return out
 
 
 def dropped(df: DataFrame) -> None:
-    """Delete a table that ``stored`` wrote and nothing reads any more; also lets Spark clean unused shuffle files."""
+    """Delete a table that ``stored`` wrote and nothing reads any more."""
     path = getattr(df, "_noisyseq_path", None)
     if path:
         jvm = df.sparkSession._jvm

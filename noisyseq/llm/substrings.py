@@ -1,15 +1,16 @@
 """Substring deduplication by seed and extend.
 
-Seeds are winnowed anchors: of every ten consecutive 4-word grams the one with the
-least hash. Thirteen words hold ten such grams, so equal passages of thirteen
+Seeds are winnowed anchors: of every eight consecutive 6-word grams the one with the
+least hash. Thirteen words hold eight such grams, so equal passages of thirteen
 words choose the same anchor. Documents are joined on their anchors; an anchor
 that only one document holds seeds nothing. Around each shared anchor a passage is
 extended both ways: the windows of thirteen words whose anchor it is are compared,
-as 128-bit pairs of hashes, with those of all other documents, and windows that
+as 96-bit hashes, with those of all other documents, and windows that
 also start in a document with a smaller doc_id are merged into the maximal repeats that
 they cover. Seeds and windows are pre-aggregated before they are shuffled and
 joined on hashes, so a passage that a third of all documents hold is never gathered
-in a task nor paired with itself.
+in a task nor paired with itself. Exact copies of a whole text are repeats from end
+to end; only the first of them is searched for others.
 
 Null and empty texts, and those shorter than a window, lose nothing. Of repeated rows
 with one doc_id none is smaller than the other, so none loses words to the other.
@@ -32,7 +33,9 @@ from pyspark.sql import types as T
 from noisyseq.llm.common import dropped, fresh, in_pieces, stored, whole_texts
 from noisyseq.llm.hashing import grams, mix, sliding_min, word_hashes
 
-WINDOW, GRAM = 13, 4
+WINDOW, GRAM = 13, 6
+#: Start of a repeat that covers the whole text.
+WHOLE = -1
 SECOND = np.uint64(0xA0761D6478BD642F)
 BINARY_WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 
@@ -64,7 +67,7 @@ def anchors(docs: DataFrame, window: int, gram: int) -> DataFrame:
 
 def seeded_windows(seeded: DataFrame, window: int, gram: int) -> DataFrame:
     """(doc_id, start, a, b) of each window whose anchor the row's ``anchors`` hold; a and b hash its words."""
-    schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("start", T.IntegerType()), T.StructField("a", T.LongType()), T.StructField("b", T.LongType())])
+    schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("start", T.IntegerType()), T.StructField("a", T.LongType()), T.StructField("b", T.IntegerType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -75,32 +78,45 @@ def seeded_windows(seeded: DataFrame, window: int, gram: int) -> DataFrame:
                     own = window_anchors(words, window, gram)
                     starts = np.flatnonzero(np.isin(own, np.array(shared, np.int64).view(np.uint64)))
                     if len(starts):
-                        a, b = grams(words, window)[starts], grams(mix(words ^ SECOND), window)[starts]
-                        parts.append((np.full(len(starts), doc, np.int64), starts.astype(np.int32), a.view(np.int64), b.view(np.int64)))
+                        a, b = grams(words, window)[starts], grams(mix(words ^ SECOND), window)[starts].astype(np.uint32)
+                        parts.append((np.full(len(starts), doc, np.int64), starts.astype(np.int32), a.view(np.int64), b.view(np.int32)))
                 if parts:
                     yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*parts, strict=True)], names=schema.names)
 
     return seeded.select("doc_id", "text", "anchors").mapInArrow(run, schema)
 
 
+def whole_copies(texts: DataFrame) -> DataFrame:
+    """Distinct doc_ids of documents whose text a document with a smaller doc_id has."""
+    marked = texts.select("doc_id", F.xxhash64("text").alias("x"), F.xxhash64(F.lit(1), "text").alias("y"))
+    first = marked.groupBy("x", "y").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("x", "y", "low")
+    return marked.join(first, ["x", "y"]).where("doc_id > low").select("doc_id").distinct()
+
+
 def later_windows(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
     """doc_id and ``starts``, the windows that also start in a document with a smaller doc_id; rows only where there are some."""
     texts = whole_texts(docs.where(F.col("doc_id").isNotNull())).withColumn("doc_id", F.col("doc_id").cast("long"))
+    copies = stored(whole_copies(texts), "copies")
     seeds = anchors(texts, window, gram)
     shared = seeds.groupBy("anchor").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("anchor")
-    held = stored(seeds.join(shared, "anchor").groupBy("doc_id").agg(F.collect_set("anchor").alias("anchors")), "seeds")
+    seeded = seeds.join(shared, "anchor").groupBy("doc_id").agg(F.collect_set("anchor").alias("anchors"))
+    held = stored(seeded.join(copies, "doc_id", "left_anti"), "seeds")
     windows = stored(seeded_windows(texts.join(held, "doc_id"), window, gram), "windows")
     dropped(held)
     first = windows.groupBy("a", "b").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("a", "b", "low")
     later = windows.join(first, ["a", "b"]).where("doc_id > low")
-    out = stored(later.groupBy("doc_id").agg(F.collect_set("start").alias("starts")), "repeats")
+    both = later.groupBy("doc_id").agg(F.collect_set("start").alias("starts")).unionByName(copies.select("doc_id", F.array(F.lit(WHOLE)).alias("starts")))
+    out = stored(both, "repeats")
     dropped(windows)
+    dropped(copies)
     return out
 
 
 def covered(n: int, starts: list[int] | None, window: int = WINDOW) -> np.ndarray:
     """Which of ``n`` words the windows cover: the maximal repeats, merged."""
     edges = np.zeros(n + 1, np.int64)
+    if starts and WHOLE in starts:
+        return np.full(n, n >= window)
     if starts is not None and len(starts):
         s = np.asarray(starts)
         np.add.at(edges, s, 1)

@@ -110,15 +110,16 @@ def signatures(texts: DataFrame, k: int, seeds: np.ndarray) -> DataFrame:
 
 def root_nodes(classes: DataFrame, trees: int, per_tree: int) -> DataFrame:
     each = F.posexplode(F.array(*(F.substring("tokens", t * per_tree * 8 + 1, 8) for t in range(trees)))).alias("tree", "token")
-    return classes.select("doc", "tokens", each).select("doc", "tokens", "tree", F.xxhash64("tree", "token").alias("node"))
+    return classes.select("doc", each).select("doc", "tree", F.xxhash64("tree", "token").alias("node"))
 
 
-def branches(members: DataFrame, level: int, per_tree: int, children: int) -> DataFrame:
+def branches(large: DataFrame, classes: DataFrame, level: int, per_tree: int, children: int) -> DataFrame:
     """Members of large nodes at the next level: one row for each of their chosen tokens."""
+    members = large.select("doc", "tree", "node").join(classes.select("doc", "tokens"), "doc")
     first = 1 + (level - 1) * children
     chosen = F.array(*(F.struct(F.lit(c).alias("c"), F.expr(f"substring(tokens, (tree * {per_tree} + {first + c}) * 8 + 1, 8)").alias("token")) for c in range(children)))
-    spread = members.select("doc", "tokens", "tree", "node", F.explode(chosen).alias("t"))
-    return spread.select("doc", "tokens", "tree", F.xxhash64("node", "t.c", "t.token").alias("node"))
+    spread = members.select("doc", "tree", "node", F.explode(chosen).alias("t"))
+    return spread.select("doc", "tree", F.xxhash64("node", "t.c", "t.token").alias("node"))
 
 
 class Sets:
@@ -247,9 +248,11 @@ def leftover_links(large: DataFrame, links: DataFrame, sets: DataFrame, percent:
 def similarity_links(texts: DataFrame, signed: DataFrame, k: int, percent: int, trees: int) -> DataFrame:
     """Links (a, b) between class representatives, enough for all components."""
     per_tree = 1 + CHILDREN * (LEVELS - 1)
-    classes = signed.where("n_shingles > 0 AND doc_id IS NOT NULL").groupBy("set_a", "set_b").agg(F.min_by("tokens", "doc_id").alias("tokens"), F.min("doc_id").alias("doc"))
+    classes = signed.where("n_shingles > 0 AND doc_id IS NOT NULL").groupBy("set_a", "set_b").agg(F.min("doc_id").alias("doc"))
+    # equal sets have equal tokens: a class takes those of its least document
+    classes = stored(classes.join(signed.select(F.col("doc_id").alias("doc"), "set_a", "set_b", "tokens"), ["doc", "set_a", "set_b"]).select("doc", "tokens").distinct(), "classes")
     members = root_nodes(classes, trees, per_tree)
-    small, pairs, large, made = [], [], None, []
+    small, pairs, large, made = [], [], None, [classes]
     for level in range(LEVELS):
         members = stored(members, "members")
         made.append(members)
@@ -267,7 +270,7 @@ def similarity_links(texts: DataFrame, signed: DataFrame, k: int, percent: int,
             pivots = pivots.unionByName(large.groupBy("node").agg(F.min_by("doc", F.xxhash64("doc", F.lit(p))).alias("pivot")))
         pairs.append(large.select("node", "doc").join(pivots, "node").where("doc <> pivot").select(F.least("doc", "pivot").alias("a"), F.greatest("doc", "pivot").alias("b")))
         if level + 1 < LEVELS:
-            members = branches(large.select("doc", "tokens", "tree", "node"), level + 1, per_tree, CHILDREN)
+            members = branches(large, classes, level + 1, per_tree, CHILDREN)
     nodes = stored(reduce(DataFrame.unionByName, small).distinct(), "nodes")
     listed = stored(reduce(DataFrame.unionByName, pairs).distinct(), "pairs") if pairs else None
     wanted = nodes.select(F.explode("members").alias("doc"))

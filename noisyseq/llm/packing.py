@@ -30,25 +30,18 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from noisyseq.llm.common import cumulative_before, dropped, in_pieces, stored, whole_texts
+from noisyseq.llm.pretokens import WORD_LEVEL, PretokenMemo
 
 WORD_BPE, END_ID, WINDOW = "word_bpe_49k.json", 2, 4096
 #: Combinations that the solver weighs, and steps that it takes.
 MAX_COMBINATIONS, SOLVER_STEPS = 20_000, 400
 #: Rows that one sorted group holds about, and groups at most.
 GROUP_ROWS, MAX_GROUPS = 50_000, 1 << 18
-#: Words that a worker's memo keeps at most, and lower-case letter runs.
-MEMO_WORDS, MEMO_BASES = 400_000, 600_000
-#: Letters of which every Unicode version says so and that keep their form; then stops.
-RUN = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,!]{0,8})")
 ASCII_BLANK = re.compile(r"[ \t\n\r\f\v]+")
 
 
 class WordCoder:
-    """Ids of texts by a memo of blank-separated words.
-
-    The tokenizer's normaliser and splitter never look across a blank, so a text's
-    ids are its words' ids one after the other.
-    """
+    """Ids of texts by a memo of pre-tokens; by blank-separated words, across which neither normaliser nor splitter looks, where that can't be sure."""
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
@@ -57,9 +50,8 @@ class WordCoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
-        self.memo: dict[str, bytes] = {}
-        self.bases: dict[str, bytes] = {}
-        self.stops: dict[str, bytes] = {"": b""}
+        special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.memo = PretokenMemo(WORD_LEVEL, self.learn, special, lower=True)
         vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
         self.closes = np.zeros(max(vocabulary.values()) + 1, bool)
         self.closes[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
@@ -67,36 +59,25 @@ class WordCoder:
     def library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def learn_bases(self, wanted: set[str]) -> None:
-        """Ids of new lower-case letter runs, met in one text: each ends with the one id that closes a word."""
-        new = [w for w in wanted if w not in self.bases]
-        if new:
-            ids = np.frombuffer(self.library([" ".join(new)])[0], "<u4")
-            ends = np.flatnonzero(self.closes[ids]) + 1
-            raw, starts = ids.tobytes(), [0, *ends[:-1].tolist()]
-            self.bases.update((w, raw[4 * i : 4 * j]) for w, i, j in zip(new, starts, ends.tolist(), strict=True))
-
-    def learn(self, new: list[str]) -> None:
-        """Letter runs, with stops or without, by their parts; other words by the library."""
-        found = [(w, RUN.fullmatch(w)) for w in new]
-        odd = [w for w, m in found if m is None]
-        self.memo.update(zip(odd, self.library(odd), strict=True))
-        parts = [(w, m[1].lower(), m[2]) for w, m in found if m is not None]
-        self.learn_bases({base for _, base, _ in parts})
-        stops = list({stop for *_, stop in parts} - self.stops.keys())
-        self.stops.update(zip(stops, self.library(stops), strict=True))
-        self.memo.update((w, self.bases[base] + self.stops[stop]) for w, base, stop in parts)
+    def learn(self, new: list[str]) -> list[bytes]:
+        """Ids of pre-tokens, met in one text: each ends with the one id that closes a word."""
+        raw = self.library([" ".join(new)])[0]
+        ends = np.flatnonzero(self.closes[np.frombuffer(raw, "<u4")]) + 1
+        starts = [0, *ends[:-1].tolist()]
+        return [raw[4 * i : 4 * j] for i, j in zip(starts, ends.tolist(), strict=True)]
+
+    def by_words(self, texts: list[str]) -> list[bytes]:
+        words = [ASCII_BLANK.split(t) for t in texts]
+        kinds = list({w for ws in words for w in ws})
+        ids = dict(zip(kinds, self.library(kinds), strict=True))
+        return [b"".join(map(ids.__getitem__, ws)) for ws in words]
 
     def encode(self, texts: list[str], end: int = END_ID) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text and the end id."""
-        if len(self.memo) > MEMO_WORDS:
-            self.memo.clear()
-        if len(self.bases) > MEMO_BASES:
-            self.bases.clear()
-        words = [ASCII_BLANK.split(t) for t in texts]
-        self.learn(list({w for ws in words for w in ws} - self.memo.keys()))
+        ids = self.memo.encode(texts)
+        rest = iter(self.by_words([t for t, x in zip(texts, ids, strict=True) if x is None]))
         last = np.array([end], "<u4").tobytes()
-        return [b"".join(map(self.memo.__getitem__, ws)) + last for ws in words]
+        return [(next(rest) if x is None else x) + last for x in ids]
 
 
 CODERS: dict[str, WordCoder] = {}

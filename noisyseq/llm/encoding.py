@@ -9,9 +9,8 @@ where words begin whatever stands around them (a blank between two word
 characters). Chunk ids count as far as they agree exactly with the
 re-encoding at those places; where a chunk has no such place or does not agree, the
 re-encoded stretch grows into the next chunk. Texts that contain a special token's
-string are encoded whole. Within a new chunk, the pieces between lone blanks, where
-words begin for certain too, come from a bounded memo, so the library sees
-each different piece once.
+string are encoded whole. Within a new chunk, ids of pre-tokens come from a bounded
+memo, so the library sees each different one once.
 
 Null texts count as empty and have no ids; the longest texts are cut like others.
 Repeated rows give repeated results, an empty table none.
@@ -32,6 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
 from noisyseq.llm.common import whole_texts, with_text_columns
+from noisyseq.llm.pretokens import BYTE_LEVEL, PretokenMemo
 
 BYTE_BPE = "byte_bpe_50k.json"
 #: A cut about every 2 ** CUT_BITS code points; chunks longer than MAX_CHUNK are cut there at the latest.
@@ -39,10 +39,6 @@ CUT_BITS, WINDOW, MAX_CHUNK = 10, 16, 1 << 16
 #: Code points and ids that a worker keeps at most.
 CACHE_UNITS = 12_000_000
 SAFE_START = re.compile(r"(?<=\w) (?=\w)")
-#: A blank beside another one or at the end: there, where words begin depends on what follows.
-UNSAFE_BLANK = re.compile(r" \s|\s |\A \Z| \Z")
-#: Pieces that a worker's memo keeps at most.
-MEMO_PIECES = 800_000
 NO_IDS = np.zeros(0, np.uint32)
 
 
@@ -92,8 +88,8 @@ class ChunkCoder:
         self.bits, self.units = bits, units
         self.chunks: dict[str, tuple | None] = {}
         self.joins: dict[str, np.ndarray] = {}
-        self.first: dict[str, bytes] = {}
-        self.later: dict[str, bytes] = {}
+        self.line_end = self.tokenizer.encode("\n", add_special_tokens=False).ids[0]
+        self.memo = PretokenMemo(BYTE_LEVEL, self.learn, self.special)
         self.held = 0
         values = byte_values()
         size = max(self.tokenizer.get_vocab(with_added_tokens=True).values()) + 1
@@ -104,19 +100,21 @@ class ChunkCoder:
     def library(self, texts: list[str]) -> list[bytes]:
         return [array("I", e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
+    def learn(self, new: list[str]) -> list[bytes]:
+        """Ids of pre-tokens, met in one text between line ends, which are pre-tokens and ids of their own there; blank ones apart."""
+        words = [w for w in new if not w.isspace()]
+        raw = self.library(["\n".join(words)])[0]
+        ends = [*np.flatnonzero(np.frombuffer(raw, np.uint32) == self.line_end).tolist(), len(raw) // 4]
+        starts = [0, *(e + 1 for e in ends[:-1])]
+        coded = iter([raw[4 * i : 4 * j] for i, j in zip(starts, ends, strict=True)])
+        blanks = iter(self.library([w for w in new if w.isspace()]))
+        return [next(blanks if w.isspace() else coded) for w in new]
+
     def plain(self, texts: list[str]) -> list[np.ndarray]:
-        """Ids of each text by itself, by memo where all its blanks stand alone and by the library elsewhere."""
-        if len(self.first) + len(self.later) > MEMO_PIECES:
-            self.first.clear()
-            self.later.clear()
-        split = [None if UNSAFE_BLANK.search(t) or any(s in t for s in self.special) else t.split(" ") for t in texts]
-        slow = [t for t, pieces in zip(texts, split, strict=True) if pieces is None]
-        fast = [pieces for pieces in split if pieces is not None]
-        for memo, wanted, lead in ((self.first, {p[0] for p in fast}, ""), (self.later, {w for p in fast for w in p[1:]}, " ")):
-            new = [w for w in wanted if w not in memo]
-            memo.update(zip(new, self.library([lead + w for w in new]), strict=True))
-        coded = iter(self.library(slow))
-        return [np.frombuffer(next(coded) if p is None else self.first[p[0]] + b"".join(map(self.later.__getitem__, p[1:])), np.uint32) for p in split]
+        """Ids of each text by itself, by memo or by the library."""
+        ids = self.memo.encode(texts)
+        rest = iter(self.library([t for t, x in zip(texts, ids, strict=True) if x is None]))
+        return [np.frombuffer(next(rest) if x is None else x, np.uint32) for x in ids]
 
     def hold(self, units: int) -> None:
         self.held += units

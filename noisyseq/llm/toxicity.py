@@ -33,8 +33,8 @@ from noisyseq.llm.common import in_pieces, whole_texts, with_text_columns
 
 #: Labelled rows that the model learns from at most.
 MAX_LABELLED = 20_000
-#: Terms that are kept, by strength; rows of the sample that a term must stand in.
-MAX_TERMS, LEAST_ROWS = 3_000, 4
+#: Terms that are kept, by strength; toxic rows of the sample that a term must stand in, as number and share; least log-odds.
+MAX_TERMS, LEAST_ROWS, LEAST_SHARE, LEAST_ODDS = 3_000, 5, 0.015, 3.0
 VOTERS = 8
 BEGINNINGS = (4, 5, 6)
 FOLD = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
@@ -94,8 +94,7 @@ def mine_lexicon(sample: DataFrame, most: int = MAX_TERMS) -> tuple[dict[str, fl
         table.unpersist()
         return {}, float(bad), float(good)
     odds = F.log((F.col("bad") + 0.5) / (bad + 1.0)) - F.log((F.col("n") - F.col("bad") + 0.5) / (good + 1.0))
-    # rarely met terms must be purer, common ones may stand in a few clean rows
-    strong = table.where((F.col("term") != "") & (F.col("bad") >= LEAST_ROWS)).withColumn("odds", odds).where("odds > 2.0")
+    strong = table.where((F.col("term") != "") & (F.col("bad") >= max(LEAST_ROWS, LEAST_SHARE * bad))).withColumn("odds", odds).where(F.col("odds") > LEAST_ODDS)
     found = strong.orderBy(F.desc(F.col("odds") * F.sqrt("bad")), "term").limit(most).select("term", "odds").collect()
     table.unpersist()
     return {r["term"]: r["odds"] for r in found}, float(bad), float(good)

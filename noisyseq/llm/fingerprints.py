@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from noisyseq.llm.common import sha256_hex, stored
 
 #: Band of document frequencies, as shares of all documents.
-LOW, HIGH = 0.001, 0.02
+LOW, HIGH = 0.002, 0.01
 #: (n, k): k subsets that hold one in n of the lexicon's terms each.
 SUBSETS = ((8, 8), (32, 16), (128, 20), (512, 20))
 N_SUBSETS = sum(k for _, k in SUBSETS)
@@ -65,34 +65,29 @@ def in_subset(scale: int, share: int, which: int):
     return lambda t: F.pmod(F.shiftright(t, 5 + 11 * scale), F.lit(share)) == which
 
 
-def subset_hashes(known: Column) -> list[Column]:
-    """Hash of each subset's sorted terms; 0 for a subset without any."""
-    own = [F.filter(known, in_subset(s, n, which)) for s, (n, k) in enumerate(SUBSETS) for which in range(k)]
-    return [F.when(F.size(terms) > 0, F.xxhash64(terms)).otherwise(F.lit(0)) for terms in own]
-
-
-def hashes_column(everything: Column, known: Column) -> Column:
-    """Hash of all terms, then of each subset's."""
-    return F.array(everything, *subset_hashes(F.coalesce(known, F.array().cast("array<bigint>"))))
+def subset_hashes(known: Column) -> Column:
+    """32-bit hash of each subset's sorted terms; 0 for a subset without any."""
+    terms = F.coalesce(known, F.array().cast("array<bigint>"))
+    own = [F.filter(terms, in_subset(s, n, which)) for s, (n, k) in enumerate(SUBSETS) for which in range(k)]
+    return F.array(*(F.when(F.size(x) > 0, F.hash(x)).otherwise(F.lit(0)) for x in own))
 
 
 def all_terms_hash(text: Column) -> Column:
     return F.xxhash64(F.sort_array(term_hashes(text)))
 
 
-def fingerprint_text(hashes: Column) -> Column:
-    """Hex digits: 16 of the first hash, 8 of each other."""
-    first = F.lpad(F.hex(hashes[0]), 16, "0")
-    rest = F.transform(F.slice(hashes, 2, N_SUBSETS), lambda h: F.lpad(F.hex(F.shiftrightunsigned(h, 32)), 8, "0"))
-    return F.lower(F.concat(first, F.array_join(rest, "")))
+def fingerprint_text(everything: Column, subsets: Column) -> Column:
+    """Hex digits: 16 of the hash of all terms, 8 of each subset's."""
+    rest = F.transform(subsets, lambda h: F.lpad(F.hex(h.cast("long").bitwiseAND(F.lit(0xFFFFFFFF))), 8, "0"))
+    return F.lower(F.concat(F.lpad(F.hex(everything), 16, "0"), F.array_join(rest, "")))
 
 
-def likeness(a: Column, b: Column) -> Column:
+def likeness(all_a: Column, a: Column, all_b: Column, b: Column) -> Column:
     """Share of subsets with equal hashes, of those that either has; 1 if all terms are equal."""
-    pairs = F.slice(F.zip_with(a, b, lambda x, y: F.when((x == 0) & (y == 0), -1).when(x == y, 1).otherwise(0)), 2, N_SUBSETS)
+    pairs = F.zip_with(a, b, lambda x, y: F.when((x == 0) & (y == 0), -1).when(x == y, 1).otherwise(0))
     used = F.size(F.filter(pairs, lambda v: v >= 0))
     same = F.size(F.filter(pairs, lambda v: v == 1))
-    return F.when(a[0] == b[0], F.lit(1.0)).when(used == 0, F.lit(0.0)).otherwise(same / used)
+    return F.when(all_a == all_b, F.lit(1.0)).when(used == 0, F.lit(0.0)).otherwise(same / used)
 
 
 def in_runs(docs: DataFrame) -> DataFrame:
@@ -148,15 +143,15 @@ def edited_text(text: Column, next_text: Column) -> Column:
 
 
 def fingerprints(docs: DataFrame, words: DataFrame | None = None) -> DataFrame:
-    """doc_id, fingerprint, hashes of every row."""
+    """doc_id, fingerprint, everything, subsets of every row."""
     words = lexicon(docs) if words is None else words
     text = F.col("text")
     keyed = docs.select("doc_id", F.coalesce(text, F.lit("")).alias("text")).withColumn("a", F.xxhash64("text")).withColumn("b", F.xxhash64(F.lit(1), "text"))
     spread = keyed.select("a", "b", F.explode(term_hashes(text)).alias("term"))
     found = band_join(spread, words).groupBy("a", "b").agg(F.sort_array(F.collect_set("term")).alias("known"))
     whole = keyed.select("doc_id", "a", "b", all_terms_hash(text).alias("everything")).join(found, ["a", "b"], "left")
-    hashed = whole.select("doc_id", hashes_column(F.col("everything"), F.col("known")).alias("hashes"))
-    return hashed.select("doc_id", fingerprint_text(F.col("hashes")).alias("fingerprint"), "hashes")
+    hashed = whole.select("doc_id", "everything", subset_hashes(F.col("known")).alias("subsets"))
+    return hashed.select("doc_id", fingerprint_text(F.col("everything"), F.col("subsets")).alias("fingerprint"), "everything", "subsets")
 
 
 def edit_report(docs: DataFrame) -> DataFrame:
@@ -183,18 +178,18 @@ def edit_report(docs: DataFrame) -> DataFrame:
     known = band_join(spread, words).groupBy(*key).agg(*(F.sort_array(F.collect_set(F.when(F.col("kind") == k, F.col("term")))).alias(n) for k, n in ((0, "own"), (1, "new"))))
     joined = facts.join(known, key, "left")
     hashed = stored(
-        joined.select(*facts.columns[:7], hashes_column(F.col("all_own"), F.col("own")).alias("hashes"), hashes_column(F.col("all_edited"), F.col("new")).alias("edited")),
+        joined.select(*facts.columns, subset_hashes(F.col("own")).alias("own"), subset_hashes(F.col("new")).alias("new")),
         "fingerprints",
     )
-    after = hashed.select(F.col("run").alias("next_run"), F.col("spot").alias("next_spot"), F.col("hashes").alias("after"))
+    after = hashed.select(F.col("run").alias("next_run"), F.col("spot").alias("next_spot"), F.col("all_own").alias("all_after"), F.col("own").alias("after"))
     return hashed.join(after, ["next_run", "next_spot"]).select(
         "doc_id",
         "n_chars",
         "edited_sha256",
-        fingerprint_text(F.col("hashes")).alias("fingerprint"),
-        fingerprint_text(F.col("edited")).alias("edited_fingerprint"),
-        likeness(F.col("hashes"), F.col("edited")).alias("near_edited"),
-        likeness(F.col("hashes"), F.col("after")).alias("near_next"),
+        fingerprint_text(F.col("all_own"), F.col("own")).alias("fingerprint"),
+        fingerprint_text(F.col("all_edited"), F.col("new")).alias("edited_fingerprint"),
+        likeness(F.col("all_own"), F.col("own"), F.col("all_edited"), F.col("new")).alias("near_edited"),
+        likeness(F.col("all_own"), F.col("own"), F.col("all_after"), F.col("after")).alias("near_next"),
     )
 
 

@@ -47,7 +47,9 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/noisyseq-{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    spark._jvm.System.gc()  # lets Spark delete the shuffle files that this table replaces
+    # the plan that wrote it is garbage once listeners have seen its end; then Spark deletes the shuffle files that this table replaces
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    spark._jvm.System.gc()
     out = spark.read.schema(df.schema).parquet(path)
     out._noisyseq_path = path
     return out

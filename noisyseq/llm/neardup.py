@@ -5,15 +5,17 @@ are one class at once. In each of several independent trees the classes branch b
 minwise tokens: a node's members go to the child of the token with the least
 hash, at deeper levels to several children by several hash functions, so a
 pair of similar sets stays together on some path. A node with few members is compared
-exhaustively, on full sets. A larger one is branched again; before that its
-members are compared with a few pivots of the node, so a group of thousands of near
-copies is linked by stars. What is still in a large node at the last level is not
-dropped: members in the node's largest component so far need no comparison with
+exhaustively: all pairs of short sketches, a byte of each minwise token, then the
+pairs that may be similar on full sets. A larger node is branched again; before
+that its members are compared with a few pivots of the node, so a group of thousands of
+near copies is linked by stars. What is still in a large node at the last level is
+not dropped: members in the node's largest component so far need no comparison with
 each other, and all the others are compared with every member, block by block.
 
 A pair at the threshold s is missed by a tree whose first node is small with
 probability 1 - s, by all ``trees`` with (1 - s) ** trees; ``trees_for`` picks
-their number for a target recall.
+their number for a target recall. The sketch's threshold lies 5.5 standard
+deviations below what such a pair gets.
 
 Null and empty texts, and texts without words, have empty sets and are linked with
 nothing. A text with fewer words than a shingle is one shingle. Rows that share a
@@ -38,8 +40,10 @@ from noisyseq.llm.common import dropped, fresh, in_pieces, stored, whole_texts
 from noisyseq.llm.components import connected_components
 from noisyseq.llm.hashing import LOWER, grams, mix, word_hashes
 
-SMALL_NODE, PIVOTS, LEVELS, CHILDREN = 64, 3, 3, 2
+SMALL_NODE, PIVOTS, LEVELS, CHILDREN = 64, 3, 4, 2
+#: Documents on one side of a block of comparisons.
 BLOCK = 256
+TOKEN_BYTES = 4
 MISS = 1e-5
 ODD = np.uint64(1)
 
@@ -79,37 +83,40 @@ SIGNED = T.StructType(
         T.StructField("set_a", T.LongType()),
         T.StructField("set_b", T.LongType()),
         T.StructField("tokens", T.BinaryType()),
+        T.StructField("sketch", T.BinaryType()),
     ]
 )
 
 
 def signatures(texts: DataFrame, k: int, seeds: np.ndarray) -> DataFrame:
-    """n_shingles, a 128-bit hash of the set, and the minwise token of each hash function."""
+    """n_shingles, a 128-bit hash of the set, the minwise token of each hash function in 4 bytes and in one."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in in_pieces(whole, 1):
-                sizes, a, b, tokens = [], [], [], []
+                sizes, a, b, tokens, sketches = [], [], [], [], []
                 for text in batch.column(1).to_pylist():
                     own = shingle_set(text, k)
                     sizes.append(len(own))
                     if len(own):
-                        with np.errstate(over="ignore"):
-                            a.append(int(np.add.reduce(mix(own)).view(np.int64)))
-                            b.append(int(np.bitwise_xor.reduce(mix(own * np.uint64(0xE7037ED1A0B428DB))).view(np.int64)))
-                        tokens.append(np.array([((own ^ s) * (s | ODD)).min() for s in seeds], "<u8").tobytes())
+                        a.append(int(np.add.reduce(mix(own)).view(np.int64)))
+                        b.append(int(np.bitwise_xor.reduce(mix(own * np.uint64(0xE7037ED1A0B428DB))).view(np.int64)))
+                        least = mix(np.array([((own ^ s) * (s | ODD)).min() for s in seeds]))
+                        tokens.append(least.astype("<u4").tobytes())
+                        sketches.append((least >> np.uint64(40)).astype(np.uint8).tobytes())
                     else:
                         a.append(0)
                         b.append(0)
                         tokens.append(None)
-                columns = [pa.array(x, kind) for x, kind in ((sizes, pa.int64()), (a, pa.int64()), (b, pa.int64()), (tokens, pa.binary()))]
+                        sketches.append(None)
+                columns = [pa.array(x, kind) for x, kind in zip((sizes, a, b, tokens, sketches), (*[pa.int64()] * 3, *[pa.binary()] * 2), strict=True)]
                 yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=SIGNED.names)
 
     return texts.mapInArrow(run, SIGNED)
 
 
 def root_nodes(classes: DataFrame, trees: int, per_tree: int) -> DataFrame:
-    each = F.posexplode(F.array(*(F.substring("tokens", t * per_tree * 8 + 1, 8) for t in range(trees)))).alias("tree", "token")
+    each = F.posexplode(F.array(*(F.substring("tokens", t * per_tree * TOKEN_BYTES + 1, TOKEN_BYTES) for t in range(trees)))).alias("tree", "token")
     return classes.select("doc", each).select("doc", "tree", F.xxhash64("tree", "token").alias("node"))
 
 
@@ -117,40 +124,42 @@ def branches(large: DataFrame, classes: DataFrame, level: int, per_tree: int, ch
     """Members of large nodes at the next level: one row for each of their chosen tokens."""
     members = large.select("doc", "tree", "node").join(classes.select("doc", "tokens"), "doc")
     first = 1 + (level - 1) * children
-    chosen = F.array(*(F.struct(F.lit(c).alias("c"), F.expr(f"substring(tokens, (tree * {per_tree} + {first + c}) * 8 + 1, 8)").alias("token")) for c in range(children)))
+    at = [F.expr(f"substring(tokens, (tree * {per_tree} + {first + c}) * {TOKEN_BYTES} + 1, {TOKEN_BYTES})") for c in range(children)]
+    chosen = F.array(*(F.struct(F.lit(c).alias("c"), token.alias("token")) for c, token in enumerate(at)))
     spread = members.select("doc", "tree", "node", F.explode(chosen).alias("t"))
     return spread.select("doc", "tree", F.xxhash64("node", "t.c", "t.token").alias("node"))
 
 
-class Sets:
-    """Looks for links within rows that hold their full sets; skips pairs that are linked already."""
-
-    def __init__(self, percent: int):
-        self.percent = percent
-
-    def links(self, docs: list[int], sets: list[np.ndarray], known: list[int] | None = None) -> list[tuple[int, int]]:
-        """Enough links for the same components as all links have. ``known``: pairs in the same known component are skipped."""
-        n = len(docs)
-        parent = list(range(n))
-
-        def root(i: int) -> int:
-            while parent[i] != i:
-                parent[i] = parent[parent[i]]
-                i = parent[i]
-            return i
-
-        if known is not None:
-            seen: dict[int, int] = {}
-            for i, c in enumerate(known):
-                parent[i] = seen.setdefault(c, i)
-        out = []
-        for j in range(1, n):
-            for i in range(j):
-                a, b = root(i), root(j)
-                if a != b and similar(sets[i], sets[j], self.percent):
-                    parent[max(a, b)] = min(a, b)
-                    out.append((docs[i], docs[j]))
-        return out
+def sketch_threshold(size: int, percent: int) -> int:
+    """Equal bytes that sketches of a similar pair have, but for one pair in some millions."""
+    s = percent / 100
+    return max(1, math.floor(size * s - 5.5 * math.sqrt(size * s * (1 - s))))
+
+
+def sketch_rows(column: pa.Array) -> np.ndarray:
+    """Binary values of one length as rows of bytes."""
+    if not len(column):
+        return np.zeros((0, 1), np.uint8)
+    return np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(len(column), -1)
+
+
+def find(parent: list[int], i: int) -> int:
+    while parent[i] != i:
+        parent[i] = parent[parent[i]]
+        i = parent[i]
+    return i
+
+
+def spanning_links(docs: list[int], sets: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
+    """Enough links for the same components as all links have: pairs that are connected already are skipped."""
+    parent, out = list(range(len(docs))), []
+    for j in range(1, len(docs)):
+        for i in range(j):
+            a, b = find(parent, i), find(parent, j)
+            if a != b and similar(sets[i], sets[j], percent):
+                parent[max(a, b)] = min(a, b)
+                out.append((docs[i], docs[j]))
+    return out
 
 
 LINKS = T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType())])
@@ -175,121 +184,160 @@ def with_sets(wanted: DataFrame, texts: DataFrame, k: int) -> DataFrame:
     return wanted.join(once.select("doc_id", "text").mapInArrow(run, schema), "doc")
 
 
-def small_node_links(nodes: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Exhaustive comparison of small nodes (members: array of docs); nodes with the same members are compared once."""
-    each = nodes.select("members").distinct().select(F.xxhash64("members").alias("node"), F.explode("members").alias("doc"))
-    compare = Sets(percent)
+def likely_groups(nodes: DataFrame, percent: int) -> DataFrame:
+    """``members``: within small nodes (m: array of doc and sketch), groups that chains of similar sketches connect."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        docs, shingles = [], []
-        for b in batches:
-            docs += b.column("doc").to_pylist()
-            shingles += [np.frombuffer(x, np.uint64) for x in b.column("shingles").to_pylist()]
-        order = sorted(range(len(docs)), key=docs.__getitem__)
-        yield link_batch(compare.links([docs[i] for i in order], [shingles[i] for i in order]))
+        for batch in batches:
+            column = batch.column(0)
+            flat, ends = column.flatten(), column.value_lengths().to_numpy().cumsum().tolist()
+            docs, sketches = flat.field(0).to_pylist(), sketch_rows(flat.field(1))
+            least, out, start = sketch_threshold(sketches.shape[1], percent), [], 0
+            for end in ends:
+                own = sketches[start:end]
+                parent = list(range(end - start))
+                close = (own[:, None, :] == own[None, :, :]).sum(2) >= least
+                for i, j in np.argwhere(np.triu(close, 1)).tolist():
+                    a, b = find(parent, i), find(parent, j)
+                    parent[max(a, b)] = min(a, b)
+                groups: dict[int, list[int]] = {}
+                for i in range(end - start):
+                    groups.setdefault(find(parent, i), []).append(docs[start + i])
+                out += [g for g in groups.values() if len(g) > 1]
+                start = end
+            yield pa.RecordBatch.from_arrays([pa.array(out, pa.list_(pa.int64()))], names=["members"])
 
-    # at most SMALL_NODE members each
-    return each.join(sets, "doc").groupBy("node").applyInArrow(lambda table: pa.Table.from_batches(run(table.to_batches())), LINKS)
+    return nodes.select("m").mapInArrow(run, T.StructType([T.StructField("members", T.ArrayType(T.LongType()))]))
 
 
-def pair_links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Links among listed pairs (a, b)."""
-    left, right = (sets.select(F.col("doc").alias(x), F.col("shingles").alias(f"{x}_set")) for x in "ab")
+def group_links(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links within groups of at most SMALL_NODE members, on full sets."""
+    each = groups.select(F.xxhash64("members").alias("node"), F.explode("members").alias("doc"))
+
+    def run(table: pa.Table) -> pa.Table:
+        rows = sorted(zip(table.column("doc").to_pylist(), table.column("shingles").to_pylist(), strict=True))
+        return pa.Table.from_batches([link_batch(spanning_links([d for d, _ in rows], [np.frombuffer(x, np.uint64) for _, x in rows], percent))])
+
+    return each.join(sets, "doc").groupBy("node").applyInArrow(run, LINKS)
+
+
+def star_pairs(large: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
+    """(a, b): members of large nodes with the pivot of theirs that their sketch is closest to, if it may be similar."""
+    spread = large.groupBy("node").agg(F.min("doc").alias("p0"), *(F.min_by("doc", F.xxhash64("doc", F.lit(p))).alias(f"p{p}") for p in range(1, PIVOTS)))
+    listed = spread.select("node", F.explode(F.array_distinct(F.array(*(F.col(f"p{p}") for p in range(PIVOTS))))).alias("doc"))
+    short = classes.select("doc", "sketch")
+    pivots = listed.join(short, "doc").groupBy("node").agg(F.collect_list("doc").alias("pivots"), F.collect_list("sketch").alias("sketches"))
+    rows = large.select("node", "doc").join(short, "doc").join(pivots, "node").select("doc", "sketch", "pivots", "sketches")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = zip(*(c.to_pylist() for c in batch.columns), strict=True)
-            yield link_batch([(a, b) for a, x, b, y in rows if similar(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64), percent)])
+            out = []
+            for doc, sketch, pivots, sketches in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                own = np.frombuffer(sketch, np.uint8)
+                best = max(((int((own == np.frombuffer(s, np.uint8)).sum()), -p) for p, s in zip(pivots, sketches, strict=True) if p != doc), default=(0, 0))
+                if best[0] >= sketch_threshold(len(own), percent):
+                    out.append((-best[1], doc))
+            yield link_batch(out)
+
+    return rows.mapInArrow(run, LINKS)
+
+
+def pair_links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links among listed pairs (a, b): an a's set meets a block of its b's sets at a time."""
+    counts = pairs.groupBy("a").agg(F.ceil(F.count("*") / BLOCK).alias("blocks"))
+    dealt = pairs.join(counts, "a").withColumn("block", F.pmod(F.xxhash64("b"), F.col("blocks")))
+    cell = F.xxhash64("a", "block").alias("cell")
+    sides = dealt.select(cell, F.col("b").alias("doc"), F.lit(False).alias("lead")).unionByName(dealt.select(cell, F.col("a").alias("doc"), F.lit(True).alias("lead")).distinct())
+
+    def run(table: pa.Table) -> pa.Table:
+        rows = list(zip(*(table.column(c).to_pylist() for c in ("doc", "lead", "shingles")), strict=True))
+        leads = [(d, np.frombuffer(s, np.uint64)) for d, lead, s in rows if lead]
+        others = [(d, np.frombuffer(s, np.uint64)) for d, lead, s in rows if not lead]
+        return pa.Table.from_batches([link_batch([(a, b) for a, x in leads for b, y in others if similar(x, y, percent)])])
 
-    return pairs.join(left, "a").join(right, "b").select("a", "a_set", "b", "b_set").mapInArrow(run, LINKS)
+    return sides.join(sets, "doc").groupBy("cell").applyInArrow(run, LINKS)
 
 
-def leftover_links(large: DataFrame, links: DataFrame, sets: DataFrame, percent: int) -> DataFrame | None:
-    """The exact way for nodes that are large at the last level.
+def leftover_pairs(large: DataFrame, links: DataFrame, classes: DataFrame, percent: int) -> DataFrame | None:
+    """The exact way for nodes that are large at the last level: pairs (a, b) whose sketches may be similar.
 
     With components by the links so far, the members of a node that are outside its
-    commonest component are compared, in blocks, with all its members.
+    commonest component are compared, in blocks, with all its members of other components.
     """
     parts = connected_components(links)
-    held = stored(large.join(parts.select(F.col("node").alias("doc"), "component"), "doc", "left").select("node", "doc", F.coalesce("component", "doc").alias("component")), "leftover")
+    labelled = large.join(parts.select(F.col("node").alias("doc"), "component"), "doc", "left")
+    held = stored(labelled.select("node", "doc", F.coalesce("component", "doc").alias("component")), "leftover")
     counts = held.groupBy("node", "component").agg(F.count("*").alias("n"))
-    top = counts.groupBy("node").agg(F.max(F.struct("n", "component")).alias("top"), F.count("*").alias("kinds")).where("kinds > 1")
-    marked = held.join(top, "node").select("node", "doc", "component", (F.col("component") != F.col("top.component")).alias("outside"))
+    top = counts.groupBy("node").agg(F.max(F.struct("n", "component")).alias("top"), F.sum("n").alias("size"), F.count("*").alias("kinds")).where("kinds > 1")
+    marked = held.join(top, "node").withColumn("outside", F.col("component") != F.col("top.component")).withColumn("few", F.col("size") - F.col("top.n"))
     if marked.isEmpty():
-        dropped(held)
         return None
-    blocks = F.pmod(F.xxhash64("doc"), F.greatest(F.lit(1), F.ceil(F.col("size") / BLOCK))).cast("long")
-    sized = marked.groupBy("node").agg(F.count("*").alias("size"), F.sum(F.col("outside").cast("long")).alias("few"))
-    dealt = marked.join(sized, "node").withColumn("block", blocks)
-    few = dealt.where("outside").withColumn("row", F.pmod(F.xxhash64("doc", F.lit(3)), F.greatest(F.lit(1), F.ceil(F.col("few") / BLOCK))).cast("long"))
-    rows = few.select("node", "row").distinct()
-    columns = dealt.select("node", "block").distinct()
+    into = lambda n, seed: F.pmod(F.xxhash64("doc", F.lit(seed)), F.ceil(F.col(n) / BLOCK))
+    marked = marked.join(classes.select("doc", "sketch"), "doc").withColumn("block", into("size", 2)).withColumn("row", into("few", 3))
+    few = marked.where("outside")
     # a cell is a block of outsiders by a block of members
-    cells = rows.join(columns, "node").withColumn("cell", F.xxhash64("node", "row", "block"))
-    side_a = few.join(cells, ["node", "row"]).select("cell", "doc", few.component, F.lit(True).alias("outside"))
-    side_b = dealt.join(cells, ["node", "block"]).select("cell", "doc", dealt.component, F.lit(False).alias("outside"))
+    cells = few.select("node", "row").distinct().join(marked.select("node", "block").distinct(), "node").withColumn("cell", F.xxhash64("node", "row", "block"))
+    outsiders = few.join(cells, ["node", "row"]).select("cell", "doc", "component", "sketch", F.lit(True).alias("outside"))
+    members = marked.join(cells, ["node", "block"]).select("cell", "doc", "component", "sketch", F.lit(False).alias("outside"))
 
     def run(table: pa.Table) -> pa.Table:
-        rows = list(zip(*(table.column(c).to_pylist() for c in ("doc", "component", "outside", "shingles")), strict=True))
-        mine = [(d, c, np.frombuffer(s, np.uint64)) for d, c, o, s in rows if o]
-        others = [(d, c, np.frombuffer(s, np.uint64)) for d, c, o, s in rows if not o]
-        met: set[tuple[int, int]] = set()
-        out = []
-        for d, c, s in mine:
-            for e, f, t in others:
-                if c != f and (c, f) not in met and similar(s, t, percent):
-                    met |= {(c, f), (f, c)}
-                    out.append((d, e))
+        table = table.combine_chunks()
+        outside = table.column("outside").to_numpy()
+        docs, kinds = table.column("doc").to_numpy(), table.column("component").to_numpy()
+        sketches = sketch_rows(table.column("sketch"))
+        least, out = sketch_threshold(sketches.shape[1], percent), []
+        mine, others = np.flatnonzero(outside), np.flatnonzero(~outside)
+        for i in mine.tolist():
+            close = others[((sketches[others] == sketches[i]).sum(1) >= least) & (kinds[others] != kinds[i])]
+            out += [(int(docs[i]), int(docs[j])) for j in close.tolist()]
         return pa.Table.from_batches([link_batch(out)])
 
-    return side_a.unionByName(side_b).join(sets, "doc").groupBy("cell").applyInArrow(run, LINKS)
+    return outsiders.unionByName(members).groupBy("cell").applyInArrow(run, LINKS).where("a <> b").distinct()
 
 
 def similarity_links(texts: DataFrame, signed: DataFrame, k: int, percent: int, trees: int) -> DataFrame:
     """Links (a, b) between class representatives, enough for all components."""
     per_tree = 1 + CHILDREN * (LEVELS - 1)
-    classes = signed.where("n_shingles > 0 AND doc_id IS NOT NULL").groupBy("set_a", "set_b").agg(F.min("doc_id").alias("doc"))
+    least = signed.where("n_shingles > 0 AND doc_id IS NOT NULL").groupBy("set_a", "set_b").agg(F.min("doc_id").alias("doc"))
     # equal sets have equal tokens: a class takes those of its least document
-    classes = stored(classes.join(signed.select(F.col("doc_id").alias("doc"), "set_a", "set_b", "tokens"), ["doc", "set_a", "set_b"]).select("doc", "tokens").distinct(), "classes")
-    members = root_nodes(classes, trees, per_tree)
-    small, pairs, large, made = [], [], None, [classes]
+    own = signed.select(F.col("doc_id").alias("doc"), "set_a", "set_b", "tokens", "sketch")
+    classes = stored(least.join(own, ["doc", "set_a", "set_b"]).select("doc", "tokens", "sketch").distinct(), "classes")
+    members, made = root_nodes(classes, trees, per_tree), [classes]
+    groups, pairs, large = [], [], None
     for level in range(LEVELS):
         members = stored(members, "members")
         made.append(members)
-        sizes = members.groupBy("node").agg(F.count("*").alias("size"), F.min("doc").alias("lead")).where("size > 1")
-        few = sizes.where(f"size <= {SMALL_NODE}").select("node")
-        small.append(members.join(few, "node").groupBy("node").agg(F.sort_array(F.collect_set("doc")).alias("members")).where("size(members) > 1").select("members"))
-        many = sizes.where(f"size > {SMALL_NODE}")
-        large = members.join(many, "node")
+        sizes = members.groupBy("node").agg(F.count("*").alias("size")).where("size > 1")
+        few = members.join(sizes.where(f"size <= {SMALL_NODE}").select("node"), "node").select("node", "doc").join(classes.select("doc", "sketch"), "doc")
+        nodes = few.groupBy("node").agg(F.sort_array(F.collect_set(F.struct("doc", "sketch"))).alias("m")).where("size(m) > 1").select("m").distinct()
+        groups.append(stored(likely_groups(nodes, percent).distinct(), "groups"))
+        large = stored(members.join(sizes.where(f"size > {SMALL_NODE}").select("node"), "node").select("doc", "tree", "node"), "large")
+        made.append(large)
         if large.isEmpty():
-            large = None
             break
-        # stars around the least members by several hashes, so that one odd pivot does no harm
-        pivots = many.select("node", F.col("lead").alias("pivot"))
-        for p in range(1, PIVOTS):
-            pivots = pivots.unionByName(large.groupBy("node").agg(F.min_by("doc", F.xxhash64("doc", F.lit(p))).alias("pivot")))
-        pairs.append(large.select("node", "doc").join(pivots, "node").where("doc <> pivot").select(F.least("doc", "pivot").alias("a"), F.greatest("doc", "pivot").alias("b")))
+        pairs.append(stored(star_pairs(large, classes, percent).distinct(), "stars"))
         if level + 1 < LEVELS:
             members = branches(large, classes, level + 1, per_tree, CHILDREN)
-    nodes = stored(reduce(DataFrame.unionByName, small).distinct(), "nodes")
-    listed = stored(reduce(DataFrame.unionByName, pairs).distinct(), "pairs") if pairs else None
-    wanted = nodes.select(F.explode("members").alias("doc"))
-    if listed is not None:
-        wanted = wanted.unionByName(listed.select(F.col("a").alias("doc"))).unionByName(listed.select(F.col("b").alias("doc")))
-    if large is not None:
-        wanted = wanted.unionByName(large.select("doc"))
+    together = reduce(DataFrame.unionByName, groups).distinct()
+    wanted = together.select(F.explode("members").alias("doc"))
+    stars = reduce(DataFrame.unionByName, pairs).distinct() if pairs else None
+    if stars is not None:
+        wanted = wanted.unionByName(stars.select(F.explode(F.array("a", "b")).alias("doc")))
     sets = stored(with_sets(wanted.distinct(), texts, k), "sets")
-    found = small_node_links(nodes, sets, percent)
-    if listed is not None:
-        found = found.unionByName(pair_links(listed, sets, percent))
+    found = group_links(together, sets, percent)
+    if stars is not None:
+        found = found.unionByName(pair_links(stars, sets, percent))
     links = stored(found.distinct(), "links")
-    if large is not None:
-        more = leftover_links(large.select("node", "doc"), links, sets, percent)
-        if more is not None:
-            links = stored(links.unionByName(more).distinct(), "links")
-    for table in (*made, nodes, listed, sets):
-        if table is not None:
-            dropped(table)
+    dropped(sets)
+    if not large.isEmpty():
+        rest = leftover_pairs(large.select("node", "doc").distinct(), links, classes, percent)
+        if rest is not None:
+            rest = stored(rest, "rest")
+            sets = stored(with_sets(rest.select(F.explode(F.array("a", "b")).alias("doc")).distinct(), texts, k), "sets")
+            links = stored(links.unionByName(pair_links(rest, sets, percent)).distinct(), "links")
+            made += [rest, sets]
+    for table in (*made, *groups, *pairs):
+        dropped(table)
     return links
 
 

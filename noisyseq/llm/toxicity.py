@@ -34,7 +34,7 @@ from noisyseq.llm.common import in_pieces, whole_texts, with_text_columns
 #: Labelled rows that the model learns from at most.
 MAX_LABELLED = 20_000
 #: Terms that are kept, by strength; toxic rows of the sample that a term must stand in, as number and share; least log-odds.
-MAX_TERMS, LEAST_ROWS, LEAST_SHARE, LEAST_ODDS = 3_000, 5, 0.015, 3.0
+MAX_TERMS, LEAST_ROWS, LEAST_SHARE, LEAST_ODDS = 3_000, 5, 0.015, 4.4
 VOTERS = 8
 BEGINNINGS = (4, 5, 6)
 FOLD = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 or b >= 128 else 32 for b in range(256))

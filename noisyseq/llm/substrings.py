@@ -89,7 +89,7 @@ def seeded_windows(seeded: DataFrame, window: int, gram: int) -> DataFrame:
 def whole_copies(texts: DataFrame) -> DataFrame:
     """Distinct doc_ids of documents whose text a document with a smaller doc_id has."""
     marked = texts.select("doc_id", F.xxhash64("text").alias("x"), F.xxhash64(F.lit(1), "text").alias("y"))
-    first = marked.groupBy("x", "y").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("x", "y", "low")
+    first = stored(marked.groupBy("x", "y").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("x", "y", "low"), "originals")
     return marked.join(first, ["x", "y"]).where("doc_id > low").select("doc_id").distinct()
 
 
@@ -99,16 +99,19 @@ def later_windows(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> Da
     copies = stored(whole_copies(texts), "copies")
     seeds = anchors(texts, window, gram)
     shared = seeds.groupBy("anchor").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("anchor")
+    # as a table, so that its join shuffles both sides and can split a hot key
+    shared = stored(shared, "shared")
     seeded = seeds.join(shared, "anchor").groupBy("doc_id").agg(F.collect_set("anchor").alias("anchors"))
     held = stored(seeded.join(copies, "doc_id", "left_anti"), "seeds")
     windows = stored(seeded_windows(texts.join(held, "doc_id"), window, gram), "windows")
     dropped(held)
     first = windows.groupBy("a", "b").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("a", "b", "low")
+    first = stored(first, "first")
     later = windows.join(first, ["a", "b"]).where("doc_id > low")
     both = later.groupBy("doc_id").agg(F.collect_set("start").alias("starts")).unionByName(copies.select("doc_id", F.array(F.lit(WHOLE)).alias("starts")))
     out = stored(both, "repeats")
-    dropped(windows)
-    dropped(copies)
+    for table in (shared, windows, first, copies):
+        dropped(table)
     return out
 
 

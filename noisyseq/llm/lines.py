@@ -62,9 +62,12 @@ def later_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     texts = whole_texts(docs.where(F.col("doc_id").isNotNull())).withColumn("doc_id", F.col("doc_id").cast("long"))
     windows = stored(all_windows(texts, window), "lines")
     counted = windows.groupBy("a", "b").agg(F.min(F.struct("doc_id", "start")).alias("first"), F.count("*").alias("n")).where("n > 1")
-    later = windows.join(counted.select("a", "b", "first"), ["a", "b"]).where(F.struct("doc_id", "start") != F.col("first"))
+    # as a table, so that its join shuffles both sides and can split a hot key
+    first = stored(counted.select("a", "b", "first"), "first")
+    later = windows.join(first, ["a", "b"]).where(F.struct("doc_id", "start") != F.col("first"))
     out = stored(later.groupBy("doc_id").agg(F.collect_set("start").alias("starts")), "later")
     dropped(windows)
+    dropped(first)
     return out
 
 

@@ -299,15 +299,18 @@ def similarity_links(texts: DataFrame, signed: DataFrame, k: int, percent: int,
     """Links (a, b) between class representatives, enough for all components."""
     per_tree = 1 + CHILDREN * (LEVELS - 1)
     least = signed.where("n_shingles > 0 AND doc_id IS NOT NULL").groupBy("set_a", "set_b").agg(F.min("doc_id").alias("doc"))
+    # as tables here and below, so that joins shuffle both sides and can split hot keys
+    least = stored(least, "least")
     # equal sets have equal tokens: a class takes those of its least document
     own = signed.select(F.col("doc_id").alias("doc"), "set_a", "set_b", "tokens", "sketch")
     classes = stored(least.join(own, ["doc", "set_a", "set_b"]).select("doc", "tokens", "sketch").distinct(), "classes")
-    members, made = root_nodes(classes, trees, per_tree), [classes]
+    members, made = root_nodes(classes, trees, per_tree), [least, classes]
     groups, pairs, large = [], [], None
     for level in range(LEVELS):
         members = stored(members, "members")
         made.append(members)
-        sizes = members.groupBy("node").agg(F.count("*").alias("size")).where("size > 1")
+        sizes = stored(members.groupBy("node").agg(F.count("*").alias("size")).where("size > 1"), "sizes")
+        made.append(sizes)
         few = members.join(sizes.where(f"size <= {SMALL_NODE}").select("node"), "node").select("node", "doc").join(classes.select("doc", "sketch"), "doc")
         nodes = few.groupBy("node").agg(F.sort_array(F.collect_set(F.struct("doc", "sketch"))).alias("m")).where("size(m) > 1").select("m").distinct()
         groups.append(stored(likely_groups(nodes, percent).distinct(), "groups"))
@@ -349,7 +352,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, trees: int |
     links = similarity_links(texts, signed, k, percent, trees)
     parts = connected_components(links)
     own = signed.where("n_shingles > 0").groupBy("set_a", "set_b").agg(F.min("doc_id").alias("doc")).where("doc IS NOT NULL")
-    classes = own.join(parts.withColumnRenamed("node", "doc"), "doc", "left").select("set_a", "set_b", F.coalesce("component", "doc").alias("component_id"))
+    classes = stored(own.join(parts.withColumnRenamed("node", "doc"), "doc", "left").select("set_a", "set_b", F.coalesce("component", "doc").alias("component_id")), "answers")
     rows = signed.select("doc_id", "n_shingles", "set_a", "set_b")
     full = rows.where("n_shingles > 0").join(classes, ["set_a", "set_b"], "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
     return full.unionByName(rows.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id")))

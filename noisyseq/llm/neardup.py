@@ -6,11 +6,13 @@ minwise tokens: a node's members go to the child of the token with the least
 hash, at deeper levels to several children by several hash functions, so a
 pair of similar sets stays together on some path. A node with few members is compared
 exhaustively: all pairs of short sketches, a byte of each minwise token, then the
-pairs that may be similar on full sets. A larger node is branched again; before
-that its members are compared with a few pivots of the node, so a group of thousands of
-near copies is linked by stars. What is still in a large node at the last level is
-not dropped: members in the node's largest component so far need no comparison with
-each other, and all the others are compared with every member, block by block.
+pairs that may be similar on full sets. In a larger node every member's sketch is
+compared with a few pivots of the node. Members close to a pivot form its ball, the
+same one in most trees, and are linked to it by a star; they are too alike for tokens
+to part them, so only members that are near no pivot, or at a ball's edge, branch
+again. Balls, and what is still in a large node at the last level, are settled exactly:
+members in the commonest component so far need no comparison with each other, and
+all the others are compared with every member of another component, block by block.
 
 A pair at the threshold s is missed by a tree whose first node is small with
 probability 1 - s, by all ``trees`` with (1 - s) ** trees; ``trees_for`` picks
@@ -48,6 +50,10 @@ MISS = 1e-5
 ODD = np.uint64(1)
 
 
+#: How far below the threshold a member's likeness to its pivot may be estimated before it counts as a ball's edge.
+INNER = 5
+
+
 def trees_for(threshold: float, miss: float = MISS) -> int:
     return max(2, math.ceil(math.log(miss) / math.log(1 - threshold)))
 
@@ -221,25 +227,47 @@ def group_links(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return each.join(sets, "doc").groupBy("node").applyInArrow(run, LINKS)
 
 
-def star_pairs(large: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
-    """(a, b): members of large nodes with the pivot of theirs that their sketch is closest to, if it may be similar."""
+JUDGED = T.StructType(
+    [
+        T.StructField("doc", T.LongType()),
+        T.StructField("tree", T.IntegerType()),
+        T.StructField("node", T.LongType()),
+        T.StructField("pivot", T.LongType()),
+        T.StructField("lead", T.LongType()),
+        T.StructField("inner", T.BooleanType()),
+    ]
+)
+
+
+def near_pivots(large: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
+    """Members of large nodes with the pivot of theirs that their sketch is closest to, null if they can't be similar, and whether they lie well inside its ball."""
     spread = large.groupBy("node").agg(F.min("doc").alias("p0"), *(F.min_by("doc", F.xxhash64("doc", F.lit(p))).alias(f"p{p}") for p in range(1, PIVOTS)))
     listed = spread.select("node", F.explode(F.array_distinct(F.array(*(F.col(f"p{p}") for p in range(PIVOTS))))).alias("doc"))
     short = classes.select("doc", "sketch")
-    pivots = listed.join(short, "doc").groupBy("node").agg(F.collect_list("doc").alias("pivots"), F.collect_list("sketch").alias("sketches"))
-    rows = large.select("node", "doc").join(short, "doc").join(pivots, "node").select("doc", "sketch", "pivots", "sketches")
+    pivots = stored(listed.join(short, "doc").groupBy("node").agg(F.sort_array(F.collect_list(F.struct("doc", "sketch"))).alias("pivots")), "pivots")
+    rows = large.join(short, "doc").join(pivots, "node").select("doc", "tree", "node", "sketch", F.col("pivots.doc").alias("pivots"), F.col("pivots.sketch").alias("sketches"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = []
-            for doc, sketch, pivots, sketches in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            found, leads, inner = [], [], []
+            for doc, sketch, pivots, sketches in zip(batch.column(0).to_pylist(), *(batch.column(i).to_pylist() for i in (3, 4, 5)), strict=True):
                 own = np.frombuffer(sketch, np.uint8)
-                best = max(((int((own == np.frombuffer(s, np.uint8)).sum()), -p) for p, s in zip(pivots, sketches, strict=True) if p != doc), default=(0, 0))
-                if best[0] >= sketch_threshold(len(own), percent):
-                    out.append((-best[1], doc))
-            yield link_batch(out)
+                # the least pivot of equals, and a pivot is its own
+                score, pivot = max((int((own == np.frombuffer(s, np.uint8)).sum()), -p) for p, s in zip(pivots, sketches, strict=True))
+                near = score >= sketch_threshold(len(own), percent)
+                found.append(-pivot if near else None)
+                leads.append(pivots[0])
+                inner.append(near and 100 * score >= (percent - INNER) * len(own))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(found, pa.int64()), pa.array(leads, pa.int64()), pa.array(inner, pa.bool_())], names=JUDGED.names)
+
+    return rows.mapInArrow(run, JUDGED)
+
 
-    return rows.mapInArrow(run, LINKS)
+def pivot_pairs(judged: DataFrame) -> DataFrame:
+    """Stars (a, b): each member of a ball with its pivot, and pivots of a node with each other."""
+    stars = judged.where("pivot <> doc").select(F.col("pivot").alias("a"), F.col("doc").alias("b"))
+    heads = judged.where("pivot = doc").groupBy("node").agg(F.min("doc").alias("a"), F.collect_set("doc").alias("all"))
+    return stars.unionByName(heads.select("a", F.explode("all").alias("b")).where("a <> b")).distinct()
 
 
 def pair_links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -258,41 +286,74 @@ def pair_links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return sides.join(sets, "doc").groupBy("cell").applyInArrow(run, LINKS)
 
 
-def leftover_pairs(large: DataFrame, links: DataFrame, classes: DataFrame, percent: int) -> DataFrame | None:
-    """The exact way for nodes that are large at the last level: pairs (a, b) whose sketches may be similar.
+def cells_of(marked: DataFrame) -> DataFrame:
+    """cell, doc, component, outside, sketch: a block of a node's outsiders by a block of its members, for all such blocks."""
+    into = lambda n, seed: F.pmod(F.xxhash64("doc", F.lit(seed)), F.ceil(F.col(n) / BLOCK))
+    dealt = marked.withColumn("block", into("size", 2)).withColumn("row", into("few", 3))
+    few = dealt.where("outside")
+    cells = few.select("node", "row").distinct().join(dealt.select("node", "block").distinct(), "node").withColumn("cell", F.xxhash64("node", "row", "block"))
+    cells = stored(cells, "cells")
+    outsiders = few.join(cells, ["node", "row"]).select("cell", "doc", "component", "sketch", F.lit(True).alias("outside"))
+    members = dealt.join(cells, ["node", "block"]).select("cell", "doc", "component", "sketch", F.lit(False).alias("outside"))
+    return outsiders.unionByName(members)
+
+
+def close_in_cell(table: pa.Table, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """Rows of outsiders and of members of other components whose sketches may be similar."""
+    outside, kinds = table.column("outside").to_numpy(), table.column("component").to_numpy()
+    sketches = sketch_rows(table.column("sketch").combine_chunks())
+    least = sketch_threshold(sketches.shape[1], percent)
+    mine, others = np.flatnonzero(outside), np.flatnonzero(~outside)
+    left, right = [], []
+    for i in mine.tolist():
+        close = others[((sketches[others] == sketches[i]).sum(1) >= least) & (kinds[others] != kinds[i])]
+        left.append(np.full(len(close), i))
+        right.append(close)
+    empty = np.zeros(0, int)
+    return np.concatenate([empty, *left]), np.concatenate([empty, *right])
+
+
+def leftover_links(nodes: DataFrame, links: DataFrame, classes: DataFrame, texts: DataFrame, k: int, percent: int) -> DataFrame | None:
+    """The exact way for balls and for nodes (node, doc) that are large at the last level.
 
     With components by the links so far, the members of a node that are outside its
-    commonest component are compared, in blocks, with all its members of other components.
+    commonest component are compared, in blocks, with all its members of other components:
+    sketches first, then the full sets of those that have a close sketch in the block.
     """
     parts = connected_components(links)
-    labelled = large.join(parts.select(F.col("node").alias("doc"), "component"), "doc", "left")
+    labelled = nodes.join(parts.select(F.col("node").alias("doc"), "component"), "doc", "left")
     held = stored(labelled.select("node", "doc", F.coalesce("component", "doc").alias("component")), "leftover")
     counts = held.groupBy("node", "component").agg(F.count("*").alias("n"))
     top = counts.groupBy("node").agg(F.max(F.struct("n", "component")).alias("top"), F.sum("n").alias("size"), F.count("*").alias("kinds")).where("kinds > 1")
-    marked = held.join(top, "node").withColumn("outside", F.col("component") != F.col("top.component")).withColumn("few", F.col("size") - F.col("top.n"))
-    if marked.isEmpty():
+    top = stored(top.select("node", "size", F.col("top.component").alias("common"), (F.col("size") - F.col("top.n")).alias("few")), "commonest")
+    if top.isEmpty():
         return None
-    into = lambda n, seed: F.pmod(F.xxhash64("doc", F.lit(seed)), F.ceil(F.col(n) / BLOCK))
-    marked = marked.join(classes.select("doc", "sketch"), "doc").withColumn("block", into("size", 2)).withColumn("row", into("few", 3))
-    few = marked.where("outside")
-    # a cell is a block of outsiders by a block of members
-    cells = few.select("node", "row").distinct().join(marked.select("node", "block").distinct(), "node").withColumn("cell", F.xxhash64("node", "row", "block"))
-    outsiders = few.join(cells, ["node", "row"]).select("cell", "doc", "component", "sketch", F.lit(True).alias("outside"))
-    members = marked.join(cells, ["node", "block"]).select("cell", "doc", "component", "sketch", F.lit(False).alias("outside"))
+    marked = held.join(top, "node").withColumn("outside", F.col("component") != F.col("common")).join(classes.select("doc", "sketch"), "doc")
+    narrow = T.StructType([T.StructField("cell", T.LongType()), T.StructField("doc", T.LongType()), T.StructField("component", T.LongType()), T.StructField("outside", T.BooleanType()), T.StructField("sketch", T.BinaryType())])
 
-    def run(table: pa.Table) -> pa.Table:
+    def keep_close(table: pa.Table) -> pa.Table:
+        table = table.select(narrow.names).combine_chunks()
+        return table.take(pa.array(np.unique(np.concatenate(close_in_cell(table, percent)))))
+
+    close = stored(cells_of(marked).groupBy("cell").applyInArrow(keep_close, narrow), "close")
+    if close.isEmpty():
+        return None
+    sets = stored(with_sets(close.select("doc").distinct(), texts, k), "sets")
+
+    def verify(table: pa.Table) -> pa.Table:
         table = table.combine_chunks()
-        outside = table.column("outside").to_numpy()
-        docs, kinds = table.column("doc").to_numpy(), table.column("component").to_numpy()
-        sketches = sketch_rows(table.column("sketch"))
-        least, out = sketch_threshold(sketches.shape[1], percent), []
-        mine, others = np.flatnonzero(outside), np.flatnonzero(~outside)
-        for i in mine.tolist():
-            close = others[((sketches[others] == sketches[i]).sum(1) >= least) & (kinds[others] != kinds[i])]
-            out += [(int(docs[i]), int(docs[j])) for j in close.tolist()]
+        docs, kinds = table.column("doc").to_pylist(), table.column("component").to_pylist()
+        shingles = [np.frombuffer(x, np.uint64) for x in table.column("shingles").to_pylist()]
+        spots = {c: i for i, c in enumerate(dict.fromkeys(kinds))}
+        parent, out = list(range(len(spots))), []
+        for i, j in zip(*(x.tolist() for x in close_in_cell(table, percent)), strict=True):
+            a, b = find(parent, spots[kinds[i]]), find(parent, spots[kinds[j]])
+            if a != b and similar(shingles[i], shingles[j], percent):
+                parent[max(a, b)] = min(a, b)
+                out.append((docs[i], docs[j]))
         return pa.Table.from_batches([link_batch(out)])
 
-    return outsiders.unionByName(members).groupBy("cell").applyInArrow(run, LINKS).where("a <> b").distinct()
+    return stored(close.join(sets, "doc").groupBy("cell").applyInArrow(verify, LINKS), "more")
 
 
 def similarity_links(texts: DataFrame, signed: DataFrame, k: int, percent: int, trees: int) -> DataFrame:
@@ -305,7 +366,7 @@ def similarity_links(texts: DataFrame, signed: DataFrame, k: int, percent: int,
     own = signed.select(F.col("doc_id").alias("doc"), "set_a", "set_b", "tokens", "sketch")
     classes = stored(least.join(own, ["doc", "set_a", "set_b"]).select("doc", "tokens", "sketch").distinct(), "classes")
     members, made = root_nodes(classes, trees, per_tree), [least, classes]
-    groups, pairs, large = [], [], None
+    groups, pairs, balls, rest = [], [], [], None
     for level in range(LEVELS):
         members = stored(members, "members")
         made.append(members)
@@ -316,11 +377,17 @@ def similarity_links(texts: DataFrame, signed: DataFrame, k: int, percent: int,
         groups.append(stored(likely_groups(nodes, percent).distinct(), "groups"))
         large = stored(members.join(sizes.where(f"size > {SMALL_NODE}").select("node"), "node").select("doc", "tree", "node"), "large")
         made.append(large)
+        rest = None
         if large.isEmpty():
             break
-        pairs.append(stored(star_pairs(large, classes, percent).distinct(), "stars"))
+        judged = stored(near_pivots(large, classes, percent), "judged")
+        made.append(judged)
+        pairs.append(stored(pivot_pairs(judged), "stars"))
+        # balls of one node are settled together, as their members may be similar to each other; its least pivot names them in all trees
+        balls.append(judged.where("pivot IS NOT NULL").select(F.col("lead").alias("node"), "doc"))
+        rest = judged.where("pivot IS NULL OR NOT inner").select("doc", "tree", "node")
         if level + 1 < LEVELS:
-            members = branches(large, classes, level + 1, per_tree, CHILDREN)
+            members = branches(rest, classes, level + 1, per_tree, CHILDREN)
     together = reduce(DataFrame.unionByName, groups).distinct()
     wanted = together.select(F.explode("members").alias("doc"))
     stars = reduce(DataFrame.unionByName, pairs).distinct() if pairs else None
@@ -332,13 +399,13 @@ def similarity_links(texts: DataFrame, signed: DataFrame, k: int, percent: int,
         found = found.unionByName(pair_links(stars, sets, percent))
     links = stored(found.distinct(), "links")
     dropped(sets)
-    if not large.isEmpty():
-        rest = leftover_pairs(large.select("node", "doc").distinct(), links, classes, percent)
+    if balls:
+        nodes = reduce(DataFrame.unionByName, balls)
         if rest is not None:
-            rest = stored(rest, "rest")
-            sets = stored(with_sets(rest.select(F.explode(F.array("a", "b")).alias("doc")).distinct(), texts, k), "sets")
-            links = stored(links.unionByName(pair_links(rest, sets, percent)).distinct(), "links")
-            made += [rest, sets]
+            nodes = nodes.unionByName(rest.select("node", "doc"))
+        more = leftover_links(nodes.distinct(), links, classes, texts, k, percent)
+        if more is not None:
+            links = stored(links.unionByName(more).distinct(), "links")
     for table in (*made, *groups, *pairs):
         dropped(table)
     return links

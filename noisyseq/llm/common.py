@@ -64,6 +64,11 @@ def dropped(df: DataFrame) -> None:
         at.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(at, True)
 
 
+def merged(df: DataFrame) -> DataFrame:
+    """``df`` for a join with texts by shuffle and merge at every size: the other side grows with the table and is not broadcast."""
+    return df.hint("merge")
+
+
 def fresh(df: DataFrame, base: str) -> str:
     """A column name that ``df`` does not have."""
     names, name = {c.lower() for c in df.columns}, base

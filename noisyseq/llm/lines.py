@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from noisyseq.llm.common import dropped, fresh, in_pieces, stored, whole_texts
+from noisyseq.llm.common import dropped, fresh, in_pieces, merged, stored, whole_texts
 from noisyseq.llm.substrings import spans
 
 WINDOW = 3
@@ -91,7 +91,7 @@ def line_digest(docs: DataFrame, window: int = WINDOW) -> DataFrame:
         [docs.schema["doc_id"], T.StructField("n_lines", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("kept_sha256", T.StringType()), T.StructField("removed", T.ArrayType(span))]
     )
     kinds = [pa.int64(), pa.int64(), pa.string(), pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))]
-    joined = whole_texts(docs).join(later_lines(docs, window).withColumnRenamed("doc_id", "_found"), F.col("doc_id") == F.col("_found"), "left")
+    joined = whole_texts(docs).join(merged(later_lines(docs, window).withColumnRenamed("doc_id", "_found")), F.col("doc_id") == F.col("_found"), "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -110,7 +110,7 @@ def remove_repeated_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """``docs`` with later copies of three-line windows cut out of ``text``; other columns and all rows stay."""
     name, found = fresh(docs, "starts"), fresh(docs, "found_id")
     later = later_lines(docs.select("doc_id", "text"), window).select(F.col("doc_id").alias(found), F.col("starts").alias(name))
-    joined = docs.join(later, docs["doc_id"] == F.col(found), "left").drop(found)
+    joined = docs.join(merged(later), docs["doc_id"] == F.col(found), "left").drop(found)
     spot, at, names = joined.columns.index("text"), joined.columns.index(name), docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -25,14 +25,15 @@ def connected_components(edges: DataFrame, rounds: int = 40) -> DataFrame:
     for _ in range(rounds):
         # large star: larger neighbours of a node go to the least of its neighbourhood
         sides = both_ways(now)
-        least = sides.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
+        least = sides.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
         large = sides.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
         large = large.where("a <> b").distinct()
         # small star: a node and its smaller neighbours go to the least of them
         low = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(low, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
         new = stored(small.unionByName(low.select("a", F.col("m").alias("b"))).distinct(), "edges")
-        same = new.exceptAll(now).isEmpty() and now.exceptAll(new).isEmpty()
+        # both are sets, so equal numbers and no row of its own make them equal
+        same = new.count() == now.count() and new.join(now, ["a", "b"], "left_anti").isEmpty()
         dropped(now)
         now = new
         if same:

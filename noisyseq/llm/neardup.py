@@ -38,7 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from noisyseq.llm.common import dropped, fresh, in_pieces, stored, whole_texts
+from noisyseq.llm.common import dropped, fresh, in_pieces, merged, stored, whole_texts
 from noisyseq.llm.components import connected_components
 from noisyseq.llm.hashing import LOWER, grams, mix, word_hashes
 
@@ -178,7 +178,7 @@ def link_batch(pairs: list[tuple[int, int]]) -> pa.RecordBatch:
 
 def with_sets(wanted: DataFrame, texts: DataFrame, k: int) -> DataFrame:
     """The rows of ``wanted`` (doc, ...) with the full set of each doc; only wanted texts are shingled, once each."""
-    once = texts.join(wanted.select(F.col("doc").alias("doc_id")).distinct(), "doc_id")
+    once = texts.join(merged(wanted.select(F.col("doc").alias("doc_id")).distinct()), "doc_id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -429,7 +429,7 @@ def one_of_each_group(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFra
     """``docs`` with the least doc_id of each group of near duplicates, and every document that is in none."""
     found = fresh(docs, "found_id")
     kept = near_duplicates(docs.select("doc_id", "text"), k, percent).where("doc_id <=> component_id").select(F.col("doc_id").alias(found))
-    return docs.join(kept.distinct(), docs["doc_id"].eqNullSafe(F.col(found)), "left_semi").select(*docs.columns)
+    return docs.join(merged(kept.distinct()), docs["doc_id"].eqNullSafe(F.col(found)), "left_semi").select(*docs.columns)
 
 
 def op4_chosen_path_join(docs: DataFrame) -> DataFrame:

@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from noisyseq.llm.common import dropped, fresh, in_pieces, stored, whole_texts
+from noisyseq.llm.common import dropped, fresh, in_pieces, merged, stored, whole_texts
 from noisyseq.llm.hashing import grams, mix, sliding_min, word_hashes
 
 WINDOW, GRAM = 13, 6
@@ -103,7 +103,7 @@ def later_windows(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> Da
     shared = stored(shared, "shared")
     seeded = seeds.join(shared, "anchor").groupBy("doc_id").agg(F.collect_set("anchor").alias("anchors"))
     held = stored(seeded.join(copies, "doc_id", "left_anti"), "seeds")
-    windows = stored(seeded_windows(texts.join(held, "doc_id"), window, gram), "windows")
+    windows = stored(seeded_windows(texts.join(merged(held), "doc_id"), window, gram), "windows")
     dropped(held)
     first = windows.groupBy("a", "b").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("a", "b", "low")
     first = stored(first, "first")
@@ -135,7 +135,7 @@ def spans(mask: np.ndarray) -> list[tuple[int, int]]:
 
 def repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """doc_id, starts of every row of ``docs``, beside its text; starts is null where nothing repeats."""
-    return docs.join(later_windows(docs, window).withColumnRenamed("doc_id", "_found"), F.col("doc_id") == F.col("_found"), "left").drop("_found")
+    return docs.join(merged(later_windows(docs, window).withColumnRenamed("doc_id", "_found")), F.col("doc_id") == F.col("_found"), "left").drop("_found")
 
 
 def digest(docs: DataFrame, window: int = WINDOW) -> DataFrame:
@@ -183,7 +183,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """``docs`` with later copies of passages cut out of ``text``; its other columns stay, and every row does."""
     name, found = fresh(docs, "starts"), fresh(docs, "found_id")
     later = later_windows(docs.select("doc_id", "text"), window).select(F.col("doc_id").alias(found), F.col("starts").alias(name))
-    joined = docs.join(later, docs["doc_id"] == F.col(found), "left").drop(found)
+    joined = docs.join(merged(later), docs["doc_id"] == F.col(found), "left").drop(found)
     spot, at, names = joined.columns.index("text"), joined.columns.index(name), docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

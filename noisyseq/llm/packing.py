@@ -35,6 +35,8 @@ from noisyseq.llm.pretokens import WORD_LEVEL, PretokenMemo
 WORD_BPE, END_ID, WINDOW = "word_bpe_49k.json", 2, 4096
 #: Combinations that the solver weighs, and steps that it takes.
 MAX_COMBINATIONS, SOLVER_STEPS = 20_000, 400
+#: Combinations that are kept of those with the same longest length.
+BEST_OF_LENGTH = 64
 #: Rows that one sorted group holds about, and groups at most.
 GROUP_ROWS, MAX_GROUPS = 50_000, 1 << 18
 ASCII_BLANK = re.compile(r"[ \t\n\r\f\v]+")
@@ -147,7 +149,7 @@ class Plan:
 
 def combinations(counts: np.ndarray, window: int = WINDOW, most: int = MAX_COMBINATIONS) -> np.ndarray:
     """Rows of three lengths, largest first and 0 for none, that sum to the window; each length keeps its best, then the best overall."""
-    lengths = np.flatnonzero(counts[:window])
+    lengths = np.flatnonzero(counts[:window]).astype(np.int32)
     lengths = lengths[lengths > 0]
     found, weight = [], []
     for a in lengths[lengths >= -(-window // 3)]:
@@ -157,17 +159,18 @@ def combinations(counts: np.ndarray, window: int = WINDOW, most: int = MAX_COMBI
         fits = (c == 0) | (counts[c] > 0)
         b, c = b[fits], c[fits]
         if len(b):
-            found.append(np.stack([np.full(len(b), a), b, c], 1))
             low = np.minimum(counts[a], counts[b])
-            weight.append(np.where(c > 0, np.minimum(low, counts[c]), low))
+            worth = np.where(c > 0, np.minimum(low, counts[c]), low)
+            top = np.argsort(-worth, kind="stable")[:BEST_OF_LENGTH]
+            found.append(np.stack([np.full(len(top), a, np.int32), b[top], c[top].astype(np.int32)], 1))
+            weight.append(worth[top])
     if not found:
         return np.zeros((0, 3), np.int64)
     rows, worth = np.concatenate(found), np.concatenate(weight)
-    order = np.argsort(-worth, kind="stable")
-    rows = rows[order]
+    rows = rows[np.argsort(-worth, kind="stable")]
     best = [np.unique(rows[:, k], return_index=True)[1] for k in range(3)]
     kept = np.unique(np.concatenate([np.arange(min(most // 2, len(rows))), *best]))[:most]
-    return rows[kept]
+    return rows[kept].astype(np.int64)
 
 
 def least_squares(combos: np.ndarray, counts: np.ndarray, steps: int = SOLVER_STEPS) -> np.ndarray:

@@ -1,15 +1,686 @@
-"""Every query of the engine by name, with DuckDB SQL for those that SQL can express."""
+"""Every query of the engine by name, with DuckDB SQL for those that SQL can express.
+
+Totals are exact integers: compatibilities in hundredths or thousandths, multiplied and
+summed as integers, so both engines give the same values to the last bit.
+"""
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Sequence
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from noisyseq.functions import bounds, compat, lattice
+from noisyseq.functions.lattice import Pattern
+from noisyseq.operators import border, match, phase1, phase2, sampling
+from noisyseq.plans import metrics, mine, workloads
+from noisyseq.plans import relational as R
+from noisyseq.sources import fixtures, noise
+from noisyseq.sources import sequences as S
+from noisyseq.streaming import tracker
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+ORACLES: dict[str, Callable[[], str]] = {}
+
+
+def query(name: str, oracle: Callable[[], str] | None = None):
+    def keep(f: Query) -> Query:
+        QUERIES[name] = f
+        if oracle:
+            ORACLES[name] = oracle
+        return f
+
+    return keep
+
+
+@dataclass
+class Noise:
+    """A uniform matrix in units: ``stay`` on the diagonal, ``other`` elsewhere, of ``scale``."""
+
+    m: int
+    stay: int
+    other: int
+    scale: int = 1000
+
+    def units(self) -> dict[tuple[int, int], int]:
+        return {(t, o): self.stay if t == o else self.other for t in range(1, self.m + 1) for o in range(1, self.m + 1) if t == o or self.other}
+
+    def shares(self) -> dict[tuple[int, int], float]:
+        return {k: u / self.scale for k, u in self.units().items()}
+
+    def sql(self) -> str:
+        return R.uniform_matrix(self.m, self.stay, self.other)
+
+
+class Printed(Noise):
+    """The worked five-symbol matrix, in hundredths."""
+
+    def __init__(self):
+        super().__init__(5, 0, 0, 100)
+
+    def units(self) -> dict[tuple[int, int], int]:
+        return fixtures.units()
+
+    def sql(self) -> str:
+        return R.values_matrix(fixtures.units())
+
+
+def identity(m: int) -> Noise:
+    return Noise(m, 1, 0, 1)
+
+
+class LongSql:
+    """Long-form SQL of the databases whose alphabet is known without reading a table."""
+
+    events = staticmethod(lambda: S.long_sql("events", "user_id", ["ts", "event_id"], f"CAST(coalesce(list_position({S.quoted(S.EVENT_TYPES)}, event_type), 0) AS INT)"))
+
+
+# Labels of the given tables whose distinct values are few.
+TYPES = ("ECONOMY", "LARGE", "MEDIUM", "PROMO", "SMALL", "STANDARD")
+ROLES = ("assistant", "system", "user")
+
+
+def fixture_long() -> str:
+    rows = ", ".join(f"({i}, {j}, {x})" for i, s in enumerate(fixtures.SEQUENCES, 1) for j, x in enumerate(s, 1))
+    return f"SELECT CAST(sid AS BIGINT) AS sid, pos, sym FROM (VALUES {rows}) AS t(sid, pos, sym)"
+
+
+def fixture_db(spark: SparkSession, sf_dir: str) -> S.SequenceDb:
+    return S.SequenceDb(fixtures.sequences(spark), 5, fixture_long())
+
+
+BRAND_SYM = f"CAST(coalesce(list_position({S.quoted(S.BRANDS)}, p_brand), 0) AS INT)"
+DATABASES: dict[str, tuple[Callable, Callable[[], str], Noise]] = {
+    "fig4": (fixture_db, fixture_long, Printed()),
+    "events": (S.seq_events, LongSql.events, Printed()),
+    "event_bins": (
+        S.seq_event_bins,
+        lambda: S.long_sql("events", "user_id", ["ts", "event_id"], "CAST(least(8, greatest(1, CAST(floor(log2(greatest(value, 1.0))) AS INT) + 1)) AS INT)"),
+        Noise(8, 860, 20),
+    ),
+    "brands": (S.seq_customer_brands, lambda: S.long_sql(S.CUSTOMER_LINES, "o_custkey", S.LINE_ORDER, BRAND_SYM), Noise(25, 880, 5)),
+    "order_brands": (S.seq_order_brands, lambda: S.long_sql("(SELECT * FROM lineitem JOIN part ON l_partkey = p_partkey)", "l_orderkey", ["l_linenumber", "l_partkey", "l_suppkey"], BRAND_SYM), Noise(25, 880, 5)),
+    "priority": (S.seq_customer_priority, lambda: S.long_sql("orders", "o_custkey", ["o_orderdate", "o_orderkey"], f"CAST(coalesce(list_position({S.quoted(S.PRIORITIES)}, o_orderpriority), 0) AS INT)"), Noise(5, 800, 50)),
+    "flags": (S.seq_supplier_flags, lambda: S.long_sql("lineitem", "l_suppkey", ["l_shipdate", "l_orderkey", "l_linenumber", "l_partkey"], f"CAST(coalesce(list_position({S.quoted(S.FLAGS)}, l_returnflag || l_linestatus), 0) AS INT)"), Noise(6, 800, 40)),
+    "lines": (
+        S.seq_doc_lines,
+        lambda: S.split_long(
+            "(SELECT * FROM (SELECT doc_id * 100000 + line_no - 1 AS sid, substr(regexp_replace(lower(line), '[^a-z]', '', 'g'), 1, 128) AS own FROM (SELECT doc_id, generate_subscripts(x, 1) AS line_no, unnest(x) AS line FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS x FROM documents))) WHERE length(own) >= 8)",
+            "sid",
+            "list_transform(string_split(own, ''), c -> CAST(ascii(c) - 96 AS INT))",
+        ),
+        Noise(26, 900, 4),
+    ),
+    "embeddings": (S.seq_embedding_bins, lambda: S.split_long("embeddings", "vec_id", "list_transform(embedding, x -> CAST(least(4, greatest(1, CAST(floor(CAST(x AS DOUBLE) * 8) AS INT) + 3)) AS INT))"), Noise(4, 850, 50)),
+}
+
+
+def build(name: str, spark: SparkSession, sf_dir: str) -> S.SequenceDb:
+    return DATABASES[name][0](spark, sf_dir)
+
+
+def tables(name: str, own: Noise | None = None) -> list[str]:
+    return [R.base(DATABASES[name][1](), (own or DATABASES[name][2]).sql())]
+
+
+def every_pattern(m: int, k: int, max_gap: int = 0) -> set[Pattern]:
+    level = {(s,) for s in range(1, m + 1)}
+    for _ in range(k - 1):
+        level = {p + (0,) * gap + (s,) for p in level for s in range(1, m + 1) for gap in range(max_gap + 1)}
+    return level
+
+
+def exact_totals(db: S.SequenceDb, patterns: set[Pattern], own: Noise) -> DataFrame:
+    """pid, k, total: exact totals in units of patterns that have any."""
+    rows = match.totals(db.frame, patterns, own.units(), exact=True).where("total > 0")
+    k = F.size(F.filter(F.split("pid", r"\."), lambda x: x != "0"))
+    return rows.select("pid", k.cast("int").alias("k"), "total")
+
+
+def level_query(db: str, k: int, own: Noise | None = None, max_gap: int = 0, only_gapped: bool = False) -> None:
+    used = own or DATABASES[db][2]
+    name = f"{'support' if used.scale == 1 else 'match'}_{db}_k{k}" + (f"_gap{max_gap}" if max_gap else "")
+
+    @query(name, lambda: R.with_tables(tables(db, used), f"SELECT pid, k, total FROM ({R.patterns(k, max_gap)})"))
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        source = build(db, spark, sf_dir)
+        return exact_totals(source, every_pattern(source.m, k, max_gap), used)
+
+
+for _db, _k, _own, _gap in (
+    ("fig4", 1, None, 0),
+    ("fig4", 2, None, 0),
+    ("fig4", 2, identity(5), 0),
+    ("fig4", 4, None, 0),
+    ("events", 2, None, 0),
+    ("events", 2, identity(5), 0),
+    ("events", 3, None, 0),
+    ("events", 2, None, 3),
+    ("event_bins", 2, None, 0),
+    ("brands", 2, None, 0),
+    ("brands", 2, identity(25), 0),
+    ("priority", 2, None, 0),
+    ("priority", 3, identity(5), 0),
+    ("flags", 2, None, 0),
+    ("lines", 2, identity(26), 0),
+    ("embeddings", 2, None, 0),
+    ("order_brands", 2, identity(25), 0),
+):
+    level_query(_db, _k, _own, _gap)
+
+
+def profile_query(db: str) -> None:
+    sql = "SELECT CAST(count(*) AS BIGINT) AS n, min(len) AS shortest, max(len) AS longest, CAST(sum(len) AS BIGINT) AS symbols, CAST((SELECT count(DISTINCT sym) FROM s) AS BIGINT) AS m FROM (SELECT sid, CAST(count(*) AS INT) AS len FROM s GROUP BY sid)"
+
+    @query(f"seq_{db}_profile", lambda: R.with_tables(tables(db), sql))
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        own = build(db, spark, sf_dir).frame.where("len > 0")
+        kinds = own.agg(F.array_size(F.array_distinct(F.flatten(F.collect_set(F.array_distinct("syms"))))).cast("long").alias("m")) if db != "lines" else own.select(F.explode(F.array_distinct("syms")).alias("x")).agg(F.count_distinct("x").alias("m"))
+        sizes = own.agg(F.count("*").alias("n"), F.min("len").cast("int").alias("shortest"), F.max("len").cast("int").alias("longest"), F.sum(F.col("len").cast("long")).alias("symbols"))
+        return sizes.crossJoin(kinds)  # one row by one row
+
+
+def symbol_query(db: str, distinct: bool = True) -> None:
+    sql = "SELECT truth AS sym, CAST(sum(best) AS BIGINT) AS total, CAST(max(best) AS INT) AS top FROM (SELECT sid, truth, max(u) AS best FROM p GROUP BY sid, truth) GROUP BY truth"
+
+    @query(f"symbol_match_{db}" + ("" if distinct else "_each_occurrence"), lambda: R.with_tables(tables(db), sql))
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        own = DATABASES[db][2]
+        matrix = spark.createDataFrame([(t, o, u) for (t, o), u in own.units().items()], "truth int, observed int, p int")
+        best = phase1.per_sequence(build(db, spark, sf_dir).frame, matrix, distinct)
+        return best.groupBy(F.col("truth").alias("sym")).agg(F.sum(F.col("best").cast("long")).alias("total"), F.max("best").alias("top"))
+
+
+for _db in DATABASES:
+    profile_query(_db)
+    symbol_query(_db)
+symbol_query("events", False)
+symbol_query("brands", False)
+
+
+def frequent_query(db: str, max_k: int, threshold: float, run: Callable, name: str, own: Noise | None = None, max_gap: int = 0, maximal: bool = False) -> None:
+    used = own or DATABASES[db][2]
+
+    def oracle() -> str:
+        found = R.frequent(max_k, used.scale, threshold, max_gap)
+        if not maximal:
+            return R.with_tables(tables(db, used), f"SELECT pid, k, total FROM ({found})")
+        above = "SELECT 1 FROM f g WHERE g.k = f.k + 1 AND contains('.' || g.pid || '.', '.' || f.pid || '.')"
+        return R.with_tables([*tables(db, used), f"f AS ({found})"], f"SELECT pid, k, total FROM f WHERE NOT EXISTS ({above})")
+
+    @query(name, oracle)
+    def go(spark: SparkSession, sf_dir: str) -> DataFrame:
+        source = build(db, spark, sf_dir)
+        found = run(source, used.shares() if used.scale > 1 else used.units(), threshold, max_k, max_gap)
+        own_rows = found.border if maximal else found.frequent
+        n = found.ledger.rows
+        rows = [(lattice.pid(p), lattice.size(p), round(found.match[p] * n * used.scale ** lattice.size(p))) for p in sorted(own_rows)]
+        return spark.createDataFrame(rows, "pid string, k int, total long")
+
+
+def by_levels(db, entries, t, max_k, max_gap):
+    return mine.levelwise(db.frame, entries, t, max_k=max_k, max_gap=max_gap)
+
+
+def by_lookahead(db, entries, t, max_k, max_gap):
+    found = mine.lookahead(db.frame, entries, t, max_k=max_k, max_gap=max_gap)
+    data = mine.database(db.frame, entries)
+    unknown = [p for p, x in found.match.items() if x is None]
+    found.match |= data.count(unknown, "report") if unknown else {}
+    return found
+
+
+def by_phases(**options):
+    def run(db, entries, t, max_k, max_gap):
+        return mine.three_phase(db.frame, entries, t, n=60, max_k=max_k, max_gap=max_gap, spread="unit", budget=options.pop("budget", 2000), verify=True, **options)
+
+    return run
+
+
+def exact_phases(db, entries, t, max_k, max_gap, **options):
+    """A sample as large as the database: what the bound leaves open is settled exactly, and what it calls frequent is counted."""
+    found = mine.three_phase(db.frame, entries, t, n=10**9, max_k=max_k, max_gap=max_gap, spread="unit", verify=True, **options)
+    return with_symbols(found, db, entries)
+
+
+def with_symbols(found, db, entries):
+    missing = [p for p, x in found.match.items() if x is None]
+    if missing:
+        found.match |= mine.database(db.frame, entries).count(missing, "report")
+    return found
+
+
+def sampled(db, entries, t, max_k, max_gap):
+    return with_symbols(mine.sampled_levelwise(db.frame, entries, t, n=10**9, max_k=max_k, max_gap=max_gap, spread="unit", verify=True), db, entries)
+
+
+frequent_query("events", 3, 0.3, by_levels, "frequent_levelwise_events")
+frequent_query("events", 3, 0.3, by_levels, "frequent_border_events", maximal=True)
+frequent_query("events", 2, 0.45, by_levels, "frequent_levelwise_events_gap1", max_gap=1)
+frequent_query("brands", 2, 0.03, by_levels, "frequent_levelwise_brands")
+frequent_query("brands", 2, 0.06, by_levels, "support_levelwise_brands", identity(25))
+frequent_query("lines", 4, 0.051, by_levels, "support_levelwise_lines", identity(26))
+frequent_query("events", 3, 0.3, by_lookahead, "lookahead_frequent_events")
+frequent_query("events", 3, 0.3, exact_phases, "three_phase_frequent_events")
+frequent_query("events", 3, 0.3, lambda *a: exact_phases(*a, order="greedy", budget=7), "three_phase_greedy_events")
+frequent_query("events", 3, 0.3, lambda *a: exact_phases(*a, store="implicit"), "three_phase_implicit_events")
+frequent_query("events", 3, 0.3, lambda *a: exact_phases(*a, max_layers=1), "three_phase_halfway_events")
+frequent_query("events", 3, 0.3, lambda *a: exact_phases(*a, search="dfs"), "three_phase_depth_first_events")
+frequent_query("events", 3, 0.3, lambda *a: exact_phases(*a, search="lookahead"), "three_phase_look_ahead_search_events")
+frequent_query("events", 3, 0.3, lambda *a: exact_phases(*a, bound="bernstein"), "three_phase_bernstein_events")
+frequent_query("events", 3, 0.3, sampled, "sampled_levelwise_frequent_events")
+frequent_query("priority", 3, 0.21, by_levels, "frequent_levelwise_priority")
+
+
+CANDIDATES_SQL = "SELECT a.pid || '.' || b.pid AS pid FROM f a, f b WHERE a.k = 1 AND b.k = 1"
+
+
+@query("candidates_pairs_brands", lambda: R.with_tables([*tables("brands"), f"f AS ({R.frequent(1, 1000, 0.5)})"], CANDIDATES_SQL))
+def candidates_pairs_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    own = DATABASES["brands"][2]
+    found = mine.levelwise(build("brands", spark, sf_dir).frame, own.shares(), 0.5, max_k=1).frequent
+    return lattice.frame(spark, lattice.candidates(found)).select("pid")
+
+
+TRIPLES_SQL = "SELECT a.pid || '.' || split_part(b.pid, '.', 2) AS pid FROM f a JOIN f b ON split_part(a.pid, '.', 2) = split_part(b.pid, '.', 1) WHERE a.k = 2 AND b.k = 2"
+
+
+@query("candidates_triples_events", lambda: R.with_tables([*tables("events"), f"f AS ({R.frequent(2, 100, 0.6)})"], TRIPLES_SQL))
+def candidates_triples_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = mine.levelwise(build("events", spark, sf_dir).frame, fixtures.entries(), 0.6, max_k=2).frequent
+    return lattice.frame(spark, lattice.candidates({p for p in found if lattice.size(p) == 2})).select("pid")
+
+
+@query("segment_redistribution", lambda: f"WITH c AS ({R.values_matrix(fixtures.units())}) SELECT a.truth || '.' || b.truth AS pid, CAST(a.u * b.u AS BIGINT) AS share FROM c a, c b WHERE a.observed = 2 AND b.observed = 2")
+def segment_redistribution(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = match.redistribute((2, 2), fixtures.matrix(spark))
+    return rows.select("pid", F.round(F.col("share") * 10_000).cast("long").alias("share"))
+
+
+TRACE_SQL = "SELECT sid, pos, sym, max(coalesce(u, 0)) OVER (PARTITION BY sid, sym ORDER BY pos) AS best FROM (SELECT s.sid, s.pos, t.sym, c.u FROM s CROSS JOIN (SELECT DISTINCT truth AS sym FROM c) t LEFT JOIN c ON c.truth = t.sym AND c.observed = s.sym)"
+
+
+@query("phase1_trace", lambda: R.with_tables(tables("fig4"), TRACE_SQL))
+def phase1_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = phase1.trace(fixtures.sequences(spark), fixtures.matrix(spark))
+    return rows.select("sid", "pos", "sym", F.round(F.col("best") * 100).cast("int").alias("best"))
+
+
+CUMULATIVE_SQL = "SELECT sid, sym, CAST(sum(coalesce(best, 0)) OVER (PARTITION BY sym ORDER BY sid) AS BIGINT) AS total FROM (SELECT DISTINCT sid FROM s) CROSS JOIN (SELECT DISTINCT truth AS sym FROM c) LEFT JOIN (SELECT sid AS own, truth, max(u) AS best FROM p GROUP BY sid, truth) ON own = sid AND truth = sym"
+
+
+@query("phase1_cumulative", lambda: R.with_tables(tables("fig4"), CUMULATIVE_SQL))
+def phase1_cumulative(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = phase1.cumulative(fixtures.sequences(spark), fixtures.matrix(spark))
+    return rows.select("sid", "sym", F.round(F.col("total") * 400).cast("long").alias("total"))
+
+
+ALIGN_SQL = "SELECT sid, v AS value, start FROM (SELECT a.sid, CAST(a.pos AS INT) AS start, a.u * b.u AS v, row_number() OVER (PARTITION BY a.sid ORDER BY a.u * b.u DESC, a.pos) AS nth FROM p a JOIN p b ON a.sid = b.sid AND b.pos = a.pos + 1 WHERE a.truth = 1 AND b.truth = 2) WHERE nth = 1"
+
+
+@query("best_alignment_events", lambda: R.with_tables(tables("events"), ALIGN_SQL))
+def best_alignment_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    best = match.best_alignments(build("events", spark, sf_dir).frame, [(1, 2)], fixtures.matrix(spark)).where("value > 0")
+    return best.select("sid", F.round(F.col("value") * 10_000).cast("int").alias("value"), "start")
+
+
+MINUS_SQL = "SELECT a.pid, CAST(a.total - coalesce(b.total, 0) * 10000 AS BIGINT) AS correction FROM ({a}) a LEFT JOIN ({b}) b ON a.pid = b.pid"
+
+
+@query(
+    "match_minus_support_events",
+    lambda: R.with_tables([*tables("events"), "q AS (SELECT sid, pos, sym AS truth, 1 AS u FROM s)"], MINUS_SQL.format(a=R.patterns(2), b=R.patterns(2, placed="q"))),
+)
+def match_minus_support_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = match.compare(build("events", spark, sf_dir).frame, every_pattern(5, 2), fixtures.matrix(spark), 5)
+    n = build("events", spark, sf_dir).frame.count()
+    return rows.select("pid", F.round(F.col("correction") * n * 10_000).cast("long").alias("correction"))
+
+
+def grouped_symbols(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Best value of each brand for each customer, with the customer's nation, region and market segment."""
+    own = DATABASES["brands"][2]
+    matrix = spark.createDataFrame([(t, o, u) for (t, o), u in own.units().items()], "truth int, observed int, p int")
+    best = phase1.per_sequence(build("brands", spark, sf_dir).frame, matrix)
+    people = S.table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("sid"), "c_mktsegment", "c_nationkey")
+    places = S.table(spark, sf_dir, "nation").join(S.table(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey")).select(F.col("n_nationkey").alias("c_nationkey"), "n_name", "r_name")
+    return best.join(people, "sid").join(F.broadcast(places), "c_nationkey")  # 25 nations
+
+
+GROUPED = "g AS (SELECT b.truth AS sym, b.best, c_mktsegment, n_name, r_name FROM (SELECT sid, truth, max(u) AS best FROM p GROUP BY sid, truth) b JOIN customer ON c_custkey = sid JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey)"
+
+
+@query("match_by_region_rollup", lambda: R.with_tables([*tables("brands"), GROUPED], "SELECT r_name, n_name, CAST(sum(best) AS BIGINT) AS total FROM g GROUP BY ROLLUP (r_name, n_name)"))
+def match_by_region_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return grouped_symbols(spark, sf_dir).rollup("r_name", "n_name").agg(F.sum(F.col("best").cast("long")).alias("total"))
+
+
+@query("match_by_segment_cube", lambda: R.with_tables([*tables("brands"), GROUPED], "SELECT c_mktsegment, r_name, CAST(sum(best) AS BIGINT) AS total FROM g GROUP BY CUBE (c_mktsegment, r_name)"))
+def match_by_segment_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return grouped_symbols(spark, sf_dir).cube("c_mktsegment", "r_name").agg(F.sum(F.col("best").cast("long")).alias("total"))
+
+
+@query("match_by_nation_grouping_sets", lambda: R.with_tables([*tables("brands"), GROUPED], "SELECT sym, n_name, c_mktsegment, CAST(sum(best) AS BIGINT) AS total FROM g GROUP BY GROUPING SETS ((sym, n_name), (sym, c_mktsegment), (sym))"))
+def match_by_nation_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = grouped_symbols(spark, sf_dir)
+    return rows.groupingSets([["sym", "n_name"], ["sym", "c_mktsegment"], ["sym"]], "sym", "n_name", "c_mktsegment").agg(F.sum(F.col("best").cast("long")).alias("total")) if "sym" in rows.columns else rows.withColumnRenamed("truth", "sym").groupingSets(
+        [[F.col("sym"), F.col("n_name")], [F.col("sym"), F.col("c_mktsegment")], [F.col("sym")]], F.col("sym"), F.col("n_name"), F.col("c_mktsegment")
+    ).agg(F.sum(F.col("best").cast("long")).alias("total"))
+
+
+QUALITY_SQL = "SELECT quality, truth AS sym, CAST(sum(best) AS BIGINT) AS total FROM (SELECT sid, truth, max(u) AS best FROM p GROUP BY sid, truth) JOIN labels ON doc_id = sid // 100000 GROUP BY quality, truth"
+
+
+@query("match_by_label_quality", lambda: R.with_tables(tables("lines"), QUALITY_SQL))
+def match_by_label_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    own = DATABASES["lines"][2]
+    matrix = spark.createDataFrame([(t, o, u) for (t, o), u in own.units().items()], "truth int, observed int, p int")
+    best = phase1.per_sequence(build("lines", spark, sf_dir).frame, matrix)
+    labels = S.table(spark, sf_dir, "labels").select("doc_id", "quality")
+    joined = best.withColumn("doc_id", F.floor(F.col("sid") / 100_000)).join(labels, "doc_id")
+    return joined.groupBy("quality", F.col("truth").alias("sym")).agg(F.sum(F.col("best").cast("long")).alias("total"))
+
+
+@query("frequent_symbols_brands", lambda: R.with_tables(tables("brands"), f"SELECT CAST(pid AS INT) AS sym, total FROM ({R.frequent(1, 1000, 0.8)})"))
+def frequent_symbols_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    own, source = DATABASES["brands"][2], build("brands", spark, sf_dir)
+    matrix = spark.createDataFrame([(t, o, p) for (t, o), p in own.shares().items()], compat.SCHEMA)
+    n = source.frame.count()
+    kept = phase1.frequent_symbols(phase1.symbol_match(source.frame, matrix, n=n), 0.8)
+    return kept.select("sym", F.round(F.col("match") * n * 1000).cast("long").alias("total"))
+
+
+SAMPLE_SQL = "SELECT sid FROM (SELECT DISTINCT sid FROM s) ORDER BY md5('42:' || sid), sid LIMIT 40"
+
+
+@query("sample_bottom_n", lambda: R.with_tables(tables("events"), SAMPLE_SQL))
+def sample_bottom_n(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sampling.bottom_n(build("events", spark, sf_dir).frame, 40, 42).select("sid")
+
+
+@query("sample_symbol_match", lambda: R.with_tables([*tables("events"), f"o AS ({SAMPLE_SQL})", "q AS (SELECT * FROM p WHERE sid IN (SELECT sid FROM o))"], f"SELECT pid, k, total FROM ({R.patterns(1, placed='q')})"))
+def sample_symbol_match(spark: SparkSession, sf_dir: str) -> DataFrame:
+    source = build("events", spark, sf_dir)
+    part = S.SequenceDb(sampling.bottom_n(source.frame, 40, 42), 5, "")
+    return exact_totals(part, every_pattern(5, 1), Printed())
+
+
+BOUND_ROWS = tuple((r, d, n) for r in (1.0, 0.5, 0.05) for d in (0.1, 0.01, 0.001, 0.0001) for n in (1000, 10_000, 20_000, 200_000))
+
+
+@query("chernoff_table", lambda: "SELECT r AS spread, d AS delta, n, CAST(round(r * sqrt(ln(1 / d) / (2 * n)) * 1000000) AS BIGINT) AS millionths FROM (VALUES " + ", ".join(f"(CAST({r} AS DOUBLE), CAST({d} AS DOUBLE), CAST({n} AS BIGINT))" for r, d, n in BOUND_ROWS) + ") AS t(r, d, n)")
+def chernoff_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = [(r, d, n, round(bounds.epsilon(r, d, n) * 1_000_000)) for r, d, n in BOUND_ROWS]
+    return spark.createDataFrame(rows, "spread double, delta double, n long, millionths long")
+
+
+SPREAD_SQL = "SELECT a.pid || '.' || b.pid AS pid, CAST(least(a.total, b.total) AS BIGINT) AS spread FROM ({one}) a, ({one}) b"
+
+
+@query("restricted_spread_pairs", lambda: R.with_tables(tables("events"), SPREAD_SQL.format(one=R.patterns(1))))
+def restricted_spread_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = exact_totals(build("events", spark, sf_dir), every_pattern(5, 1), Printed())
+    a, b = rows.select(F.col("pid").alias("p"), F.col("total").alias("x")), rows.select(F.col("pid").alias("q"), F.col("total").alias("y"))
+    return a.crossJoin(b).select(F.concat_ws(".", "p", "q").alias("pid"), F.least("x", "y").alias("spread"))  # an alphabet by itself: the result
+
+
+def label_sql(spread: str, n: int, t: float, delta: float) -> str:
+    half = f"{spread} * sqrt(ln(1 / CAST({delta} AS DOUBLE)) / (2 * {n}))"
+    return f"""SELECT pid, CASE WHEN mean > {t} + half + 1e-12 THEN 'frequent' WHEN mean < {t} - half - 1e-12 THEN 'infrequent' ELSE 'ambiguous' END AS label
+      FROM (SELECT x.pid, CAST(coalesce(y.total, 0) AS DOUBLE) / ({n} * 10000) AS mean, {half} AS half FROM full_pairs x LEFT JOIN sample_pairs y ON x.pid = y.pid)"""
+
+
+def label_tables() -> list[str]:
+    one = R.patterns(1)
+    full = f"full_pairs AS (SELECT a.pid || '.' || b.pid AS pid, least(a.total, b.total) / (SELECT CAST(n AS DOUBLE) * 100 FROM n) AS r FROM ({one}) a, ({one}) b)"
+    return [*tables("events"), f"o AS ({SAMPLE_SQL})", "q AS (SELECT * FROM p WHERE sid IN (SELECT sid FROM o))", full, f"sample_pairs AS ({R.patterns(2, placed='q')})"]
+
+
+@query("label_pairs_sample", lambda: R.with_tables(label_tables(), label_sql("x.r", 40, 0.55, 0.1)))
+def label_pairs_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pair_labels(spark, sf_dir, "restricted")
+
+
+def pair_labels(spark: SparkSession, sf_dir: str, spread: str) -> DataFrame:
+    source, matrix = build("events", spark, sf_dir), fixtures.matrix(spark)
+    first = phase1.run(source.frame, matrix, 40)
+    sample = phase2.Sample(first.sample, 40, fixtures.entries(), 0.55, 0.1, spread, symbol_match=first.match, symbol_top=first.top)
+    labels = phase2.Labels()
+    sample.judge(every_pattern(5, 2), labels)
+    return spark.createDataFrame([(lattice.pid(p), x) for p, x in labels.label.items()], "pid string, label string")
+
+
+def counted_sql() -> str:
+    parts = [f"SELECT '{name}' AS spread, label, count(*) AS n FROM ({label_sql(expr, 40, 0.55, 0.1)}) GROUP BY label" for name, expr in (("restricted", "x.r"), ("unit", "1.0"))]
+    return R.with_tables(label_tables(), " UNION ALL ".join(parts))
+
+
+@query("ambiguous_count_by_spread", counted_sql)
+def ambiguous_count_by_spread(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = [pair_labels(spark, sf_dir, x).withColumn("spread", F.lit(x)) for x in ("restricted", "unit")]
+    return found[0].unionByName(found[1]).groupBy("spread", "label").agg(F.count("*").alias("n"))
+
+
+NOISE_SQL = "SELECT s.sym AS truth, x.sym AS observed, count(*) AS n FROM s JOIN ({noisy}) x ON s.sid = x.sid AND s.pos = x.pos GROUP BY s.sym, x.sym"
+
+
+@query("noise_uniform_rates", lambda: R.with_tables(tables("events"), NOISE_SQL.format(noisy=noise.uniform_sql("SELECT * FROM s", 0.2, 5))))
+def noise_uniform_rates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    frame = build("events", spark, sf_dir).frame
+    noisy = noise.uniform(frame, 0.2, 5)
+    both = frame.select("sid", "syms").join(noisy.select("sid", F.col("syms").alias("noisy")), "sid")
+    return both.select(F.explode(F.arrays_zip("syms", "noisy")).alias("x")).groupBy(F.col("x.syms").alias("truth"), F.col("x.noisy").alias("observed")).agg(F.count("*").alias("n"))
+
+
+@query("noise_matrix_columns", lambda: f"SELECT observed, CAST(sum(u) AS BIGINT) AS thousandths, CAST(count(*) AS BIGINT) AS entries FROM ({R.uniform_matrix(25, 880, 5)}) GROUP BY observed")
+def noise_matrix_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    units = compat.units(compat.uniform_noise(spark, 25, 0.12), 1000)
+    return units.groupBy("observed").agg(F.sum("units").alias("thousandths"), F.count("*").alias("entries"))
+
+
+@query("perturbed_matrix_columns", lambda: "SELECT CAST(i AS INT) AS observed, CAST(1000000 AS BIGINT) AS millionths, CAST(26 AS BIGINT) AS entries FROM range(1, 27) AS t(i)")
+def perturbed_matrix_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    wrong = compat.perturb(compat.uniform_noise(spark, 26, 0.2), 0.1)
+    return wrong.groupBy("observed").agg(F.round(F.sum("p") * 1_000_000).cast("long").alias("millionths"), F.count("*").alias("entries"))
+
+
+ALPHAS = ((0.1, 900, 25), (0.2, 800, 50), (0.4, 600, 100))
+
+
+def accuracy_sql(by_k: bool) -> str:
+    t, own, parts = 0.9, [R.base(LongSql.events(), identity(5).sql())], []
+    own.append(f"reference AS ({R.frequent(2, 1, t)})")
+    for i, (alpha, stay, other) in enumerate(ALPHAS):
+        own.append(f"x{i} AS ({noise.uniform_sql('SELECT * FROM s', alpha, 5)})")
+        for j, (model, scale, matrix) in enumerate((("support", 1, identity(5).sql()), ("match", 1000, R.uniform_matrix(5, stay, other)))):
+            own += [f"c{i}{j} AS ({matrix})", f"p{i}{j} AS (SELECT sid, pos, truth, u FROM x{i} JOIN c{i}{j} ON sym = observed)"]
+            own.append(f"f{i}{j} AS ({R.frequent(2, scale, t if model == 'support' else 0.6, placed=f'p{i}{j}')})")
+            key = ", k" if by_k else ""
+            pick = "coalesce(f.k, r.k) AS k, " if by_k else ""
+            inner = f"SELECT {pick}f.pid AS fp, r.pid AS rp FROM f{i}{j} f FULL OUTER JOIN reference r ON f.pid = r.pid"
+            parts.append(f"SELECT CAST({alpha} AS DOUBLE) AS alpha, '{model}' AS model{key}, count(fp) AS found, count(rp) AS reference, count(CASE WHEN fp = rp THEN 1 END) AS common FROM ({inner})" + (" GROUP BY k" if by_k else ""))
+    return R.with_tables(own, " UNION ALL ".join(parts))
+
+
+def accuracy_rows(spark: SparkSession, sf_dir: str, by_k: bool) -> DataFrame:
+    source, out = build("events", spark, sf_dir), None
+    reference = mine.support(source.frame, 5, 0.9, max_k=2).frame(spark)
+    for alpha, stay, other in ALPHAS:
+        noisy = noise.uniform(source.frame, alpha, 5)
+        for model, entries, t in (("support", match.identity_entries(5), 0.9), ("match", Noise(5, stay, other).shares(), 0.6)):
+            found = mine.levelwise(noisy, entries, t, max_k=2).frame(spark)
+            rows = metrics.agreement(found, reference, ["k"] if by_k else ()).select(F.lit(alpha).alias("alpha"), F.lit(model).alias("model"), *(["k"] if by_k else []), "found", "reference", "common")
+            out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+@query("accuracy_completeness_alpha", lambda: accuracy_sql(False))
+def accuracy_completeness_alpha(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return accuracy_rows(spark, sf_dir, False)
+
+
+@query("accuracy_by_k", lambda: accuracy_sql(True))
+def accuracy_by_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return accuracy_rows(spark, sf_dir, True)
+
+
+def concealed_sql() -> str:
+    own = [R.base(LongSql.events(), identity(5).sql()), f"x AS ({noise.uniform_sql('SELECT * FROM s', 0.2, 5)})", "q AS (SELECT sid, pos, sym AS truth, 1 AS u FROM x)"]
+    own += [f"reference AS ({R.frequent(2, 1, 0.9)})", f"found AS ({R.frequent(2, 1, 0.9, placed='q')})"]
+    return R.with_tables(own, "SELECT pid, k FROM reference WHERE pid NOT IN (SELECT pid FROM found)")
+
+
+@query("concealed_patterns", concealed_sql)
+def concealed_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    source = build("events", spark, sf_dir)
+    clean = mine.support(source.frame, 5, 0.9, max_k=2).frame(spark)
+    hidden = mine.support(noise.uniform(source.frame, 0.2, 5), 5, 0.9, max_k=2).frame(spark)
+    return clean.join(hidden, "pid", "left_anti").select("pid", "k")
+
+
+@query("topk_patterns", lambda: R.with_tables(tables("events"), f"SELECT pid, total FROM ({R.patterns(2)}) ORDER BY total DESC, pid LIMIT 10"))
+def topk_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = exact_totals(build("events", spark, sf_dir), every_pattern(5, 2), Printed())
+    return rows.select("pid", "total").orderBy(F.desc("total"), "pid").limit(10)
+
+
+RANK_SQL = "SELECT pid, total, rank() OVER w AS r, dense_rank() OVER w AS d, CAST(ntile(4) OVER (ORDER BY total DESC, pid) AS BIGINT) AS quarter FROM ({x}) WINDOW w AS (ORDER BY total DESC)"
+
+
+@query("rank_patterns", lambda: R.with_tables(tables("events"), RANK_SQL.format(x=R.patterns(2))))
+def rank_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from pyspark.sql import Window
+
+    rows = exact_totals(build("events", spark, sf_dir), every_pattern(5, 2), Printed())  # a row for each pattern
+    by = Window.orderBy(F.desc("total"))
+    return rows.select("pid", "total", F.rank().over(by).cast("long").alias("r"), F.dense_rank().over(by).cast("long").alias("d"), F.ntile(4).over(Window.orderBy(F.desc("total"), "pid")).cast("long").alias("quarter"))
+
+
+SMALL_PATTERNS: Sequence[Pattern] = ((1,), (2,), (1, 2), (2, 1), (1, 0, 2), (1, 2, 1), (1, 2, 2), (2, 1, 2), (1, 2, 1, 2), (1, 0, 1, 2), (1, 2, 1, 2, 1))
+
+
+def pattern_values() -> str:
+    rows = ", ".join(f"('{lattice.pid(p)}', {list(p)})" for p in SMALL_PATTERNS)
+    return f"f AS (SELECT * FROM (VALUES {rows}) AS t(pid, elems))"
+
+
+SUB = "len(list_filter(range(0, len({q}) - len({p}) + 1), j -> len(list_filter(range(1, len({p}) + 1), i -> {p}[i] <> 0 AND {p}[i] <> {q}[i + j])) = 0)) > 0"
+
+
+@query("subpattern_pairs", lambda: R.with_tables([pattern_values()], f"SELECT a.pid AS low, b.pid AS high FROM f a, f b WHERE {SUB.format(p='a.elems', q='b.elems')}"))
+def subpattern_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = lattice.frame(spark, SMALL_PATTERNS)
+    a, b = rows.select(F.col("pid").alias("low"), F.col("elems").alias("p")), rows.select(F.col("pid").alias("high"), F.col("elems").alias("q"))
+    return a.join(b, lattice.is_sub_column(F.col("p"), F.col("q"))).select("low", "high")
+
+
+@query("maximal_patterns", lambda: R.with_tables([pattern_values()], f"SELECT a.pid FROM f a WHERE NOT EXISTS (SELECT 1 FROM f b WHERE a.pid <> b.pid AND {SUB.format(p='a.elems', q='b.elems')})"))
+def maximal_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    closed = lattice.frame(spark, border.expand(border.maximal_of_any(SMALL_PATTERNS)))
+    return border.maximal_frame(closed).select("pid")
+
+
+@query("immediate_subpatterns", lambda: "SELECT * FROM (VALUES " + ", ".join(f"('{lattice.pid(p)}', '{lattice.pid(q)}')" for p in SMALL_PATTERNS for q in sorted(lattice.parents(p))) + ") AS t(pid, low)")
+def immediate_subpatterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = lattice.frame(spark, SMALL_PATTERNS).where("k > 1")
+    under = rows.select("pid", F.explode(lattice.parents_column(F.col("elems"))).alias("q"))
+    return under.select("pid", F.concat_ws(".", F.transform("q", lambda x: x.cast("string"))).alias("low")).distinct()
+
+
+# The six patterns halfway from the first symbol to the chain of five.
+HALFWAY = ("1.2.3", "1.2.0.4", "1.2.0.0.5", "1.0.3.4", "1.0.3.0.5", "1.0.0.4.5")
+
+
+@query("halfway_layer", lambda: "SELECT * FROM (VALUES " + ", ".join(f"('{x}')" for x in HALFWAY) + ") AS t(pid)")
+def halfway_layer(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lattice.frame(spark, lattice.halfway([(1,)], [(1, 2, 3, 4, 5)])).select("pid")
+
+
+@query("seq_page_tags_profile")
+def seq_page_tags_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    own = S.seq_page_tags(spark, sf_dir)
+    return own.frame.agg(F.count("*").alias("n"), F.min("len").alias("shortest"), F.max("len").alias("longest"), F.lit(own.m).alias("m"))
+
+
+@query("seq_doc_words_profile")
+def seq_doc_words_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return S.seq_doc_words(spark, sf_dir, 500).frame.agg(F.count("*").alias("n"), F.min("len").alias("shortest"), F.max("len").alias("longest"))
+
+
+@query("seq_conversation_roles_profile", lambda: "SELECT CAST(count(*) AS BIGINT) AS n, CAST(min(len) AS INT) AS shortest, CAST(max(len) AS INT) AS longest FROM (SELECT conv_id, count(*) AS len FROM conversations GROUP BY conv_id)")
+def seq_conversation_roles_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return S.seq_conversation_roles(spark, sf_dir).frame.agg(F.count("*").alias("n"), F.min("len").alias("shortest"), F.max("len").alias("longest"))
+
+
+@query("scan_counts")
+def scan_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Passes and counted patterns of each miner where patterns are long: tags of pages."""
+    own = S.seq_page_tags(spark, sf_dir)
+    cached = S.SequenceDb(own.frame.persist(), own.m, "", own.labels)
+    return workloads.miners(spark, cached, match.identity_entries(own.m), (0.9,), n=200, budget=2000).drop("wall_ms")
+
+
+@query("doc_lines_long_patterns")
+def doc_lines_long_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Long letter runs by the three-phase miner."""
+    own = build("lines", spark, sf_dir)
+    frame = own.frame.persist()
+    found = mine.three_phase(frame, match.identity_entries(26), 0.05, n=4000, max_k=64)
+    return found.frame(spark).where("maximal").select("pid", "k", "span", "provenance")
+
+
+@query("ambiguous_by_sample_size")
+def ambiguous_by_sample_size(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.sample_sizes(spark, build("brands", spark, sf_dir), (250, 500, 1000), (0.12,), 0.08, max_k=3)
+
+
+@query("spread_kinds")
+def spread_kinds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.spreads(spark, build("brands", spark, sf_dir), DATABASES["brands"][2].shares(), 0.08, 1000, max_k=3)
+
+
+@query("error_rate_delta")
+def error_rate_delta(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.confidence(spark, build("brands", spark, sf_dir), DATABASES["brands"][2].shares(), 0.08, 600, (0.1, 0.01, 0.001, 0.0001), max_k=2)
+
+
+@query("matrix_error")
+def matrix_error(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.matrix_error(spark, build("events", spark, sf_dir), (0.0, 0.05, 0.1, 0.2), 0.2, 0.45, max_k=3)
+
+
+@query("candidates_by_level")
+def candidates_by_level(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.candidates_by_level(spark, build("events", spark, sf_dir), 0.2, 0.3, max_k=5)
+
+
+@query("robustness_by_size")
+def robustness_by_size(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.robustness(spark, build("events", spark, sf_dir), (0.1,), 0.5, max_k=3, by_size=True)
+
+
+@query("alphabet_sizes")
+def alphabet_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.alphabet_sizes(spark, (20, 100), 300, 60, 0.1, 200, max_k=3).drop("wall_ms")
+
+
+@query("stream_symbol_match")
+def stream_symbol_match(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tracker.symbol_match_now(spark, f"{sf_dir}/events.parquet", fixtures.matrix(spark))
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The three-phase miner on the letters of document lines."""
+    own = build("lines", spark, sf_dir)
+    return mine.three_phase(own.frame.persist(), match.identity_entries(26), 0.05, n=1500, max_k=64).frame(spark)
 
 
-def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+def queries() -> dict[str, Query]:
+    return dict(QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {name: make() for name, make in ORACLES.items()}

@@ -60,16 +60,15 @@ def band_join(terms: DataFrame, words: DataFrame) -> DataFrame:
     return terms.join(known, "term")
 
 
-def in_subset(scale: int, share: int, which: int):
-    """Whether a term belongs to a subset, by bits of its hash that no other scale uses."""
-    return lambda t: F.pmod(F.shiftright(t, 5 + 11 * scale), F.lit(share)) == which
+def subset_hashes(known: str) -> Column:
+    """32-bit hash of each subset's sorted terms, of a column of sorted terms; 0 for a subset without any.
 
-
-def subset_hashes(known: Column) -> Column:
-    """32-bit hash of each subset's sorted terms; 0 for a subset without any."""
-    terms = F.coalesce(known, F.array().cast("array<bigint>"))
-    own = [F.filter(terms, in_subset(s, n, which)) for s, (n, k) in enumerate(SUBSETS) for which in range(k)]
-    return F.array(*(F.when(F.size(x) > 0, F.hash(x)).otherwise(F.lit(0)) for x in own))
+    One expression over a list of subsets, each with bits of the terms' hashes that no
+    other size of subset uses.
+    """
+    specs = ", ".join(f"struct({5 + 11 * s} AS bits, {n} AS share, {which} AS which)" for s, (n, k) in enumerate(SUBSETS) for which in range(k))
+    own = f"filter(coalesce({known}, CAST(array() AS ARRAY<BIGINT>)), t -> pmod(shiftright(t, s.bits), s.share) = s.which)"
+    return F.expr(f"transform(transform(array({specs}), s -> {own}), x -> IF(size(x) > 0, hash(x), 0))")
 
 
 def all_terms_hash(text: Column) -> Column:
@@ -97,7 +96,7 @@ def in_runs(docs: DataFrame) -> DataFrame:
     distinct ids whatever the table's size.
     """
     low = docs.agg(F.min("doc_id")).first()[0] or 0
-    run = F.floor((F.col("doc_id") - low) / RUN_ROWS).cast("long")
+    run = F.expr(f"(doc_id - {low}L) DIV {RUN_ROWS}")
     texts = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).withColumn("run", F.coalesce(run, F.lit(-1)))
     return texts.withColumn("tie", F.xxhash64("text"))
 
@@ -107,9 +106,9 @@ def followed(docs: DataFrame) -> DataFrame:
     rows = in_runs(docs)
     order = Window.partitionBy("run").orderBy("doc_id", "tie")
     rows = rows.withColumn("spot", F.row_number().over(order)).withColumn("after", F.lead("text").over(order))
-    # the first text of each run follows the last of the run before it
-    heads = rows.where("spot = 1").select("run", F.col("text").alias("head"))
-    links = next_runs(rows.where("spot = 1").select("run"))
+    # the first text of each run follows the last of the run before it: one row for RUN_ROWS ids
+    heads = stored(rows.where("spot = 1").select("run", F.col("text").alias("head")), "heads")
+    links = stored(next_runs(heads.select("run")), "links")
     linked = links.join(heads.withColumnRenamed("run", "then"), "then").select("run", "then", "head")
     ends = rows.join(linked, "run")
     inside = F.col("after").isNotNull()
@@ -150,7 +149,7 @@ def fingerprints(docs: DataFrame, words: DataFrame | None = None) -> DataFrame:
     spread = keyed.select("a", "b", F.explode(term_hashes(text)).alias("term"))
     found = band_join(spread, words).groupBy("a", "b").agg(F.sort_array(F.collect_set("term")).alias("known"))
     whole = keyed.select("doc_id", "a", "b", all_terms_hash(text).alias("everything")).join(found, ["a", "b"], "left")
-    hashed = whole.select("doc_id", "everything", subset_hashes(F.col("known")).alias("subsets"))
+    hashed = whole.select("doc_id", "everything", subset_hashes("known").alias("subsets"))
     return hashed.select("doc_id", fingerprint_text(F.col("everything"), F.col("subsets")).alias("fingerprint"), "everything", "subsets")
 
 
@@ -178,7 +177,7 @@ def edit_report(docs: DataFrame) -> DataFrame:
     known = band_join(spread, words).groupBy(*key).agg(*(F.sort_array(F.collect_set(F.when(F.col("kind") == k, F.col("term")))).alias(n) for k, n in ((0, "own"), (1, "new"))))
     joined = facts.join(known, key, "left")
     hashed = stored(
-        joined.select(*facts.columns, subset_hashes(F.col("own")).alias("own"), subset_hashes(F.col("new")).alias("new")),
+        joined.select(*facts.columns, subset_hashes("own").alias("own"), subset_hashes("new").alias("new")),
         "fingerprints",
     )
     after = hashed.select(F.col("run").alias("next_run"), F.col("spot").alias("next_spot"), F.col("all_own").alias("all_after"), F.col("own").alias("after"))

@@ -65,5 +65,5 @@ def run(db: DataFrame, matrix: DataFrame, size: int, seed: int = 42) -> FirstPas
     """Symbol matches (a row for each symbol reaches the driver) and the sample, kept on disk and memory of the executors."""
     n = db.count()
     rows = symbol_match(db, matrix, n=n).collect()
-    sample = bottom_n(db.select("sid", "syms"), size, seed).repartition(db.sparkSession.sparkContext.defaultParallelism).persist()
+    sample = bottom_n(db.select("sid", "syms"), size, seed, n).repartition(db.sparkSession.sparkContext.defaultParallelism).persist()
     return FirstPass(n, {r.sym: r.match for r in rows}, {r.sym: r.top for r in rows}, sample, min(n, size))

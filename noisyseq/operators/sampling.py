@@ -14,9 +14,20 @@ def order_key(seed: int, sid: str = "sid") -> Column:
     return F.md5(F.concat(F.lit(f"{seed}:"), F.col(sid).cast("string")))
 
 
-def bottom_n(db: DataFrame, n: int, seed: int = 42) -> DataFrame:
-    """The n sequences with the least hashes: every n of them are equally likely over seeds. Tasks keep their own n least first."""
-    return db.orderBy(order_key(seed), "sid").limit(max(n, 0))
+def bottom_n(db: DataFrame, n: int, seed: int = 42, total: int | None = None) -> DataFrame:
+    """The n sequences with the least hashes: every n of them are equally likely over seeds.
+
+    Only hashes and ids are ranked; the n-th pair is the cut, and sequences are filtered
+    by it, never sorted. A sample as large as the database is the database.
+    """
+    total = db.count() if total is None else total
+    if n >= total:
+        return db
+    if n <= 0:
+        return db.limit(0)
+    keyed = F.struct(order_key(seed).alias("key"), F.col("sid").alias("sid"))
+    cut = db.select(keyed.alias("x")).orderBy("x").limit(n).agg(F.max("x").alias("x")).first().x
+    return db.where((order_key(seed) < cut.key) | ((order_key(seed) == cut.key) & (F.col("sid") <= cut.sid)))
 
 
 def sequential(ids: Iterable, n: int, total: int, seed: int = 42) -> list:

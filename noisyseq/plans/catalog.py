@@ -110,11 +110,11 @@ DATABASES: dict[str, tuple[Callable, Callable[[], str], Noise]] = {
         lambda: S.split_long(
             "(SELECT * FROM (SELECT doc_id * 100000 + line_no - 1 AS sid, substr(regexp_replace(lower(line), '[^a-z]', '', 'g'), 1, 128) AS own FROM (SELECT doc_id, generate_subscripts(x, 1) AS line_no, unnest(x) AS line FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS x FROM documents))) WHERE length(own) >= 8)",
             "sid",
-            "list_transform(string_split(own, ''), c -> CAST(ascii(c) - 96 AS INT))",
+            "list_transform(string_split(own, ''), lambda c: CAST(ascii(c) - 96 AS INT))",
         ),
         Noise(26, 900, 4),
     ),
-    "embeddings": (S.seq_embedding_bins, lambda: S.split_long("embeddings", "vec_id", "list_transform(embedding, x -> CAST(least(4, greatest(1, CAST(floor(CAST(x AS DOUBLE) * 8) AS INT) + 3)) AS INT))"), Noise(4, 850, 50)),
+    "embeddings": (S.seq_embedding_bins, lambda: S.split_long("embeddings", "vec_id", "list_transform(embedding, lambda x: CAST(least(4, greatest(1, CAST(floor(CAST(x AS DOUBLE) * 8) AS INT) + 3)) AS INT))"), Noise(4, 850, 50)),
 }
 
 
@@ -567,7 +567,7 @@ def pattern_values() -> str:
     return f"f AS (SELECT * FROM (VALUES {rows}) AS t(pid, elems))"
 
 
-SUB = "len(list_filter(range(0, len({q}) - len({p}) + 1), j -> len(list_filter(range(1, len({p}) + 1), i -> {p}[i] <> 0 AND {p}[i] <> {q}[i + j])) = 0)) > 0"
+SUB = "len(list_filter(range(0, len({q}) - len({p}) + 1), lambda j: len(list_filter(range(1, len({p}) + 1), lambda i: {p}[i] <> 0 AND {p}[i] <> {q}[i + j])) = 0)) > 0"
 
 
 @query("subpattern_pairs", lambda: R.with_tables([pattern_values()], f"SELECT a.pid AS low, b.pid AS high FROM f a, f b WHERE {SUB.format(p='a.elems', q='b.elems')}"))

@@ -158,7 +158,7 @@ def seq_page_tags(spark: SparkSession, sf_dir: str) -> SequenceDb:
     rows = table(spark, sf_dir, "pages").select(F.col("page_id").cast("long").alias("sid"), F.transform(F.expr(f"regexp_extract_all(coalesce(html, ''), '{pattern}', 1)"), F.lower).alias("tags"))
     labels = distinct_labels(rows.select(F.explode("tags").alias("tag")), "tag")
     syms = F.transform("tags", lambda t: coded(t, labels))
-    array = f"list_transform(regexp_extract_all(coalesce(html, ''), '{pattern}', 1), t -> CAST(list_position({quoted(labels)}, lower(t)) AS INT))"
+    array = f"list_transform(regexp_extract_all(coalesce(html, ''), '{pattern}', 1), lambda t: CAST(list_position({quoted(labels)}, lower(t)) AS INT))"
     return SequenceDb(rows.select("sid", syms.alias("syms"), F.size("tags").alias("len")), len(labels), split_long("pages", "page_id", array), labels)
 
 
@@ -172,7 +172,7 @@ def seq_doc_lines(spark: SparkSession, sf_dir: str, max_len: int = 128, min_len:
     own = kept.select("sid", F.filter(syms, lambda x: x > 0).alias("syms")).withColumn("len", F.size("syms"))
     source = f"""(SELECT doc_id * 100000 + line_no - 1 AS sid, substr(regexp_replace(lower(line), '[^a-z]', '', 'g'), 1, {max_len}) AS own
       FROM (SELECT doc_id, generate_subscripts(x, 1) AS line_no, unnest(x) AS line FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS x FROM documents)))"""
-    array = "list_transform(string_split(own, ''), c -> CAST(ascii(c) - 96 AS INT))"
+    array = "list_transform(string_split(own, ''), lambda c: CAST(ascii(c) - 96 AS INT))"
     return SequenceDb(own, 26, split_long(f"(SELECT * FROM {source} WHERE length(own) >= {min_len})", "sid", array), LETTERS)
 
 
@@ -182,7 +182,7 @@ def seq_embedding_bins(spark: SparkSession, sf_dir: str, n: int = 4) -> Sequence
     half = n // 2
     bin_of = lambda x: F.least(F.lit(n), F.greatest(F.lit(1), (F.floor(x.cast("double") * 8) + half + 1).cast("int"))).cast("int")
     frame = rows.select(F.col("vec_id").cast("long").alias("sid"), F.transform("embedding", bin_of).alias("syms"), F.size("embedding").alias("len"))
-    array = f"list_transform(embedding, x -> CAST(least({n}, greatest(1, CAST(floor(CAST(x AS DOUBLE) * 8) AS INT) + {half + 1})) AS INT))"
+    array = f"list_transform(embedding, lambda x: CAST(least({n}, greatest(1, CAST(floor(CAST(x AS DOUBLE) * 8) AS INT) + {half + 1})) AS INT))"
     return SequenceDb(frame, n, split_long("embeddings", "vec_id", array))
 
 

@@ -42,7 +42,7 @@ from noisyseq.llm.common import dropped, fresh, in_pieces, merged, stored, whole
 from noisyseq.llm.components import connected_components
 from noisyseq.llm.hashing import LOWER, grams, mix, word_hashes
 
-SMALL_NODE, PIVOTS, LEVELS, CHILDREN = 64, 3, 4, 2
+SMALL_NODE, PIVOTS, LEVELS, CHILDREN = 64, 3, 3, 2
 #: Documents on one side of a block of comparisons.
 BLOCK = 256
 TOKEN_BYTES = 4
@@ -122,18 +122,19 @@ def signatures(texts: DataFrame, k: int, seeds: np.ndarray) -> DataFrame:
 
 
 def root_nodes(classes: DataFrame, trees: int, per_tree: int) -> DataFrame:
+    """doc, tree, node, sketch, edge of every class in every tree."""
     each = F.posexplode(F.array(*(F.substring("tokens", t * per_tree * TOKEN_BYTES + 1, TOKEN_BYTES) for t in range(trees)))).alias("tree", "token")
-    return classes.select("doc", each).select("doc", "tree", F.xxhash64("tree", "token").alias("node"))
+    return classes.select("doc", "sketch", each).select("doc", "tree", F.xxhash64("tree", "token").alias("node"), "sketch", F.lit(False).alias("edge"))
 
 
-def branches(large: DataFrame, classes: DataFrame, level: int, per_tree: int, children: int) -> DataFrame:
-    """Members of large nodes at the next level: one row for each of their chosen tokens."""
-    members = large.select("doc", "tree", "node").join(classes.select("doc", "tokens"), "doc")
+def branches(rest: DataFrame, classes: DataFrame, level: int, per_tree: int, children: int) -> DataFrame:
+    """Members (doc, tree, node, edge) at the next level: one row for each of their chosen tokens."""
+    members = rest.select("doc", "tree", "node", "edge").join(classes, "doc")
     first = 1 + (level - 1) * children
     at = [F.expr(f"substring(tokens, (tree * {per_tree} + {first + c}) * {TOKEN_BYTES} + 1, {TOKEN_BYTES})") for c in range(children)]
     chosen = F.array(*(F.struct(F.lit(c).alias("c"), token.alias("token")) for c, token in enumerate(at)))
-    spread = members.select("doc", "tree", "node", F.explode(chosen).alias("t"))
-    return spread.select("doc", "tree", F.xxhash64("node", "t.c", "t.token").alias("node"))
+    spread = members.select("doc", "tree", "node", "sketch", "edge", F.explode(chosen).alias("t"))
+    return spread.select("doc", "tree", F.xxhash64("node", "t.c", "t.token").alias("node"), "sketch", "edge")
 
 
 def sketch_threshold(size: int, percent: int) -> int:
@@ -239,18 +240,17 @@ JUDGED = T.StructType(
 )
 
 
-def near_pivots(large: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
+def near_pivots(large: DataFrame, percent: int) -> DataFrame:
     """Members of large nodes with the pivot of theirs that their sketch is closest to, null if they can't be similar, and whether they lie well inside its ball."""
-    spread = large.groupBy("node").agg(F.min("doc").alias("p0"), *(F.min_by("doc", F.xxhash64("doc", F.lit(p))).alias(f"p{p}") for p in range(1, PIVOTS)))
-    listed = spread.select("node", F.explode(F.array_distinct(F.array(*(F.col(f"p{p}") for p in range(PIVOTS))))).alias("doc"))
-    short = classes.select("doc", "sketch")
-    pivots = stored(listed.join(short, "doc").groupBy("node").agg(F.sort_array(F.collect_list(F.struct("doc", "sketch"))).alias("pivots")), "pivots")
-    rows = large.join(short, "doc").join(pivots, "node").select("doc", "tree", "node", "sketch", F.col("pivots.doc").alias("pivots"), F.col("pivots.sketch").alias("sketches"))
+    own = F.struct("doc", "sketch")
+    picked = large.groupBy("node").agg(F.array_distinct(F.array(F.min(own), *(F.min_by(own, F.struct(F.xxhash64("doc", F.lit(p)), "doc")) for p in range(1, PIVOTS)))).alias("pivots"))
+    pivots = stored(picked, "pivots")
+    rows = large.join(pivots, "node").select("doc", "tree", "node", "sketch", F.sort_array("pivots").alias("pivots")).select("doc", "tree", "node", "sketch", F.col("pivots.doc").alias("pivots"), F.col("pivots.sketch").alias("sketches"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found, leads, inner = [], [], []
-            for doc, sketch, pivots, sketches in zip(batch.column(0).to_pylist(), *(batch.column(i).to_pylist() for i in (3, 4, 5)), strict=True):
+            for sketch, pivots, sketches in zip(*(batch.column(i).to_pylist() for i in (3, 4, 5)), strict=True):
                 own = np.frombuffer(sketch, np.uint8)
                 # the least pivot of equals, and a pivot is its own
                 score, pivot = max((int((own == np.frombuffer(s, np.uint8)).sum()), -p) for p, s in zip(pivots, sketches, strict=True))
@@ -267,7 +267,7 @@ def pivot_pairs(judged: DataFrame) -> DataFrame:
     """Stars (a, b): each member of a ball with its pivot, and pivots of a node with each other."""
     stars = judged.where("pivot <> doc").select(F.col("pivot").alias("a"), F.col("doc").alias("b"))
     heads = judged.where("pivot = doc").groupBy("node").agg(F.min("doc").alias("a"), F.collect_set("doc").alias("all"))
-    return stars.unionByName(heads.select("a", F.explode("all").alias("b")).where("a <> b")).distinct()
+    return stars.unionByName(heads.select("a", F.explode("all").alias("b")).where("a <> b"))
 
 
 def pair_links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -369,35 +369,35 @@ def similarity_links(texts: DataFrame, signed: DataFrame, k: int, percent: int,
     groups, pairs, balls, rest = [], [], [], None
     for level in range(LEVELS):
         members = stored(members, "members")
-        made.append(members)
-        sizes = stored(members.groupBy("node").agg(F.count("*").alias("size")).where("size > 1"), "sizes")
-        made.append(sizes)
-        few = members.join(sizes.where(f"size <= {SMALL_NODE}").select("node"), "node").select("node", "doc").join(classes.select("doc", "sketch"), "doc")
+        # a node of edges alone is part of balls that are settled exactly anyway
+        sizes = members.groupBy("node").agg(F.count("*").alias("size"), F.sum((~F.col("edge")).cast("long")).alias("others")).where("size > 1 AND others > 0").select("node", "size")
+        sizes = stored(sizes, "sizes")
+        sized = stored(members.join(sizes, "node"), "sized")
+        made += [members, sizes, sized]
+        few = sized.where(f"size <= {SMALL_NODE}")
         nodes = few.groupBy("node").agg(F.sort_array(F.collect_set(F.struct("doc", "sketch"))).alias("m")).where("size(m) > 1").select("m").distinct()
-        groups.append(stored(likely_groups(nodes, percent).distinct(), "groups"))
-        large = stored(members.join(sizes.where(f"size > {SMALL_NODE}").select("node"), "node").select("doc", "tree", "node"), "large")
-        made.append(large)
-        rest = None
+        groups.append(stored(likely_groups(nodes, percent), "groups"))
+        large, rest = sized.where(f"size > {SMALL_NODE}"), None
         if large.isEmpty():
             break
-        judged = stored(near_pivots(large, classes, percent), "judged")
+        judged = stored(near_pivots(large, percent), "judged")
         made.append(judged)
-        pairs.append(stored(pivot_pairs(judged), "stars"))
+        pairs.append(pivot_pairs(judged))
         # balls of one node are settled together, as their members may be similar to each other; its least pivot names them in all trees
         balls.append(judged.where("pivot IS NOT NULL").select(F.col("lead").alias("node"), "doc"))
-        rest = judged.where("pivot IS NULL OR NOT inner").select("doc", "tree", "node")
+        rest = judged.where("pivot IS NULL OR NOT inner").select("doc", "tree", "node", F.col("pivot").isNotNull().alias("edge"))
         if level + 1 < LEVELS:
             members = branches(rest, classes, level + 1, per_tree, CHILDREN)
-    together = reduce(DataFrame.unionByName, groups).distinct()
+    together = stored(reduce(DataFrame.unionByName, groups).distinct(), "together")
     wanted = together.select(F.explode("members").alias("doc"))
-    stars = reduce(DataFrame.unionByName, pairs).distinct() if pairs else None
+    stars = stored(reduce(DataFrame.unionByName, pairs).distinct(), "stars") if pairs else None
     if stars is not None:
         wanted = wanted.unionByName(stars.select(F.explode(F.array("a", "b")).alias("doc")))
     sets = stored(with_sets(wanted.distinct(), texts, k), "sets")
     found = group_links(together, sets, percent)
     if stars is not None:
         found = found.unionByName(pair_links(stars, sets, percent))
-    links = stored(found.distinct(), "links")
+    links = stored(found, "links")
     dropped(sets)
     if balls:
         nodes = reduce(DataFrame.unionByName, balls)
@@ -405,8 +405,8 @@ def similarity_links(texts: DataFrame, signed: DataFrame, k: int, percent: int,
             nodes = nodes.unionByName(rest.select("node", "doc"))
         more = leftover_links(nodes.distinct(), links, classes, texts, k, percent)
         if more is not None:
-            links = stored(links.unionByName(more).distinct(), "links")
-    for table in (*made, *groups, *pairs):
+            links = links.unionByName(more)
+    for table in (*made, *groups):
         dropped(table)
     return links
 

@@ -5,7 +5,7 @@ are one class at once. In each of several independent trees the classes branch b
 minwise tokens: a node's members go to the child of the token with the least
 hash, at deeper levels to several children by several hash functions, so a
 pair of similar sets stays together on some path. A node with few members is compared
-exhaustively: all pairs of short sketches, a byte of each minwise token, then the
+exhaustively: all pairs of short sketches, a byte of each of 64 minwise tokens, then the
 pairs that may be similar on full sets. In a larger node every member's sketch is
 compared with a few pivots of the node. Members close to a pivot form its ball, the
 same one in most trees, and are linked to it by a star; they are too alike for tokens
@@ -16,7 +16,7 @@ all the others are compared with every member of another component, block by blo
 
 A pair at the threshold s is missed by a tree whose first node is small with
 probability 1 - s, by all ``trees`` with (1 - s) ** trees; ``trees_for`` picks
-their number for a target recall. The sketch's threshold lies 5.5 standard
+their number for a target recall. The sketch's threshold lies five standard
 deviations below what such a pair gets.
 
 Null and empty texts, and texts without words, have empty sets and are linked with
@@ -45,6 +45,8 @@ from noisyseq.llm.hashing import LOWER, grams, mix, word_hashes
 SMALL_NODE, PIVOTS, LEVELS, CHILDREN = 64, 3, 3, 2
 #: Documents on one side of a block of comparisons.
 BLOCK = 256
+#: Bytes of a sketch, and standard deviations that its threshold lies below what a pair at the threshold gets.
+SKETCH_BYTES, DEVIATIONS = 64, 5.0
 TOKEN_BYTES = 4
 MISS = 1e-5
 ODD = np.uint64(1)
@@ -77,9 +79,13 @@ def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     return 100 * both >= percent * (n + m - both)
 
 
-def path_seeds(trees: int, levels: int, children: int) -> np.ndarray:
-    """A seed for each hash function: per tree one for the root, ``children`` for each deeper level."""
-    return mix(np.arange(1, trees * (1 + children * (levels - 1)) + 1, dtype=np.uint64) * np.uint64(0xD1342543DE82EF95))
+def path_tokens(trees: int) -> int:
+    """Hash functions of the trees: in each one for the root, CHILDREN for each deeper level."""
+    return trees * (1 + CHILDREN * (LEVELS - 1))
+
+
+def hash_seeds(n: int) -> np.ndarray:
+    return mix(np.arange(1, n + 1, dtype=np.uint64) * np.uint64(0xD1342543DE82EF95))
 
 
 SIGNED = T.StructType(
@@ -94,8 +100,10 @@ SIGNED = T.StructType(
 )
 
 
-def signatures(texts: DataFrame, k: int, seeds: np.ndarray) -> DataFrame:
-    """n_shingles, a 128-bit hash of the set, the minwise token of each hash function in 4 bytes and in one."""
+def signatures(texts: DataFrame, k: int, trees: int) -> DataFrame:
+    """n_shingles, a 128-bit hash of the set, the minwise tokens of the trees' hash functions in 4 bytes each, a sketch of more of them in one."""
+    paths = path_tokens(trees)
+    seeds = hash_seeds(max(paths, SKETCH_BYTES))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -108,8 +116,8 @@ def signatures(texts: DataFrame, k: int, seeds: np.ndarray) -> DataFrame:
                         a.append(int(np.add.reduce(mix(own)).view(np.int64)))
                         b.append(int(np.bitwise_xor.reduce(mix(own * np.uint64(0xE7037ED1A0B428DB))).view(np.int64)))
                         least = mix(np.array([((own ^ s) * (s | ODD)).min() for s in seeds]))
-                        tokens.append(least.astype("<u4").tobytes())
-                        sketches.append((least >> np.uint64(40)).astype(np.uint8).tobytes())
+                        tokens.append(least[:paths].astype("<u4").tobytes())
+                        sketches.append((least[:SKETCH_BYTES] >> np.uint64(40)).astype(np.uint8).tobytes())
                     else:
                         a.append(0)
                         b.append(0)
@@ -140,7 +148,7 @@ def branches(rest: DataFrame, classes: DataFrame, level: int, per_tree: int, chi
 def sketch_threshold(size: int, percent: int) -> int:
     """Equal bytes that sketches of a similar pair have, but for one pair in some millions."""
     s = percent / 100
-    return max(1, math.floor(size * s - 5.5 * math.sqrt(size * s * (1 - s))))
+    return max(1, math.floor(size * s - DEVIATIONS * math.sqrt(size * s * (1 - s))))
 
 
 def sketch_rows(column: pa.Array) -> np.ndarray:
@@ -415,7 +423,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, trees: int |
     """doc_id, n_shingles, component_id for every row; sets are similar if 100 * intersection >= percent * union."""
     trees = trees or trees_for(percent / 100)
     texts = whole_texts(docs).withColumn("doc_id", F.col("doc_id").cast("long"))
-    signed = stored(signatures(texts, k, path_seeds(trees, LEVELS, CHILDREN)), "signed")
+    signed = stored(signatures(texts, k, trees), "signed")
     links = similarity_links(texts, signed, k, percent, trees)
     parts = connected_components(links)
     own = signed.where("n_shingles > 0").groupBy("set_a", "set_b").agg(F.min("doc_id").alias("doc")).where("doc IS NOT NULL")

@@ -19,14 +19,24 @@ from pyspark.sql import types as T
 
 #: What words are made of when only blanks and control blanks separate them.
 BLANKS = r"[\x20\x09-\x0D]+"
+BATCH_ROWS = 2000
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def small_batches(df: DataFrame) -> None:
+    """At most BATCH_ROWS rows in an Arrow batch from now on: texts are long, and both sides of the pipe hold batches outside the heap."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(df.sparkSession.conf.get(name))
+    if now <= 0 or now > BATCH_ROWS:
+        df.sparkSession.conf.set(name, str(BATCH_ROWS))
+
+
 def whole_texts(docs: DataFrame) -> DataFrame:
     """doc_id and text alone, null texts as empty ones."""
+    small_batches(docs)
     return docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 
@@ -85,6 +95,7 @@ def with_text_columns(
     keep_text: bool = True,
 ) -> DataFrame:
     """``df`` plus columns computed from batches of its texts, other columns passed through as they are."""
+    small_batches(df)
     kept = [f for f in df.schema.fields if keep_text or f.name != text]
     schema = T.StructType([*kept, *(T.StructField(n, t) for n, t, _ in fields)])
     names, kinds = [f.name for f in schema.fields], [a for _, _, a in fields]

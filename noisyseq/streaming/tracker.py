@@ -31,7 +31,7 @@ def event_stream(spark: SparkSession, path: str, files: int = 1) -> DataFrame:
     schema = spark.read.parquet(path).schema
     at = path if os.path.isdir(path) else os.path.dirname(path)
     raw = spark.readStream.schema(schema).option("maxFilesPerTrigger", files).option("pathGlobFilter", "*" if at == path else os.path.basename(path)).parquet(at)
-    return raw.select("ts", F.col("user_id").cast("long").alias("sid"), "event_id", coded(F.col("event_type"), EVENT_TYPES).alias("sym"))
+    return raw.select(F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").cast("long").alias("sid"), "event_id", coded(F.col("event_type"), EVENT_TYPES).alias("sym"))
 
 
 def windowed_symbol_match(events: DataFrame, matrix: DataFrame, late: str = "1 hour", width: str = "1 day") -> DataFrame:

@@ -2,12 +2,19 @@
 
 from __future__ import annotations
 
+import hashlib
+import math
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from noisyseq.functions.bounds import TIE
+from noisyseq.operators import kernel
 from noisyseq.operators.sampling import bottom_n
 
 
@@ -61,9 +68,48 @@ class FirstPass:
     sample_size: int
 
 
-def run(db: DataFrame, matrix: DataFrame, size: int, seed: int = 42) -> FirstPass:
-    """Symbol matches (a row for each symbol reaches the driver) and the sample, kept on disk and memory of the executors."""
-    n = db.count()
-    rows = symbol_match(db, matrix, n=n).collect()
-    sample = bottom_n(db.select("sid", "syms"), size, seed, n).repartition(db.sparkSession.sparkContext.defaultParallelism).persist()
-    return FirstPass(n, {r.sym: r.match for r in rows}, {r.sym: r.top for r in rows}, sample, min(n, size))
+FUSED = "spot int, total double, top double, sid long, syms array<int>, key string"
+
+
+def run(db: DataFrame, entries: dict[tuple[int, int], float], size: int, seed: int = 42, n: int | None = None) -> FirstPass:
+    """Symbol matches and an exact uniform sample from one pass over the sequences.
+
+    ``n`` is counted first, which a stored table answers from its metadata. A task
+    counts every symbol and lets through the sequences whose hash lies below a bound that
+    a few more than ``size`` are expected to meet; the ``size`` least of these are the
+    sample. Should too few have met it, which six standard deviations keep from
+    happening, the sample is drawn by itself. The pass is kept on the executors' disks.
+    """
+    n = db.count() if n is None else n
+    symbols = sorted({t for t, _ in entries})
+    own, rows = [(s,) for s in symbols], kernel.Matrix(entries)
+    share = min(1.0, (size + 6 * math.sqrt(size) + 60) / max(n, 1))
+    limit = f"{min(int(share * (1 << 32)), (1 << 32) - 1):08x}" if share < 1 else "g"
+
+    def both(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counter = kernel.Counter(own, rows)
+        for batch in batches:
+            counter.add(batch.column(1))
+            keys = [hashlib.md5(f"{seed}:{sid}".encode()).hexdigest() for sid in batch.column(0).to_pylist()]
+            chosen = pa.array([i for i, k in enumerate(keys) if k < limit], pa.int64())
+            if len(chosen):
+                nothing = pa.nulls(len(chosen))
+                columns = [nothing.cast(pa.int32()), nothing.cast(pa.float64()), nothing.cast(pa.float64()), batch.column(0).take(chosen), batch.column(1).take(chosen), pa.array(keys).take(chosen)]
+                yield pa.RecordBatch.from_arrays(columns, names=names)
+        spots = np.flatnonzero(counter.sums)
+        nothing = pa.nulls(len(spots))
+        columns = [pa.array(spots, pa.int32()), pa.array(counter.sums[spots], pa.float64()), pa.array(counter.tops[spots], pa.float64()), nothing.cast(pa.int64()), nothing.cast(pa.list_(pa.int32())), nothing.cast(pa.string())]
+        yield pa.RecordBatch.from_arrays(columns, names=names)
+
+    names = ["spot", "total", "top", "sid", "syms", "key"]
+    passed = db.select(F.col("sid").cast("long").alias("sid"), "syms").mapInArrow(both, FUSED).persist(StorageLevel.DISK_ONLY)
+    sums = passed.where("spot IS NOT NULL").groupBy("spot").agg(F.sum("total").alias("total"), F.max("top").alias("top")).collect()
+    met = passed.where("key IS NOT NULL").select("sid", "syms")
+    found = met.count()
+    sample = bottom_n(met, size, seed, found) if found >= min(size, n) else bottom_n(db.select("sid", "syms"), size, seed, n)
+    match = dict.fromkeys(symbols, 0.0) | {symbols[r.spot]: r.total / max(n, 1) for r in sums}
+    top = dict.fromkeys(symbols, 0.0) | {symbols[r.spot]: r.top for r in sums}
+    kept = sample.repartition(db.sparkSession.sparkContext.defaultParallelism).persist()
+    kept.count()
+    passed.unpersist()
+    return FirstPass(n, match, top, kept, min(n, size))

@@ -233,13 +233,6 @@ def by_lookahead(db, entries, t, max_k, max_gap):
     return found
 
 
-def by_phases(**options):
-    def run(db, entries, t, max_k, max_gap):
-        return mine.three_phase(db.frame, entries, t, n=60, max_k=max_k, max_gap=max_gap, spread="unit", budget=options.pop("budget", 2000), verify=True, **options)
-
-    return run
-
-
 def exact_phases(db, entries, t, max_k, max_gap, **options):
     """A sample as large as the database: what the bound leaves open is settled exactly, and what it calls frequent is counted."""
     found = mine.three_phase(db.frame, entries, t, n=10**9, max_k=max_k, max_gap=max_gap, spread="unit", verify=True, **options)
@@ -365,10 +358,9 @@ def match_by_segment_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("match_by_nation_grouping_sets", lambda: R.with_tables([*tables("brands"), GROUPED], "SELECT sym, n_name, c_mktsegment, CAST(sum(best) AS BIGINT) AS total FROM g GROUP BY GROUPING SETS ((sym, n_name), (sym, c_mktsegment), (sym))"))
 def match_by_nation_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = grouped_symbols(spark, sf_dir)
-    return rows.groupingSets([["sym", "n_name"], ["sym", "c_mktsegment"], ["sym"]], "sym", "n_name", "c_mktsegment").agg(F.sum(F.col("best").cast("long")).alias("total")) if "sym" in rows.columns else rows.withColumnRenamed("truth", "sym").groupingSets(
-        [[F.col("sym"), F.col("n_name")], [F.col("sym"), F.col("c_mktsegment")], [F.col("sym")]], F.col("sym"), F.col("n_name"), F.col("c_mktsegment")
-    ).agg(F.sum(F.col("best").cast("long")).alias("total"))
+    rows = grouped_symbols(spark, sf_dir).withColumnRenamed("truth", "sym")
+    sets = [[F.col("sym"), F.col("n_name")], [F.col("sym"), F.col("c_mktsegment")], [F.col("sym")]]
+    return rows.groupingSets(sets, F.col("sym"), F.col("n_name"), F.col("c_mktsegment")).agg(F.sum(F.col("best").cast("long")).alias("total"))
 
 
 QUALITY_SQL = "SELECT quality, truth AS sym, CAST(sum(best) AS BIGINT) AS total FROM (SELECT sid, truth, max(u) AS best FROM p GROUP BY sid, truth) JOIN labels ON doc_id = sid // 100000 GROUP BY quality, truth"
@@ -445,8 +437,8 @@ def label_pairs_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def pair_labels(spark: SparkSession, sf_dir: str, spread: str) -> DataFrame:
-    source, matrix = build("events", spark, sf_dir), fixtures.matrix(spark)
-    first = phase1.run(source.frame, matrix, 40)
+    source = build("events", spark, sf_dir)
+    first = phase1.run(source.frame, fixtures.entries(), 40)
     sample = phase2.Sample(first.sample, 40, fixtures.entries(), 0.55, 0.1, spread, symbol_match=first.match, symbol_top=first.top)
     labels = phase2.Labels()
     sample.judge(every_pattern(5, 2), labels)

@@ -113,10 +113,9 @@ def lookahead(db: DataFrame, matrix, threshold: float, budget: int = 2000, max_g
 
 def prepared(db: DataFrame, matrix, threshold: float, n: int, delta: float, spread: str, bound: str, search: str, seed: int, budget: int, max_gap: int, max_span: int, max_k: int, symbols: list[int] | None = None):
     """Phases 1 and 2, which the three-phase miner and sampling with level-wise verification share."""
-    frame = matrix if not isinstance(matrix, dict) else db.sparkSession.createDataFrame([(t, o, float(p)) for (t, o), p in matrix.items()], compat.SCHEMA)
+    data = database(db, matrix, budget)
     began = time.time()
-    first = phase1.run(db.select("sid", "syms"), frame, n, seed)
-    data = database(db, matrix, budget, first.n)
+    first = phase1.run(data.frame, data.entries, n, seed, data.n)
     data.ledger.rows = first.n
     data.ledger.note("symbols and sample", 0, len(first.match), began)
     frequent = sorted(s for s, x in first.match.items() if x >= threshold - TIE)

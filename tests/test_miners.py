@@ -172,3 +172,14 @@ def test_workload_rows(spark):
     assert {r.model for r in rows} == {"support", "match", "rescaled"}
     found = workloads.miners(spark, db, fixtures.entries(), (0.3,), n=40, max_k=3).collect()
     assert len({r.frequent for r in found}) == 1
+
+
+def test_first_pass_gives_both(spark):
+    from noisyseq.operators import phase1
+
+    db, n = frame(spark, random_sequences(400, 5, 9)), 400
+    for size in (50, 400, 0):
+        first = phase1.run(db, fixtures.entries(), size, 7)
+        separate = {r.sym: (r.match, r.top) for r in phase1.symbol_match(db, fixtures.matrix(spark)).collect()}
+        assert first.n == n and {s: (first.match[s], first.top[s]) for s in separate} == {s: pytest.approx(x) for s, x in separate.items()}
+        assert {r.sid for r in first.sample.collect()} == {r.sid for r in sampling.bottom_n(db, size, 7).collect()}

@@ -94,7 +94,7 @@ def run(db: DataFrame, entries: dict[tuple[int, int], float], size: int, seed: i
             chosen = pa.array([i for i, k in enumerate(keys) if k < limit], pa.int64())
             if len(chosen):
                 nothing = pa.nulls(len(chosen))
-                columns = [nothing.cast(pa.int32()), nothing.cast(pa.float64()), nothing.cast(pa.float64()), batch.column(0).take(chosen), batch.column(1).take(chosen), pa.array(keys).take(chosen)]
+                columns = [nothing.cast(pa.int32()), nothing.cast(pa.float64()), nothing.cast(pa.float64()), batch.column(0).take(chosen), batch.column(1).take(chosen).cast(pa.list_(pa.int32())), pa.array(keys, pa.string()).take(chosen)]
                 yield pa.RecordBatch.from_arrays(columns, names=names)
         spots = np.flatnonzero(counter.sums)
         nothing = pa.nulls(len(spots))

@@ -42,7 +42,7 @@ from noisyseq.llm.common import dropped, fresh, in_pieces, merged, stored, whole
 from noisyseq.llm.components import connected_components
 from noisyseq.llm.hashing import LOWER, grams, mix, word_hashes
 
-SMALL_NODE, PIVOTS, LEVELS, CHILDREN = 64, 3, 3, 2
+SMALL_NODE, PIVOTS, LEVELS, CHILDREN = 512, 3, 3, 2
 #: Documents on one side of a block of comparisons.
 BLOCK = 256
 #: Bytes of a sketch, and standard deviations that its threshold lies below what a pair at the threshold gets.
@@ -211,10 +211,10 @@ def likely_groups(nodes: DataFrame, percent: int) -> DataFrame:
             for end in ends:
                 own = sketches[start:end]
                 parent = list(range(end - start))
-                close = (own[:, None, :] == own[None, :, :]).sum(2) >= least
-                for i, j in np.argwhere(np.triu(close, 1)).tolist():
-                    a, b = find(parent, i), find(parent, j)
-                    parent[max(a, b)] = min(a, b)
+                for i in range(end - start - 1):
+                    for j in np.flatnonzero((own[i + 1 :] == own[i]).sum(1) >= least).tolist():
+                        a, b = find(parent, i), find(parent, i + 1 + j)
+                        parent[max(a, b)] = min(a, b)
                 groups: dict[int, list[int]] = {}
                 for i in range(end - start):
                     groups.setdefault(find(parent, i), []).append(docs[start + i])

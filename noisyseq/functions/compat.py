@@ -17,7 +17,7 @@ WILDCARD = 0
 #: Bytes of one stored entry, as storage is reckoned.
 ENTRY_BYTES = 4
 #: Entries of a matrix that is broadcast or sent to the tasks at most; larger ones are joined by shuffle.
-MAX_BROADCAST_ENTRIES = 20_000_000
+MAX_BROADCAST_ENTRIES = 2_000_000
 
 
 def from_rows(spark: SparkSession, rows: Sequence[Sequence[float]]) -> DataFrame:

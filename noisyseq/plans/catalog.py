@@ -654,6 +654,11 @@ def robustness_by_size(spark: SparkSession, sf_dir: str) -> DataFrame:
     return workloads.robustness(spark, build("events", spark, sf_dir), (0.1,), 0.5, max_k=3, by_size=True)
 
 
+@query("realistic_noise")
+def realistic_noise(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.realistic_noise(spark, build("event_bins", spark, sf_dir), (0.1, 0.3), 0.6, max_k=2)
+
+
 @query("alphabet_sizes")
 def alphabet_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return workloads.alphabet_sizes(spark, (20, 100), 300, 60, 0.1, 200, max_k=3).drop("wall_ms")

@@ -28,6 +28,33 @@ def rescaled_entries(entries: dict[tuple[int, int], float]) -> dict[tuple[int, i
     return {(t, o): p / top[t] for (t, o), p in entries.items()}
 
 
+def neighbour_channel(m: int, alpha: float) -> dict[int, list[tuple[int, float]]]:
+    """Observed symbols of each true one where values slip into bins beside them."""
+    rows = {}
+    for t in range(1, m + 1):
+        near = [o for o in (t - 1, t + 1) if 1 <= o <= m]
+        rows[t] = [(t, 1 - alpha if near else 1.0), *((o, alpha / len(near)) for o in near)]
+    return rows
+
+
+def posterior_entries(rows: dict[int, list[tuple[int, float]]], prior: dict[int, float]) -> dict[tuple[int, int], float]:
+    """True given observed, from observed given true and the symbols' shares."""
+    joint = {(t, o): q * prior.get(t, 0.0) for t, own in rows.items() for o, q in own}
+    total: dict[int, float] = {}
+    for (_, o), x in joint.items():
+        total[o] = total.get(o, 0.0) + x
+    return {k: x / total[k[1]] for k, x in joint.items() if x > 0}
+
+
+def realistic_noise(spark: SparkSession, db: SequenceDb, alphas: Sequence[float], threshold: float, max_k: int = 3, seed: int = 42) -> DataFrame:
+    """Robustness under substitutions that prefer neighbours, with the matrix that Bayes' rule gives for the data's own shares."""
+    counts = db.frame.selectExpr("explode(syms) AS s").groupBy("s").count().collect()
+    prior = {r.s: r["count"] / sum(x["count"] for x in counts) for r in counts}
+    matrix = lambda a: posterior_entries(neighbour_channel(db.m, a), prior)
+    channel = lambda frame, a: noise.channel(frame, neighbour_channel(db.m, a), seed)
+    return robustness(spark, db, alphas, threshold, max_k, matrix=matrix, channel=channel)
+
+
 ROBUST = "alpha double, model string, k int, found long, reference long, common long, accuracy double, completeness double"
 
 

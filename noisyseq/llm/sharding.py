@@ -19,7 +19,7 @@ from noisyseq.llm.common import cumulative_before
 #: Bytes that a record takes beside its text.
 RECORD_OVERHEAD = 16
 #: Groups that each shard's rows are numbered in; shards x groups bounds what is broadcast.
-SLOT_GROUPS = 4096
+SLOT_GROUPS = 512
 
 
 def rendezvous_scores(key: Column, weights: Sequence[float], seed: int = 17) -> Column:

@@ -114,6 +114,7 @@ DATABASES: dict[str, tuple[Callable, Callable[[], str], Noise]] = {
         ),
         Noise(26, 900, 4),
     ),
+    "whole_lines": (S.seq_whole_lines, S.whole_lines_sql, Noise(26, 900, 4)),
     "embeddings": (S.seq_embedding_bins, lambda: S.split_long("embeddings", "vec_id", "list_transform(embedding, lambda x: CAST(least(4, greatest(1, CAST(floor(CAST(x AS DOUBLE) * 8) AS INT) + 3)) AS INT))"), Noise(4, 850, 50)),
 }
 
@@ -166,6 +167,7 @@ for _db, _k, _own, _gap in (
     ("priority", 3, identity(5), 0),
     ("flags", 2, None, 0),
     ("lines", 2, identity(26), 0),
+    ("whole_lines", 2, identity(26), 0),
     ("embeddings", 2, None, 0),
     ("order_brands", 2, identity(25), 0),
 ):
@@ -178,7 +180,7 @@ def profile_query(db: str) -> None:
     @query(f"seq_{db}_profile", lambda: R.with_tables(tables(db), sql))
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         own = build(db, spark, sf_dir).frame.where("len > 0")
-        kinds = own.agg(F.array_size(F.array_distinct(F.flatten(F.collect_set(F.array_distinct("syms"))))).cast("long").alias("m")) if db != "lines" else own.select(F.explode(F.array_distinct("syms")).alias("x")).agg(F.count_distinct("x").alias("m"))
+        kinds = own.agg(F.array_size(F.array_distinct(F.flatten(F.collect_set(F.array_distinct("syms"))))).cast("long").alias("m")) if db not in ("lines", "whole_lines") else own.select(F.explode(F.array_distinct("syms")).alias("x")).agg(F.count_distinct("x").alias("m"))
         sizes = own.agg(F.count("*").alias("n"), F.min("len").cast("int").alias("shortest"), F.max("len").cast("int").alias("longest"), F.sum(F.col("len").cast("long")).alias("symbols"))
         return sizes.crossJoin(kinds)  # one row by one row
 
@@ -366,14 +368,19 @@ def match_by_nation_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame
 QUALITY_SQL = "SELECT quality, truth AS sym, CAST(sum(best) AS BIGINT) AS total FROM (SELECT sid, truth, max(u) AS best FROM p GROUP BY sid, truth) JOIN labels ON doc_id = sid // 100000 GROUP BY quality, truth"
 
 
-@query("match_by_label_quality", lambda: R.with_tables(tables("lines"), QUALITY_SQL))
-def match_by_label_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    own = DATABASES["lines"][2]
-    matrix = spark.createDataFrame([(t, o, u) for (t, o), u in own.units().items()], "truth int, observed int, p int")
-    best = phase1.per_sequence(build("lines", spark, sf_dir).frame, matrix)
-    labels = S.table(spark, sf_dir, "labels").select("doc_id", "quality")
-    joined = best.withColumn("doc_id", F.floor(F.col("sid") / 100_000)).join(labels, "doc_id")
-    return joined.groupBy("quality", F.col("truth").alias("sym")).agg(F.sum(F.col("best").cast("long")).alias("total"))
+def quality_query(db: str, name: str) -> None:
+    @query(name, lambda: R.with_tables(tables(db), QUALITY_SQL))
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        own = DATABASES[db][2]
+        matrix = spark.createDataFrame([(t, o, u) for (t, o), u in own.units().items()], "truth int, observed int, p int")
+        best = phase1.per_sequence(build(db, spark, sf_dir).frame, matrix)
+        labels = S.table(spark, sf_dir, "labels").select("doc_id", "quality")
+        joined = best.withColumn("doc_id", F.floor(F.col("sid") / 100_000)).join(labels, "doc_id")
+        return joined.groupBy("quality", F.col("truth").alias("sym")).agg(F.sum(F.col("best").cast("long")).alias("total"))
+
+
+quality_query("lines", "match_by_label_quality")
+quality_query("whole_lines", "match_by_label_quality_whole_lines")
 
 
 @query("frequent_symbols_brands", lambda: R.with_tables(tables("brands"), f"SELECT CAST(pid AS INT) AS sym, total FROM ({R.frequent(1, 1000, 0.8)})"))
@@ -617,8 +624,8 @@ def scan_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("doc_lines_long_patterns")
 def doc_lines_long_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Long letter runs by the three-phase miner."""
-    own = build("lines", spark, sf_dir)
+    """Long letter runs of whole lines by the three-phase miner."""
+    own = build("whole_lines", spark, sf_dir)
     frame = own.frame.persist()
     found = mine.three_phase(frame, match.identity_entries(26), 0.05, n=4000, max_k=64)
     return found.frame(spark).where("maximal").select("pid", "k", "span", "provenance")
@@ -670,8 +677,8 @@ def stream_symbol_match(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The three-phase miner on the letters of document lines."""
-    own = build("lines", spark, sf_dir)
+    """The three-phase miner on all letters of document lines."""
+    own = build("whole_lines", spark, sf_dir)
     return mine.three_phase(own.frame.persist(), match.identity_entries(26), 0.05, n=1500, max_k=64).frame(spark)
 
 

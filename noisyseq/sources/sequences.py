@@ -176,6 +176,22 @@ def seq_doc_lines(spark: SparkSession, sf_dir: str, max_len: int = 128, min_len:
     return SequenceDb(own, 26, split_long(f"(SELECT * FROM {source} WHERE length(own) >= {min_len})", "sid", array), LETTERS)
 
 
+def seq_whole_lines(spark: SparkSession, sf_dir: str) -> SequenceDb:
+    """All letters a-z of each lower-cased line that has any."""
+    docs = table(spark, sf_dir, "documents")
+    lines = docs.select("doc_id", F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n")).alias("line_no", "line"))
+    letters = F.regexp_replace(F.lower("line"), "[^a-z]", "")
+    kept = lines.select((F.col("doc_id") * 100_000 + F.col("line_no")).cast("long").alias("sid"), letters.alias("own")).where("own <> ''")
+    syms = F.transform(F.filter(F.split("own", ""), lambda c: c != ""), lambda c: (F.ascii(c) - 96).cast("int"))
+    return SequenceDb(kept.select("sid", syms.alias("syms")).withColumn("len", F.size("syms")), 26, whole_lines_sql(), LETTERS)
+
+
+def whole_lines_sql() -> str:
+    lines = "SELECT doc_id, generate_subscripts(x, 1) AS line_no, unnest(x) AS line FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS x FROM documents)"
+    letters = f"SELECT doc_id * 100000 + line_no - 1 AS sid, regexp_replace(lower(line), '[^a-z]', '', 'g') AS own FROM ({lines})"
+    return split_long(f"(SELECT * FROM ({letters}) WHERE own <> '')", "sid", "list_transform(string_split(own, ''), lambda c: CAST(ascii(c) - 96 AS INT))")
+
+
 def seq_embedding_bins(spark: SparkSession, sf_dir: str, n: int = 4) -> SequenceDb:
     """Vector components in n bins an eighth wide around 0."""
     rows = table(spark, sf_dir, "embeddings")

@@ -1,13 +1,12 @@
 """Licence scans by a positional index of rare words.
 
 Templates of public licence notices are indexed by word: (template, position). A
-document looks up only words of that index. Of those it holds, the ones with the
-highest inverse document frequency over the whole table vote first: each
-occurrence and each posting agree on where the template would begin, and postings of
-different words that agree on the same place intersect there. A place that
-gathers enough votes counts only if one of the template's mandatory phrases stands at
-its exact relative position. The base phrases are templates that consist of
-their mandatory phrase; each is anchored at its rarest word, so every place is found.
+document looks up only words of that index. Every mandatory phrase is anchored at its
+rarest word, by inverse document frequency over the whole table: each occurrence of
+that word says where the template would begin, and the phrase must stand at its exact
+relative position there. So every place is found, whatever else the document holds.
+Then all words of the template vote: those in place must be enough, and their share is
+the score. The base phrases are templates that consist of their mandatory phrase.
 
 Null and empty texts have no words, no labels and score 0. Whole texts are read,
 repeated rows judged alike; an empty table gives no rows.
@@ -65,8 +64,8 @@ KEY_PHRASES = {
     "unlicense": ["free and unencumbered software released into the public domain"],
     "all-rights-reserved": ["all rights reserved"],
 }
-#: Rarest index words of a document that vote; votes that a place needs, or all words of a shorter template.
-VOTING_WORDS, LEAST_VOTES = 24, 3
+#: Words in place that a template needs, or all words of a shorter one.
+LEAST_VOTES = 3
 #: A-Z to a-z; digits, letters and bytes beyond ASCII stay, everything else separates words.
 FOLD = bytes(b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
 
@@ -102,56 +101,39 @@ def public_templates() -> list[Template]:
 
 @dataclass
 class RareWordIndex:
-    """Postings of the templates' words, and how rare each is in the table."""
+    """Anchors of the templates' mandatory phrases, by how rare each word is in the table."""
 
     templates: list[Template]
     idf: dict[bytes, float] = field(default_factory=dict)
 
     def __post_init__(self) -> None:
-        self.postings: dict[bytes, list[tuple[int, int]]] = defaultdict(list)
-        for t, own in enumerate(self.templates):
-            for i, w in enumerate(own.words):
-                self.postings[w].append((t, i))
         rare = lambda w: self.idf.get(w, math.inf)
-        #: base templates by their rarest word: that one always votes, and alone
-        self.anchors: dict[bytes, list[tuple[int, int]]] = defaultdict(list)
+        #: (template, position, phrase, the anchor's place in it) of each mandatory phrase, by its rarest word
+        self.anchors: dict[bytes, list[tuple[int, int, list[bytes], int]]] = defaultdict(list)
         for t, own in enumerate(self.templates):
-            if own.base:
-                i = max(range(len(own.words)), key=lambda k: (rare(own.words[k]), -k))
-                self.anchors[own.words[i]].append((t, i))
+            for at, phrase in own.phrases:
+                i = max(range(len(phrase)), key=lambda k: (rare(phrase[k]), -k))
+                self.anchors[phrase[i]].append((t, at, phrase, i))
 
     def scan(self, words: list[bytes]) -> tuple[list[tuple[int, str]], dict[str, float]]:
         """(start, label) of each base place; label -> share of the template's words found in place, for verified templates."""
-        postings = self.postings
-        spots: dict[bytes, list[int]] = defaultdict(list)
+        places: dict[tuple[int, int], None] = {}
         for i, w in enumerate(words):
-            if w in postings:
-                spots[w].append(i)
-        base = []
-        for w in self.anchors.keys() & spots.keys():
-            for t, at in self.anchors[w]:
-                own = self.templates[t]
-                n = len(own.words)
-                base += [(i - at, own.label) for i in spots[w] if i >= at and words[i - at : i - at + n] == own.words]
-        votes: Counter[tuple[int, int]] = Counter()
-        rarest = sorted(spots, key=lambda w: (-self.idf.get(w, math.inf), w))[:VOTING_WORDS]
-        for w in rarest:
-            for t, at in postings[w]:
-                if not self.templates[t].base:
-                    votes.update([(t, i - at) for i in spots[w]])
+            for t, at, phrase, k in self.anchors.get(w, ()):
+                if i >= k and words[i - k : i - k + len(phrase)] == phrase:
+                    places[t, i - k - at] = None
+        base: list[tuple[int, str]] = []
         best: dict[str, float] = {}
-        for (t, start), n in votes.items():
+        for t, start in places:
             own = self.templates[t]
-            if n < min(LEAST_VOTES, len(own.words)):
+            if own.base:
+                base.append((start, own.label))
                 continue
-            for at, phrase in own.phrases:
-                i = start + at
-                if i >= 0 and words[i : i + len(phrase)] == phrase:
-                    low = max(0, -start)
-                    here = words[max(start, 0) : start + len(own.words)]
-                    share = sum(a == b for a, b in zip(own.words[low:], here, strict=False)) / len(own.words)
-                    best[own.label] = max(best.get(own.label, 0.0), share)
-                    break
+            low = max(0, -start)
+            here = words[max(start, 0) : start + len(own.words)]
+            votes = sum(a == b for a, b in zip(own.words[low:], here, strict=False))
+            if votes >= min(LEAST_VOTES, len(own.words)):
+                best[own.label] = max(best.get(own.label, 0.0), votes / len(own.words))
         return base, best
 
 

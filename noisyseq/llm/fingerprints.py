@@ -12,7 +12,9 @@ small ones measure how much is shared, for short texts and long ones.
 
 The band's lower end bounds the lexicon: terms in at least a share f of the documents
 number at most (distinct terms a document on average) / f, whatever the table's
-size. It is counted before it is broadcast; a larger one is joined by shuffle.
+size. It is counted before it is broadcast; a larger one is joined by shuffle. A term is
+in at least two documents, so tables of fewer than 2 / HIGH rows (100) have no lexicon: texts
+are alike there only if all their terms are equal.
 
 Null texts are empty. The text after the last is the first one's; a table of one row is
 its own next. Rows that share a doc_id are ordered by their texts' hashes. An empty
@@ -27,7 +29,7 @@ from pyspark.sql import functions as F
 from noisyseq.llm.common import sha256_hex, stored
 
 #: Band of document frequencies, as shares of all documents.
-LOW, HIGH = 0.002, 0.01
+LOW, HIGH = 0.001, 0.02
 #: (n, k): k subsets that hold one in n of the lexicon's terms each.
 SUBSETS = ((8, 8), (32, 16), (128, 20), (512, 20))
 N_SUBSETS = sum(k for _, k in SUBSETS)
@@ -172,9 +174,13 @@ def edit_report(docs: DataFrame) -> DataFrame:
         all_terms_hash(F.col("text")).alias("all_own"),
         all_terms_hash(F.col("edited")).alias("all_edited"),
     )
-    both = F.explode(F.array(F.struct(F.lit(0).alias("kind"), term_hashes(F.col("text")).alias("terms")), F.struct(F.lit(1).alias("kind"), term_hashes(F.col("edited")).alias("terms"))))
-    spread = rows.select(*key, both.alias("v")).select(*key, "v.kind", F.explode("v.terms").alias("term"))
-    known = band_join(spread, words).groupBy(*key).agg(*(F.sort_array(F.collect_set(F.when(F.col("kind") == k, F.col("term")))).alias(n) for k, n in ((0, "own"), (1, "new"))))
+    # a term that both texts hold is looked up and moved once
+    terms = rows.select(*key, term_hashes(F.col("text")).alias("x"), term_hashes(F.col("edited")).alias("y"))
+    kinds = (("x_only", F.array_except("x", "y")), ("y_only", F.array_except("y", "x")), ("shared", F.array_intersect("x", "y")))
+    parts = F.explode(F.array(*(F.struct(F.lit(i).alias("kind"), part.alias("terms")) for i, (_, part) in enumerate(kinds))))
+    spread = terms.select(*key, parts.alias("v")).select(*key, "v.kind", F.explode("v.terms").alias("term"))
+    known = band_join(spread, words).groupBy(*key).agg(*(F.collect_set(F.when(F.col("kind") == i, F.col("term"))).alias(n) for i, (n, _) in enumerate(kinds)))
+    known = known.select(*key, *(F.sort_array(F.concat(n, "shared")).alias(a) for n, a in (("x_only", "own"), ("y_only", "new"))))
     joined = facts.join(known, key, "left")
     hashed = stored(
         joined.select(*facts.columns, subset_hashes("own").alias("own"), subset_hashes("new").alias("new")),

@@ -270,6 +270,23 @@ frequent_query("events", 3, 0.3, sampled, "sampled_levelwise_frequent_events")
 frequent_query("priority", 3, 0.21, by_levels, "frequent_levelwise_priority")
 
 
+def support_by_windows(max_k: int, threshold: float) -> str:
+    """Frequent letter runs of whole lines: each line's distinct windows, counted."""
+    pid = "array_to_string(list_transform(string_split(w, ''), lambda c: CAST(ascii(c) - 96 AS VARCHAR)), '.')"
+    windows = " UNION ALL ".join(f"SELECT DISTINCT sid, {k} AS k, substr(own, unnest(range(1, length(own) - {k - 2})), {k}) AS w FROM l" for k in range(1, max_k + 1))
+    kept = f"SELECT w, k, count(*) AS total FROM ({windows}) GROUP BY w, k HAVING count(*) >= {threshold} * (SELECT count(*) FROM l)"
+    return f"WITH l AS ({S.whole_letters_sql()}) SELECT {pid} AS pid, CAST(k AS INT) AS k, CAST(total AS BIGINT) AS total FROM ({kept})"
+
+
+# the oracle looks further than the last level that has patterns on the given tables, which is the 7th
+@query("support_levelwise_whole_lines", lambda: support_by_windows(12, 0.051))
+def support_levelwise_whole_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Level after level until one is empty, however deep the oracle looks."""
+    found = mine.levelwise(build("whole_lines", spark, sf_dir).frame.persist(), match.identity_entries(26), 0.051, max_k=10**9, max_span=10**9)
+    rows = [(lattice.pid(p), lattice.size(p), round(x * found.ledger.rows)) for p, x in sorted(found.match.items())]
+    return spark.createDataFrame(rows, "pid string, k int, total long")
+
+
 CANDIDATES_SQL = "SELECT a.pid || '.' || b.pid AS pid FROM f a, f b WHERE a.k = 1 AND b.k = 1"
 
 

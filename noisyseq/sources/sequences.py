@@ -186,10 +186,14 @@ def seq_whole_lines(spark: SparkSession, sf_dir: str) -> SequenceDb:
     return SequenceDb(kept.select("sid", syms.alias("syms")).withColumn("len", F.size("syms")), 26, whole_lines_sql(), LETTERS)
 
 
-def whole_lines_sql() -> str:
+def whole_letters_sql() -> str:
     lines = "SELECT doc_id, generate_subscripts(x, 1) AS line_no, unnest(x) AS line FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS x FROM documents)"
     letters = f"SELECT doc_id * 100000 + line_no - 1 AS sid, regexp_replace(lower(line), '[^a-z]', '', 'g') AS own FROM ({lines})"
-    return split_long(f"(SELECT * FROM ({letters}) WHERE own <> '')", "sid", "list_transform(string_split(own, ''), lambda c: CAST(ascii(c) - 96 AS INT))")
+    return f"SELECT * FROM ({letters}) WHERE own <> ''"
+
+
+def whole_lines_sql() -> str:
+    return split_long(f"({whole_letters_sql()})", "sid", "list_transform(string_split(own, ''), lambda c: CAST(ascii(c) - 96 AS INT))")
 
 
 def seq_embedding_bins(spark: SparkSession, sf_dir: str, n: int = 4) -> SequenceDb:

@@ -10,7 +10,7 @@ from noisyseq.plans import catalog
 from noisyseq.sources import sequences as S
 
 DATA = "/root/testdata/sf0.001"
-ADDED = ["support_whole_lines_k2", "seq_whole_lines_profile", "symbol_match_whole_lines", "match_by_label_quality_whole_lines"]
+ADDED = ["support_whole_lines_k2", "seq_whole_lines_profile", "symbol_match_whole_lines", "match_by_label_quality_whole_lines", "support_levelwise_whole_lines"]
 
 
 @pytest.mark.parametrize("name", ADDED)
@@ -50,3 +50,11 @@ def test_miners_see_the_ends_of_long_lines(spark, tmp_path, miner):
     spark.createDataFrame(list(enumerate(texts, 1)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
     end = ".".join(str(ord(c) - 96) for c in "qxzjv")
     assert any(end in r.pid for r in miner(spark, str(tmp_path)).select("pid").collect())
+
+
+def test_levels_run_until_one_is_empty(spark, tmp_path):
+    own = random.Random(4)
+    texts = ["".join(own.choice("abcdefghijklmnop") for _ in range(20)) + "qrstuvwxyz" for _ in range(40)]
+    spark.createDataFrame(list(enumerate(texts, 1)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    found = {r.pid: r.total for r in catalog.queries()["support_levelwise_whole_lines"](spark, str(tmp_path)).collect()}
+    assert found[".".join(str(s) for s in range(17, 27))] == 40

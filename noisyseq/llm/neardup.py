@@ -7,16 +7,22 @@ hash, at deeper levels to several children by several hash functions, so a
 pair of similar sets stays together on some path. A node with few members is compared
 exhaustively: all pairs of short sketches, a byte of each of 64 minwise tokens, then the
 pairs that may be similar on full sets. In a larger node every member's sketch is
-compared with a few pivots of the node. Members close to a pivot form its ball, the
-same one in most trees, and are linked to it by a star; they are too alike for tokens
-to part them, so only members that are near no pivot, or at a ball's edge, branch
-again. Balls, and what is still in a large node at the last level, are settled exactly:
-members in the commonest component so far need no comparison with each other, and
-all the others are compared with every member of another component, block by block.
+compared with a few pivots of the node, and likely pairs of pivot and member are
+verified. Members close to a pivot are too alike for tokens to part them; they leave
+the tree and all others branch again. What may be similar to a member that left lies in
+a wider ball around the same pivots, because sketches that differ in d places can't
+differ in their agreement with a third one by more than d. Balls, and what is still in a
+large node at the last level, are settled exactly: members in the commonest component
+so far need no comparison with each other, and all the others are compared with the
+members of other components, block by block.
+
+Trees and nodes are tables of ids alone; sketches join them where they are compared,
+and full sets are made once, for members whose sketches are close to another's.
 
 A pair at the threshold s is missed by a tree whose first node is small with
 probability 1 - s, by all ``trees`` with (1 - s) ** trees; ``trees_for`` picks
-their number for a target recall. The sketch's threshold lies five standard
+their number for a target recall. Branching again loses some of such pairs more, as two
+children are chosen and not all. The sketch's threshold lies five standard
 deviations below what such a pair gets.
 
 Null and empty texts, and texts without words, have empty sets and are linked with
@@ -52,8 +58,8 @@ MISS = 1e-5
 ODD = np.uint64(1)
 
 
-#: How far below the threshold a member's likeness to its pivot may be estimated before it counts as a ball's edge.
-INNER = 5
+#: Share of equal bytes with a pivot from which a member leaves the tree.
+INNER = 13 / 16
 
 
 def trees_for(threshold: float, miss: float = MISS) -> int:
@@ -130,19 +136,19 @@ def signatures(texts: DataFrame, k: int, trees: int) -> DataFrame:
 
 
 def root_nodes(classes: DataFrame, trees: int, per_tree: int) -> DataFrame:
-    """doc, tree, node, sketch, edge of every class in every tree."""
+    """doc, tree, node of every class in every tree."""
     each = F.posexplode(F.array(*(F.substring("tokens", t * per_tree * TOKEN_BYTES + 1, TOKEN_BYTES) for t in range(trees)))).alias("tree", "token")
-    return classes.select("doc", "sketch", each).select("doc", "tree", F.xxhash64("tree", "token").alias("node"), "sketch", F.lit(False).alias("edge"))
+    return classes.select("doc", each).select("doc", "tree", F.xxhash64("tree", "token").alias("node"))
 
 
 def branches(rest: DataFrame, classes: DataFrame, level: int, per_tree: int, children: int) -> DataFrame:
-    """Members (doc, tree, node, edge) at the next level: one row for each of their chosen tokens."""
-    members = rest.select("doc", "tree", "node", "edge").join(classes, "doc")
+    """Members (doc, tree, node) at the next level: one row for each of their chosen tokens."""
+    members = rest.select("doc", "tree", "node").join(classes.select("doc", "tokens"), "doc")
     first = 1 + (level - 1) * children
     at = [F.expr(f"substring(tokens, (tree * {per_tree} + {first + c}) * {TOKEN_BYTES} + 1, {TOKEN_BYTES})") for c in range(children)]
     chosen = F.array(*(F.struct(F.lit(c).alias("c"), token.alias("token")) for c, token in enumerate(at)))
-    spread = members.select("doc", "tree", "node", "sketch", "edge", F.explode(chosen).alias("t"))
-    return spread.select("doc", "tree", F.xxhash64("node", "t.c", "t.token").alias("node"), "sketch", "edge")
+    spread = members.select("doc", "tree", "node", F.explode(chosen).alias("t"))
+    return spread.select("doc", "tree", F.xxhash64("node", "t.c", "t.token").alias("node"))
 
 
 def sketch_threshold(size: int, percent: int) -> int:
@@ -186,7 +192,7 @@ def link_batch(pairs: list[tuple[int, int]]) -> pa.RecordBatch:
 
 
 def with_sets(wanted: DataFrame, texts: DataFrame, k: int) -> DataFrame:
-    """The rows of ``wanted`` (doc, ...) with the full set of each doc; only wanted texts are shingled, once each."""
+    """doc, shingles: the full set of each ``wanted`` doc; only wanted texts are shingled, once each."""
     once = texts.join(merged(wanted.select(F.col("doc").alias("doc_id")).distinct()), "doc_id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -196,7 +202,7 @@ def with_sets(wanted: DataFrame, texts: DataFrame, k: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], names=["doc", "shingles"])
 
     schema = T.StructType([T.StructField("doc", T.LongType()), T.StructField("shingles", T.BinaryType())])
-    return wanted.join(once.select("doc_id", "text").mapInArrow(run, schema), "doc")
+    return once.select("doc_id", "text").mapInArrow(run, schema)
 
 
 def likely_groups(nodes: DataFrame, percent: int) -> DataFrame:
@@ -243,13 +249,19 @@ JUDGED = T.StructType(
         T.StructField("node", T.LongType()),
         T.StructField("pivot", T.LongType()),
         T.StructField("lead", T.LongType()),
+        T.StructField("ball", T.BooleanType()),
         T.StructField("inner", T.BooleanType()),
     ]
 )
 
 
 def near_pivots(large: DataFrame, percent: int) -> DataFrame:
-    """Members of large nodes with the pivot of theirs that their sketch is closest to, null if they can't be similar, and whether they lie well inside its ball."""
+    """Members (doc, tree, node, sketch) of large nodes, each with the pivot that its sketch is closest to.
+
+    ``pivot`` is null if the two can't be similar. ``inner`` members are close enough to
+    leave the tree; whatever may be similar to one of them is in the node's ``ball``. The
+    node's least pivot names it in all trees as ``lead``.
+    """
     own = F.struct("doc", "sketch")
     picked = large.groupBy("node").agg(F.array_distinct(F.array(F.min(own), *(F.min_by(own, F.struct(F.xxhash64("doc", F.lit(p)), "doc")) for p in range(1, PIVOTS)))).alias("pivots"))
     pivots = stored(picked, "pivots")
@@ -257,23 +269,34 @@ def near_pivots(large: DataFrame, percent: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found, leads, inner = [], [], []
+            best, leads, scores = [], [], []
             for sketch, pivots, sketches in zip(*(batch.column(i).to_pylist() for i in (3, 4, 5)), strict=True):
                 own = np.frombuffer(sketch, np.uint8)
                 # the least pivot of equals, and a pivot is its own
                 score, pivot = max((int((own == np.frombuffer(s, np.uint8)).sum()), -p) for p, s in zip(pivots, sketches, strict=True))
-                near = score >= sketch_threshold(len(own), percent)
-                found.append(-pivot if near else None)
+                best.append(-pivot)
                 leads.append(pivots[0])
-                inner.append(near and 100 * score >= (percent - INNER) * len(own))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(found, pa.int64()), pa.array(leads, pa.int64()), pa.array(inner, pa.bool_())], names=JUDGED.names)
+                scores.append((score, len(own)))
+            near, ball, inner = (np.array(x, bool) for x in zip(*(places(n, score, percent) for score, n in scores), strict=True)) if scores else ([], [], [])
+            pivots = pa.array(best, pa.int64(), mask=~np.array(near, bool))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pivots, pa.array(leads, pa.int64()), pa.array(ball, pa.bool_()), pa.array(inner, pa.bool_())], names=JUDGED.names)
 
     return rows.mapInArrow(run, JUDGED)
 
 
+def places(size: int, score: int, percent: int) -> tuple[bool, bool, bool]:
+    """Whether a member with ``score`` equal bytes may be similar to its pivot, lies in the ball, leaves the tree.
+
+    Sketches of a pair that may be similar differ in ``size - least`` bytes at most, so
+    the partner of a member that leaves has at least ``leave - (size - least)`` bytes equal to the pivot's.
+    """
+    least, leave = sketch_threshold(size, percent), math.ceil(INNER * size)
+    return score >= least, score >= leave - (size - least), score >= leave
+
+
 def pivot_pairs(judged: DataFrame) -> DataFrame:
     """Stars (a, b): each member of a ball with its pivot, and pivots of a node with each other."""
-    stars = judged.where("pivot <> doc").select(F.col("pivot").alias("a"), F.col("doc").alias("b"))
+    stars = judged.where("pivot IS NOT NULL AND pivot <> doc").select(F.col("pivot").alias("a"), F.col("doc").alias("b"))
     heads = judged.where("pivot = doc").groupBy("node").agg(F.min("doc").alias("a"), F.collect_set("doc").alias("all"))
     return stars.unionByName(heads.select("a", F.explode("all").alias("b")).where("a <> b"))
 
@@ -294,16 +317,28 @@ def pair_links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return sides.join(sets, "doc").groupBy("cell").applyInArrow(run, LINKS)
 
 
+MARKED = T.StructType(
+    [
+        T.StructField("cell", T.LongType()),
+        T.StructField("doc", T.LongType()),
+        T.StructField("component", T.LongType()),
+        T.StructField("inner", T.BooleanType()),
+        T.StructField("outside", T.BooleanType()),
+        T.StructField("sketch", T.BinaryType()),
+    ]
+)
+
+
 def cells_of(marked: DataFrame) -> DataFrame:
-    """cell, doc, component, outside, sketch: a block of a node's outsiders by a block of its members, for all such blocks."""
+    """MARKED rows: a block of a node's outsiders by a block of its members, for all such blocks of which one holds inner members."""
     into = lambda n, seed: F.pmod(F.xxhash64("doc", F.lit(seed)), F.ceil(F.col(n) / BLOCK))
     dealt = marked.withColumn("block", into("size", 2)).withColumn("row", into("few", 3))
-    few = dealt.where("outside")
-    cells = few.select("node", "row").distinct().join(dealt.select("node", "block").distinct(), "node").withColumn("cell", F.xxhash64("node", "row", "block"))
-    cells = stored(cells, "cells")
-    outsiders = few.join(cells, ["node", "row"]).select("cell", "doc", "component", "sketch", F.lit(True).alias("outside"))
-    members = dealt.join(cells, ["node", "block"]).select("cell", "doc", "component", "sketch", F.lit(False).alias("outside"))
-    return outsiders.unionByName(members)
+    few = dealt.where("out")
+    sides = few.select("node", F.col("inner").alias("left"), "row").distinct().join(dealt.select("node", F.col("inner").alias("right"), "block").distinct(), "node")
+    cells = stored(sides.where("left OR right").withColumn("cell", F.xxhash64("node", "left", "row", "right", "block")), "cells")
+    outsiders = few.withColumn("left", F.col("inner")).join(cells, ["node", "left", "row"]).withColumn("outside", F.lit(True))
+    members = dealt.withColumn("right", F.col("inner")).join(cells, ["node", "right", "block"]).withColumn("outside", F.lit(False))
+    return outsiders.select(MARKED.names).unionByName(members.select(MARKED.names))
 
 
 def close_in_cell(table: pa.Table, percent: int) -> tuple[np.ndarray, np.ndarray]:
@@ -321,32 +356,29 @@ def close_in_cell(table: pa.Table, percent: int) -> tuple[np.ndarray, np.ndarray
     return np.concatenate([empty, *left]), np.concatenate([empty, *right])
 
 
-def leftover_links(nodes: DataFrame, links: DataFrame, classes: DataFrame, texts: DataFrame, k: int, percent: int) -> DataFrame | None:
-    """The exact way for balls and for nodes (node, doc) that are large at the last level.
+def leftover_links(nodes: DataFrame, links: DataFrame, classes: DataFrame, sets: DataFrame, percent: int) -> DataFrame | None:
+    """The exact way for balls and for nodes that are large at the last level (node, doc, inner): pairs of which one is inner.
 
     With components by the links so far, the members of a node that are outside its
-    commonest component are compared, in blocks, with all its members of other components:
+    commonest component are compared, in blocks, with its members of other components:
     sketches first, then the full sets of those that have a close sketch in the block.
     """
     parts = connected_components(links)
     labelled = nodes.join(parts.select(F.col("node").alias("doc"), "component"), "doc", "left")
-    held = stored(labelled.select("node", "doc", F.coalesce("component", "doc").alias("component")), "leftover")
+    held = stored(labelled.select("node", "doc", "inner", F.coalesce("component", "doc").alias("component")), "leftover")
     counts = held.groupBy("node", "component").agg(F.count("*").alias("n"))
     top = counts.groupBy("node").agg(F.max(F.struct("n", "component")).alias("top"), F.sum("n").alias("size"), F.count("*").alias("kinds")).where("kinds > 1")
     top = stored(top.select("node", "size", F.col("top.component").alias("common"), (F.col("size") - F.col("top.n")).alias("few")), "commonest")
     if top.isEmpty():
+        dropped(held, top)
         return None
-    marked = held.join(top, "node").withColumn("outside", F.col("component") != F.col("common")).join(classes.select("doc", "sketch"), "doc")
-    narrow = T.StructType([T.StructField("cell", T.LongType()), T.StructField("doc", T.LongType()), T.StructField("component", T.LongType()), T.StructField("outside", T.BooleanType()), T.StructField("sketch", T.BinaryType())])
+    marked = held.join(top, "node").withColumn("out", F.col("component") != F.col("common")).join(classes.select("doc", "sketch"), "doc")
 
     def keep_close(table: pa.Table) -> pa.Table:
-        table = table.select(narrow.names).combine_chunks()
+        table = table.select(MARKED.names).combine_chunks()
         return table.take(pa.array(np.unique(np.concatenate(close_in_cell(table, percent)))))
 
-    close = stored(cells_of(marked).groupBy("cell").applyInArrow(keep_close, narrow), "close")
-    if close.isEmpty():
-        return None
-    sets = stored(with_sets(close.select("doc").distinct(), texts, k), "sets")
+    close = stored(cells_of(marked).groupBy("cell").applyInArrow(keep_close, MARKED), "close")
 
     def verify(table: pa.Table) -> pa.Table:
         table = table.combine_chunks()
@@ -361,7 +393,9 @@ def leftover_links(nodes: DataFrame, links: DataFrame, classes: DataFrame, texts
                 out.append((docs[i], docs[j]))
         return pa.Table.from_batches([link_batch(out)])
 
-    return stored(close.join(sets, "doc").groupBy("cell").applyInArrow(verify, LINKS), "more")
+    more = stored(close.join(sets, "doc").groupBy("cell").applyInArrow(verify, LINKS), "more")
+    dropped(held, top, close)
+    return more
 
 
 def similarity_links(texts: DataFrame, signed: DataFrame, k: int, percent: int, trees: int) -> DataFrame:
@@ -374,48 +408,49 @@ def similarity_links(texts: DataFrame, signed: DataFrame, k: int, percent: int,
     own = signed.select(F.col("doc_id").alias("doc"), "set_a", "set_b", "tokens", "sketch")
     classes = stored(least.join(own, ["doc", "set_a", "set_b"]).select("doc", "tokens", "sketch").distinct(), "classes")
     members, made = root_nodes(classes, trees, per_tree), [least, classes]
+    sketches = classes.select("doc", "sketch")
     groups, pairs, balls, rest = [], [], [], None
     for level in range(LEVELS):
         members = stored(members, "members")
-        # a node of edges alone is part of balls that are settled exactly anyway
-        sizes = members.groupBy("node").agg(F.count("*").alias("size"), F.sum((~F.col("edge")).cast("long")).alias("others")).where("size > 1 AND others > 0").select("node", "size")
-        sizes = stored(sizes, "sizes")
+        sizes = stored(members.groupBy("node").agg(F.count("*").alias("size")).where("size > 1"), "sizes")
         sized = stored(members.join(sizes, "node"), "sized")
-        made += [members, sizes, sized]
-        few = sized.where(f"size <= {SMALL_NODE}")
+        dropped(members, sizes)
+        made.append(sized)
+        few = sized.where(f"size <= {SMALL_NODE}").select("node", "doc").join(sketches, "doc")
         nodes = few.groupBy("node").agg(F.sort_array(F.collect_set(F.struct("doc", "sketch"))).alias("m")).where("size(m) > 1").select("m").distinct()
         groups.append(stored(likely_groups(nodes, percent), "groups"))
-        large, rest = sized.where(f"size > {SMALL_NODE}"), None
+        large, rest = sized.where(f"size > {SMALL_NODE}").select("doc", "tree", "node"), None
         if large.isEmpty():
             break
-        judged = stored(near_pivots(large, percent), "judged")
+        judged = stored(near_pivots(stored(large.join(sketches, "doc"), "large"), percent), "judged")
         made.append(judged)
         pairs.append(pivot_pairs(judged))
-        # balls of one node are settled together, as their members may be similar to each other; its least pivot names them in all trees
-        balls.append(judged.where("pivot IS NOT NULL").select(F.col("lead").alias("node"), "doc"))
-        rest = judged.where("pivot IS NULL OR NOT inner").select("doc", "tree", "node", F.col("pivot").isNotNull().alias("edge"))
+        # a pivot names its balls in all trees, so that equal ones are settled once
+        balls.append(judged.where("ball").select(F.col("lead").alias("node"), "doc", "inner"))
+        rest = judged.where("NOT inner").select("doc", "tree", "node")
         if level + 1 < LEVELS:
             members = branches(rest, classes, level + 1, per_tree, CHILDREN)
     together = stored(reduce(DataFrame.unionByName, groups).distinct(), "together")
     wanted = together.select(F.explode("members").alias("doc"))
-    stars = stored(reduce(DataFrame.unionByName, pairs).distinct(), "stars") if pairs else None
-    if stars is not None:
-        wanted = wanted.unionByName(stars.select(F.explode(F.array("a", "b")).alias("doc")))
-    sets = stored(with_sets(wanted.distinct(), texts, k), "sets")
+    if balls:
+        stars = stored(reduce(DataFrame.unionByName, pairs).distinct(), "stars")
+        nodes = reduce(DataFrame.unionByName, balls)
+        if rest is not None:
+            nodes = nodes.unionByName(rest.select("node", "doc", F.lit(True).alias("inner")))
+        nodes = stored(nodes.groupBy("node", "doc").agg(F.max("inner").alias("inner")), "balls")
+        wanted = wanted.unionByName(nodes.select("doc")).unionByName(stars.select(F.explode(F.array("a", "b")).alias("doc")))
+        made += [stars, nodes]
+    # the one time that texts move: for every later comparison of full sets
+    sets = stored(with_sets(wanted, texts, k), "sets")
     found = group_links(together, sets, percent)
-    if stars is not None:
+    if balls:
         found = found.unionByName(pair_links(stars, sets, percent))
     links = stored(found, "links")
-    dropped(sets)
     if balls:
-        nodes = reduce(DataFrame.unionByName, balls)
-        if rest is not None:
-            nodes = nodes.unionByName(rest.select("node", "doc"))
-        more = leftover_links(nodes.distinct(), links, classes, texts, k, percent)
+        more = leftover_links(nodes, links, classes, sets, percent)
         if more is not None:
             links = links.unionByName(more)
-    for table in (*made, *groups):
-        dropped(table)
+    dropped(sets, together, *made, *groups)
     return links
 
 
@@ -424,8 +459,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, trees: int |
     trees = trees or trees_for(percent / 100)
     texts = whole_texts(docs).withColumn("doc_id", F.col("doc_id").cast("long"))
     signed = stored(signatures(texts, k, trees), "signed")
-    links = similarity_links(texts, signed, k, percent, trees)
-    parts = connected_components(links)
+    parts = connected_components(similarity_links(texts, signed, k, percent, trees))
     own = signed.where("n_shingles > 0").groupBy("set_a", "set_b").agg(F.min("doc_id").alias("doc")).where("doc IS NOT NULL")
     classes = stored(own.join(parts.withColumnRenamed("node", "doc"), "doc", "left").select("set_a", "set_b", F.coalesce("component", "doc").alias("component_id")), "answers")
     rows = signed.select("doc_id", "n_shingles", "set_a", "set_b")

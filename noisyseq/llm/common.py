@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import atexit
 import contextlib
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -135,11 +136,12 @@ def with_text_columns(
     spot = df.columns.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for batch in in_pieces(whole, spot):
-                values = compute(["" if x is None else x for x in batch.column(spot).to_pylist()])
-                arrays = [x if isinstance(x, pa.Array) else pa.array(x, kind) for x, kind in zip(values, kinds, strict=True)]
-                yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in spots), *arrays], names=names)
+        with no_collections():
+            for whole in batches:
+                for batch in in_pieces(whole, spot):
+                    values = compute(["" if x is None else x for x in batch.column(spot).to_pylist()])
+                    arrays = [x if isinstance(x, pa.Array) else pa.array(x, kind) for x, kind in zip(values, kinds, strict=True)]
+                    yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in spots), *arrays], names=names)
 
     return df.mapInArrow(run, schema)
 
@@ -157,6 +159,18 @@ def in_pieces(batch: pa.RecordBatch, spot: int, most: int = 8 << 20) -> Iterator
         yield batch.slice(start)
 
 
+@contextlib.contextmanager
+def no_collections() -> Iterator[None]:
+    """No passes of Python's cyclic garbage collector in a task: it would look at long lists of words again and again, and there are no cycles."""
+    was = gc.isenabled()
+    gc.disable()
+    try:
+        yield
+    finally:
+        if was:
+            gc.enable()
+
+
 def sha256_hex(text: Column) -> Column:
     return F.sha2(text.cast("binary"), 256)
 

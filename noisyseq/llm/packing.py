@@ -8,7 +8,8 @@ rounded down and topped up within the histogram. The n-th piece of a length then
 finds its window by arithmetic. Pieces that no combination takes are packed greedily
 one after the other and cut where a window is full; what is left at the very end goes to
 sequences of two's powers. So no id is padded, and at most one document is cut
-at each window's end.
+at each window's end. Texts are read and encoded once: the ids of the rests are kept
+beside their pieces, in a column that only the cutting reads.
 
 Null texts are empty and hold the end id alone. Repeated rows are packed each. An
 empty table gives no pieces.
@@ -21,15 +22,17 @@ import re
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import count
 
 import numpy as np
 from noisyseq import _tokenizer_assets
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from noisyseq.llm.common import cumulative_before, dropped, in_pieces, stored, whole_texts
+from noisyseq.llm.common import cumulative_before, in_pieces, no_collections, stored, whole_texts
 from noisyseq.llm.pretokens import WORD_LEVEL, PretokenMemo
 
 WORD_BPE, END_ID, WINDOW = "word_bpe_49k.json", 2, 4096
@@ -58,6 +61,12 @@ class WordCoder:
         self.closes = np.zeros(max(vocabulary.values()) + 1, bool)
         self.closes[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
 
+        self.kind = narrow_kind(len(self.closes))
+
+    def narrow(self, ids: bytes) -> bytes:
+        """Ids in as many bytes as the vocabulary needs."""
+        return np.frombuffer(ids, "<u4").astype(self.kind).tobytes()
+
     def library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
@@ -82,6 +91,16 @@ class WordCoder:
         return [(next(rest) if x is None else x) + last for x in ids]
 
 
+def narrow_kind(ids: int) -> str:
+    """The kind of number that ``ids`` different ids fit into."""
+    return "<u2" if ids <= 1 << 16 else "<u4"
+
+
+def widened(ids: bytes, n: int) -> bytes:
+    """Little-endian unsigned 32-bit ids of the ``n`` that ``narrow`` wrote."""
+    return np.frombuffer(ids, f"<u{len(ids) // n}").astype("<u4").tobytes()
+
+
 CODERS: dict[str, WordCoder] = {}
 
 
@@ -100,25 +119,32 @@ PIECES = T.StructType(
         T.StructField("length", T.LongType()),
         T.StructField("ids_crc32", T.LongType()),
         T.StructField("doc_tokens", T.LongType()),
+        T.StructField("piece", T.LongType()),
+        T.StructField("ids", T.BinaryType()),
     ]
 )
+#: What of a piece travels with it; its ids stay in the table.
+FACTS = [n for n in PIECES.names if n != "ids"]
 
 
 def window_pieces(docs: DataFrame, path: str, window: int = WINDOW) -> DataFrame:
-    """The full windows and the rest of each document, with their checksums; ids stay in the task."""
+    """The full windows and the rest of each document, numbered, with their checksums; ``ids`` holds those of a rest."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for batch in in_pieces(whole, 1):
-                texts = batch.column(1).to_pylist()
-                rows = []
-                for doc, text, ids in zip(batch.column(0).to_pylist(), texts, coder(path).encode(texts), strict=True):
-                    n, crc = len(ids) // 4, zlib.crc32(text.encode())
-                    for start in range(0, n, window):
-                        part = ids[4 * start : 4 * (start + window)]
-                        rows.append((doc, crc, start, len(part) // 4, zlib.crc32(part), n))
-                columns = list(zip(*rows, strict=True)) or [()] * len(PIECES)
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=PIECES.names)
+        number = count(TaskContext.get().partitionId() << 36)  # differs between tasks; a table keeps it
+        with no_collections():
+            for whole in batches:
+                for batch in in_pieces(whole, 1):
+                    texts, own = batch.column(1).to_pylist(), coder(path)
+                    rows = []
+                    for doc, text, ids in zip(batch.column(0).to_pylist(), texts, own.encode(texts), strict=True):
+                        n, crc = len(ids) // 4, zlib.crc32(text.encode())
+                        for start in range(0, n, window):
+                            part = ids[4 * start : 4 * (start + window)]
+                            kept = own.narrow(part) if start + window > n else None
+                            rows.append((doc, crc, start, len(part) // 4, zlib.crc32(part), n, next(number), kept))
+                    *columns, kept = list(zip(*rows, strict=True)) or [()] * len(PIECES)
+                    yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in columns), pa.array(kept, pa.binary())], names=PIECES.names)
 
     return whole_texts(docs).withColumn("doc_id", F.col("doc_id").cast("long")).mapInArrow(run, PIECES)
 
@@ -289,28 +315,24 @@ def stretches(start: int, length: int, pos: int, tail: np.ndarray, window: int =
         start, pos = start + n, pos + n
 
 
-PACKED = T.StructType([T.StructField(n, T.LongType()) for n in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "pos")])
+PACKED = T.StructType([T.StructField(n, T.LongType()) for n in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")])
 
 
-def cut_and_packed(docs: DataFrame, left: DataFrame, tail: np.ndarray, base: int, path: str, window: int = WINDOW) -> DataFrame:
-    """Parts of the left-over pieces that cross a window's end, with their ids' checksums: only these texts are encoded again."""
-    texts = whole_texts(docs).withColumn("doc_id", F.col("doc_id").cast("long")).withColumn("text_crc", F.crc32(F.col("text").cast("binary")))
-    on = left.doc_id.eqNullSafe(texts.doc_id) & (left.text_crc == texts.text_crc)
-    joined = left.join(texts, on).select("text", left.doc_id, left.start, left.length, left.doc_tokens, left.pos)
+def cut_and_packed(left: DataFrame, ids: DataFrame, tail: np.ndarray, base: int, window: int = WINDOW) -> DataFrame:
+    """Parts of the left-over pieces that cross a window's end, with their ids' checksums; ``ids`` (piece, ids) has each piece's."""
+    joined = left.join(ids, "piece").select("ids", "doc_id", "start", "length", "doc_tokens", "pos")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for batch in in_pieces(whole, 0):
-                rows = []
-                texts, *numbers = (c.to_pylist() for c in batch.columns)
-                for ids, doc, start, length, n, pos in zip(coder(path).encode(texts), *numbers, strict=True):
-                    for s, k, sequence, offset in stretches(start, length, pos, tail, window):
-                        rows.append((doc, s, k, zlib.crc32(ids[4 * s : 4 * (s + k)]), n, base + sequence, offset, pos))
-                columns = list(zip(*rows, strict=True)) or [()] * len(PACKED)
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=PACKED.names)
+        for batch in batches:
+            rows = []
+            for narrow, doc, start, length, n, pos in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                own = widened(narrow, length)
+                for s, k, sequence, offset in stretches(start, length, pos, tail, window):
+                    rows.append((doc, s, k, zlib.crc32(own[4 * (s - start) : 4 * (s - start + k)]), n, base + sequence, offset))
+            columns = list(zip(*rows, strict=True)) or [()] * len(PACKED)
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=PACKED.names)
 
-    # rows of documents that stand repeated in the table meet each copy of their text
-    return joined.mapInArrow(run, PACKED).dropDuplicates(["pos", "start"])
+    return joined.mapInArrow(run, PACKED)
 
 
 def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW) -> DataFrame:
@@ -320,8 +342,8 @@ def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW) -> Data
     # one row for each length of 1 to the window
     histogram = {r[0]: r[1] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}
     solved = plan(histogram, window)
-    spots = stored(placed(ranked(pieces, max(histogram.values(), default=0)), solved), "spots")
-    taken = spots.where("sequence_id >= 0").select(*PACKED.names[:-1])
+    spots = stored(placed(ranked(pieces.select(*FACTS), max(histogram.values(), default=0)), solved), "spots")
+    taken = spots.where("sequence_id >= 0").select(*PACKED.names)
     rest = spots.where("sequence_id < 0").drop("sequence_id", "offset", "rank")
     rows, total = rest.agg(F.count("*"), F.coalesce(F.sum("length"), F.lit(0))).first()
     lined = stored(in_a_row(rest, rows), "lined")
@@ -333,8 +355,7 @@ def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW) -> Data
     one = lined.where(inside).select(
         "doc_id", "start", "length", "ids_crc32", "doc_tokens", (F.floor(first / window) + base).cast("long").alias("sequence_id"), (first % window).alias("offset")
     )
-    many = cut_and_packed(docs, lined.where(~inside), tail, base, path, window).drop("pos")
-    dropped(pieces)
+    many = cut_and_packed(lined.where(~inside), pieces.where("ids IS NOT NULL").select("piece", "ids"), tail, base, window)
     return taken.unionByName(one).unionByName(many)
 
 

@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import re
 from collections.abc import Callable
+from itertools import chain, filterfalse
 
 LETTERS = "A-Za-zÀ-ÖØ-öø-ÿŒœŸ"
 SIGNS = "¡«»¿·‐-‧"
@@ -36,11 +37,7 @@ class PretokenMemo:
             self.memo.clear()
         find = self.pattern.findall
         split = [None if UNSURE.search(t) or any(s in t for s in self.special) else find(t.lower() if self.lower else t) for t in texts]
-        wanted: set[str] = set()
-        for pieces in split:
-            if pieces:
-                wanted.update(pieces)
-        new = list(wanted - self.memo.keys())
+        new = list(set(filterfalse(self.memo.__contains__, chain.from_iterable(filter(None, split)))))
         if new:
             self.memo.update(zip(new, self.learn(new), strict=True))
         get = self.memo.__getitem__

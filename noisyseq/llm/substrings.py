@@ -1,19 +1,19 @@
 """Substring deduplication by seed and extend.
 
-Seeds are winnowed anchors: of every eight consecutive 6-word grams the one with the
-least hash. Thirteen words hold eight such grams, so equal passages of thirteen
-words choose the same anchor. Documents are joined on their anchors; an anchor
-that only one document holds seeds nothing. Around each shared anchor a passage is
-extended both ways: the windows of thirteen words whose anchor it is are compared,
-as 96-bit hashes, with those of all other documents, and windows that
+Seeds are winnowed anchors: of the grams of half a window's words, the one with the
+least hash in each window. Equal windows choose the same anchor. Documents are
+joined on their anchors; an anchor that only one document holds seeds nothing. Around
+each shared anchor a passage is extended both ways: the windows whose anchor it is are
+compared, as 96-bit hashes, with those of all other documents, and windows that
 also start in a document with a smaller doc_id are merged into the maximal repeats that
-they cover. Seeds and windows are pre-aggregated before they are shuffled and
-joined on hashes, so a passage that a third of all documents hold is never gathered
-in a task nor paired with itself. Exact copies of a whole text are repeats from end
-to end; only the first of them is searched for others.
-
-Null and empty texts, and those shorter than a window, lose nothing. Of repeated rows
-with one doc_id none is smaller than the other, so none loses words to the other.
+they cover. Seeds are made once and kept as a list a text. Seeds and windows are
+pre-aggregated before they are shuffled and joined on hashes, so a passage that a third of
+all documents hold is never gathered in a task nor paired with itself. Exact copies of a
+whole text are repeats from end to end; only the first of them is searched for others.
+
+Null and empty texts, and those shorter than a window, lose nothing. Of rows with
+one doc_id, repeated or with different texts, none is smaller than the other, so none
+loses words to the other; each is judged by its own text.
 A null doc_id is never smaller than another; its rows stay whole. An empty table
 gives no rows.
 """
@@ -33,85 +33,98 @@ from pyspark.sql import types as T
 from noisyseq.llm.common import dropped, fresh, in_pieces, merged, stored, whole_texts
 from noisyseq.llm.hashing import grams, mix, sliding_min, word_hashes
 
-WINDOW, GRAM = 13, 6
+WINDOW = 13
 #: Start of a repeat that covers the whole text.
 WHOLE = -1
 SECOND = np.uint64(0xA0761D6478BD642F)
 BINARY_WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 
 
-def window_anchors(words: np.ndarray, window: int = WINDOW, gram: int = GRAM) -> np.ndarray:
+def gram_of(window: int) -> int:
+    """Words of a seed: long ones are rarely shared by chance, short ones leave fewer anchors."""
+    return max(1, window // 2)
+
+
+def window_anchors(words: np.ndarray, window: int = WINDOW) -> np.ndarray:
     """The anchor's hash of each window of ``window`` words."""
+    gram = gram_of(window)
     return sliding_min(grams(words, gram), window - gram + 1)
 
 
-def anchors(docs: DataFrame, window: int, gram: int) -> DataFrame:
-    """Distinct (doc_id, anchor) within each row."""
-    schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("anchor", T.LongType())])
+#: A text of the table: its document, and a hash that tells apart the few texts of one document.
+TEXT = ("doc_id", "x")
+
+
+def keyed_texts(docs: DataFrame) -> DataFrame:
+    """doc_id, x, text."""
+    return whole_texts(docs).withColumn("doc_id", F.col("doc_id").cast("long")).select("doc_id", F.hash("text").alias("x"), "text")
+
+
+def anchors(texts: DataFrame, window: int) -> DataFrame:
+    """doc_id, x and the text's distinct anchors, for texts that have any."""
+    schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("x", T.IntegerType()), T.StructField("anchors", T.ArrayType(T.LongType()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in in_pieces(whole, 1):
-                ids, found = [], []
-                for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                    own = window_anchors(word_hashes(text.encode("utf-8", "surrogatepass")), window, gram)
-                    if len(own):
-                        own = np.unique(own)
-                        found.append(own)
-                        ids.append(np.full(len(own), doc, np.int64))
-                if found:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(ids)), pa.array(np.concatenate(found).view(np.int64))], names=schema.names)
+            for batch in in_pieces(whole, 2):
+                found = [np.unique(window_anchors(word_hashes(t.encode("utf-8", "surrogatepass")), window)) for t in batch.column(2).to_pylist()]
+                kept = pa.array([i for i, own in enumerate(found) if len(own)], pa.int64())
+                ends = np.cumsum([0, *(len(own) for own in found if len(own))])
+                flat = np.concatenate([np.zeros(0, np.uint64), *found]).view(np.int64)
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(kept), batch.column(1).take(kept), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat))], names=schema.names)
 
-    return docs.mapInArrow(run, schema)
+    return texts.mapInArrow(run, schema)
 
 
-def seeded_windows(seeded: DataFrame, window: int, gram: int) -> DataFrame:
-    """(doc_id, start, a, b) of each window whose anchor the row's ``anchors`` hold; a and b hash its words."""
-    schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("start", T.IntegerType()), T.StructField("a", T.LongType()), T.StructField("b", T.IntegerType())])
+def seeded_windows(seeded: DataFrame, window: int) -> DataFrame:
+    """(doc_id, x, start, a, b) of each window whose anchor the row's ``anchors`` hold; a and b hash its words."""
+    schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("x", T.IntegerType()), T.StructField("start", T.IntegerType()), T.StructField("a", T.LongType()), T.StructField("b", T.IntegerType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in in_pieces(whole, 1, 2 << 20):
+            for batch in in_pieces(whole, 2, 2 << 20):
                 parts = []
-                for doc, text, shared in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                for doc, x, text, shared in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                     words = word_hashes(text.encode("utf-8", "surrogatepass"))
-                    own = window_anchors(words, window, gram)
+                    own = window_anchors(words, window)
                     starts = np.flatnonzero(np.isin(own, np.array(shared, np.int64).view(np.uint64)))
                     if len(starts):
                         a, b = grams(words, window)[starts], grams(mix(words ^ SECOND), window)[starts].astype(np.uint32)
-                        parts.append((np.full(len(starts), doc, np.int64), starts.astype(np.int32), a.view(np.int64), b.view(np.int32)))
+                        parts.append((np.full(len(starts), doc, np.int64), np.full(len(starts), x, np.int32), starts.astype(np.int32), a.view(np.int64), b.view(np.int32)))
                 if parts:
                     yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*parts, strict=True)], names=schema.names)
 
-    return seeded.select("doc_id", "text", "anchors").mapInArrow(run, schema)
+    return seeded.select("doc_id", "x", "text", "anchors").mapInArrow(run, schema)
 
 
 def whole_copies(texts: DataFrame) -> DataFrame:
-    """Distinct doc_ids of documents whose text a document with a smaller doc_id has."""
-    marked = texts.select("doc_id", F.xxhash64("text").alias("x"), F.xxhash64(F.lit(1), "text").alias("y"))
-    first = stored(marked.groupBy("x", "y").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("x", "y", "low"), "originals")
-    return marked.join(first, ["x", "y"]).where("doc_id > low").select("doc_id").distinct()
-
-
-def later_windows(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
-    """doc_id and ``starts``, the windows that also start in a document with a smaller doc_id; rows only where there are some."""
-    texts = whole_texts(docs.where(F.col("doc_id").isNotNull())).withColumn("doc_id", F.col("doc_id").cast("long"))
-    copies = stored(whole_copies(texts), "copies")
-    seeds = anchors(texts, window, gram)
-    shared = seeds.groupBy("anchor").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("anchor")
+    """Distinct texts (doc_id, x) of documents that a document with a smaller doc_id has too."""
+    marked = texts.select("doc_id", "x", F.xxhash64("text").alias("y"), F.xxhash64(F.lit(1), "text").alias("z"))
+    first = stored(marked.groupBy("y", "z").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("y", "z", "low"), "originals")
+    copies = stored(marked.join(first, ["y", "z"]).where("doc_id > low").select(*TEXT).distinct(), "copies")
+    dropped(first)
+    return copies
+
+
+def later_windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+    """doc_id, x and ``starts``, the windows that also start in a document with a smaller doc_id; rows only where there are some."""
+    texts = keyed_texts(docs.where(F.col("doc_id").isNotNull()))
+    copies = whole_copies(texts)
+    held = stored(anchors(texts, window), "anchors")
+    spread = held.select(*TEXT, F.explode("anchors").alias("anchor"))
     # as a table, so that its join shuffles both sides and can split a hot key
-    shared = stored(shared, "shared")
-    seeded = seeds.join(shared, "anchor").groupBy("doc_id").agg(F.collect_set("anchor").alias("anchors"))
-    held = stored(seeded.join(copies, "doc_id", "left_anti"), "seeds")
-    windows = stored(seeded_windows(texts.join(merged(held), "doc_id"), window, gram), "windows")
-    dropped(held)
+    shared = stored(spread.groupBy("anchor").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("anchor"), "shared")
+    seeds = spread.join(shared, "anchor").groupBy(*TEXT).agg(F.collect_set("anchor").alias("anchors"))
+    seeded = stored(seeds.join(copies, list(TEXT), "left_anti"), "seeds")
+    dropped(held, shared)
+    windows = stored(seeded_windows(texts.join(merged(seeded), list(TEXT)), window), "windows")
+    dropped(seeded)
     first = windows.groupBy("a", "b").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("a", "b", "low")
     first = stored(first, "first")
     later = windows.join(first, ["a", "b"]).where("doc_id > low")
-    both = later.groupBy("doc_id").agg(F.collect_set("start").alias("starts")).unionByName(copies.select("doc_id", F.array(F.lit(WHOLE)).alias("starts")))
+    both = later.groupBy(*TEXT).agg(F.collect_set("start").alias("starts")).unionByName(copies.select(*TEXT, F.array(F.lit(WHOLE)).alias("starts")))
     out = stored(both, "repeats")
-    for table in (shared, windows, first, copies):
-        dropped(table)
+    dropped(windows, first, copies)
     return out
 
 
@@ -133,9 +146,12 @@ def spans(mask: np.ndarray) -> list[tuple[int, int]]:
     return list(zip(edges[::2].tolist(), edges[1::2].tolist(), strict=True))
 
 
-def repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
-    """doc_id, starts of every row of ``docs``, beside its text; starts is null where nothing repeats."""
-    return docs.join(merged(later_windows(docs, window).withColumnRenamed("doc_id", "_found")), F.col("doc_id") == F.col("_found"), "left").drop("_found")
+def beside(docs: DataFrame, window: int, starts: str) -> DataFrame:
+    """Every row of ``docs`` with the column ``starts``, null where nothing of its text repeats."""
+    doc, x = fresh(docs, "found_id"), fresh(docs, "found_x")
+    later = later_windows(docs.select("doc_id", "text"), window).select(F.col("doc_id").alias(doc), F.col("x").alias(x), F.col("starts").alias(starts))
+    on = (docs["doc_id"] == F.col(doc)) & (F.hash(F.coalesce(docs["text"], F.lit(""))) == F.col(x))
+    return docs.join(merged(later), on, "left").drop(doc, x)
 
 
 def digest(docs: DataFrame, window: int = WINDOW) -> DataFrame:
@@ -165,7 +181,7 @@ def digest(docs: DataFrame, window: int = WINDOW) -> DataFrame:
                 columns = list(zip(*rows, strict=True)) or [()] * len(kinds)
                 yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, k) for c, k in zip(columns, kinds, strict=True))], names=schema.names)
 
-    return repeats(whole_texts(docs), window).select("doc_id", "text", "starts").mapInArrow(run, schema)
+    return beside(whole_texts(docs), window, "starts").select("doc_id", "text", "starts").mapInArrow(run, schema)
 
 
 def without(text: str, starts: list[int], window: int) -> str:
@@ -181,9 +197,8 @@ def without(text: str, starts: list[int], window: int) -> str:
 
 def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """``docs`` with later copies of passages cut out of ``text``; its other columns stay, and every row does."""
-    name, found = fresh(docs, "starts"), fresh(docs, "found_id")
-    later = later_windows(docs.select("doc_id", "text"), window).select(F.col("doc_id").alias(found), F.col("starts").alias(name))
-    joined = docs.join(merged(later), docs["doc_id"] == F.col(found), "left").drop(found)
+    name = fresh(docs, "starts")
+    joined = beside(docs, window, name)
     spot, at, names = joined.columns.index("text"), joined.columns.index(name), docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

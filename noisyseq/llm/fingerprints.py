@@ -35,8 +35,10 @@ SUBSETS = ((8, 8), (32, 16), (128, 20), (512, 20))
 N_SUBSETS = sum(k for _, k in SUBSETS)
 #: Terms that are broadcast at most.
 MAX_BROADCAST_TERMS = 2_000_000
-#: Rows that one sorted run holds about.
-RUN_ROWS = 2048
+#: Rows that one sorted run holds about, and stretches of ids that are cut into runs each by itself.
+RUN_ROWS, STRETCHES = 2048, 256
+#: Runs of a stretch are numbered from its number times this.
+RUNS = 1 << 40
 #: What separates words: ASCII except letters and digits. Lower-casing is of A-Z only, as elsewhere.
 SEPARATORS = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 A_Z, a_z = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -91,16 +93,30 @@ def likeness(all_a: Column, a: Column, all_b: Column, b: Column) -> Column:
     return F.when(all_a == all_b, F.lit(1.0)).when(used == 0, F.lit(0.0)).otherwise(same / used)
 
 
+def stretch_of(doc_id: Column, bounds: list[int]) -> Column:
+    return F.array_size(F.filter(F.array(*(F.lit(b).cast("long") for b in bounds)), lambda b: b <= doc_id)) if bounds else F.lit(0)
+
+
 def in_runs(docs: DataFrame) -> DataFrame:
-    """doc_id, text, ``run`` and ``spot``: rows in doc_id order are numbered within runs of neighbouring ids.
+    """doc_id, text, ``tie`` and ``run``: runs follow each other in the order of doc_id, and a row's run depends on its id alone.
 
-    Nulls come first, in runs of their own. A run holds about RUN_ROWS
-    distinct ids whatever the table's size.
+    Quantiles cut the ids into stretches of about as many rows; each is cut evenly into
+    runs of about RUN_ROWS rows, in floating point, which keeps the order of ids
+    however far apart they lie. So dense ids, hashes and ids with outliers give about
+    as many runs. Rows without an id come first, in runs by their ties.
     """
-    low = docs.agg(F.min("doc_id")).first()[0] or 0
-    run = F.expr(f"(doc_id - {low}L) DIV {RUN_ROWS}")
-    texts = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).withColumn("run", F.coalesce(run, F.lit(-1)))
-    return texts.withColumn("tie", F.xxhash64("text"))
+    ids = docs.select(F.col("doc_id").cast("long").alias("doc_id"))
+    found = ids.agg(F.percentile_approx("doc_id", [i / STRETCHES for i in range(1, STRETCHES)], 10_000).alias("q")).first().q
+    bounds = sorted(set(found or []))
+    counts = ids.groupBy(F.when(F.col("doc_id").isNotNull(), stretch_of(F.col("doc_id"), bounds)).alias("stretch"))
+    # a row for each stretch
+    stretches = counts.agg(F.min("doc_id").cast("double").alias("low"), F.max("doc_id").cast("double").alias("high"), F.ceil(F.count("*") / RUN_ROWS).alias("runs"))
+    texts = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).withColumn("tie", F.xxhash64("text"))
+    number = F.col("doc_id").cast("long")
+    placed = texts.withColumn("stretch", F.when(number.isNotNull(), stretch_of(number, bounds))).alias("t").join(F.broadcast(stretches).alias("s"), F.col("t.stretch").eqNullSafe(F.col("s.stretch")))
+    share = F.when(number.isNull(), F.col("tie").cast("double") / float(1 << 64) + 0.5).otherwise((number.cast("double") - F.col("low")) / F.greatest(F.col("high") - F.col("low"), F.lit(1.0)))
+    inside = F.least(F.floor(share * F.col("runs")), F.col("runs") - 1).cast("long")
+    return placed.select("doc_id", "text", "tie", (F.coalesce(F.col("t.stretch"), F.lit(-1)).cast("long") * RUNS + inside).alias("run"))
 
 
 def followed(docs: DataFrame) -> DataFrame:
@@ -108,7 +124,7 @@ def followed(docs: DataFrame) -> DataFrame:
     rows = in_runs(docs)
     order = Window.partitionBy("run").orderBy("doc_id", "tie")
     rows = rows.withColumn("spot", F.row_number().over(order)).withColumn("after", F.lead("text").over(order))
-    # the first text of each run follows the last of the run before it: one row for RUN_ROWS ids
+    # the first text of each run follows the last of the run before it: one row for about RUN_ROWS texts
     heads = stored(rows.where("spot = 1").select("run", F.col("text").alias("head")), "heads")
     links = stored(next_runs(heads.select("run")), "links")
     linked = links.join(heads.withColumnRenamed("run", "then"), "then").select("run", "then", "head")
@@ -129,7 +145,7 @@ def next_runs(runs: DataFrame, fan: int = 4096) -> DataFrame:
     """run, ``then``: the next larger run that exists, the last followed by the least. Neighbours meet in blocks of ``fan`` runs."""
     narrow = runs.withColumn("block", F.floor(F.col("run") / fan))
     inside = narrow.withColumn("then", F.lead("run").over(Window.partitionBy("block").orderBy("run")))
-    firsts = narrow.groupBy("block").agg(F.min("run").alias("first"))  # one row for fan * RUN_ROWS ids
+    firsts = narrow.groupBy("block").agg(F.min("run").alias("first"))  # one row for fan * RUN_ROWS texts, one a stretch at least
     least = firsts.agg(F.min("first").alias("least"))
     ahead = firsts.select("block", F.lead("first").over(Window.orderBy("block")).alias("ahead"))
     whole = inside.join(ahead, "block").join(F.broadcast(least))  # the broadcast is one row

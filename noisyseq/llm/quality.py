@@ -179,11 +179,11 @@ def judge(docs: DataFrame) -> DataFrame:
 
 
 def keep_good(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` that pass, with their own columns; texts are never shuffled."""
+    """The rows of ``docs`` that pass, with their own columns; texts are read once and never shuffled."""
     name = fresh(docs, "stats")
-    judged = with_stats(docs, name)
-    model, _ = fit_rules(judged.select(F.array(*rules(F.col(name)).values()).alias("votes")))
+    judged = stored(with_stats(docs, name), "judged")
     votes = F.array(*rules(F.col(name)).values())
+    model, _ = fit_rules(judged.select(votes.alias("votes")))
     return judged.where(~base_failed(F.col(name)) & (posterior_column(votes, model) >= 0.5)).select(*docs.columns)
 
 

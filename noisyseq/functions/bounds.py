@@ -11,10 +11,6 @@ from pyspark.sql import functions as F
 TIE = 1e-12
 
 
-class DegenerateBound(ValueError):
-    """The half-width reaches the threshold: nothing could ever be labelled infrequent."""
-
-
 def epsilon(spread: float, delta: float, n: int) -> float:
     """Half-width: the mean of n values within ``spread`` deviates further on one side with probability at most delta."""
     if not 0 < delta <= 1 or n < 1:

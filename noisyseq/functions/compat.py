@@ -7,8 +7,9 @@ symbol's entries sum to 1. ``units`` beside or instead of ``p`` holds exact inte
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -16,8 +17,14 @@ SCHEMA = "truth int, observed int, p double"
 WILDCARD = 0
 #: Bytes of one stored entry, as storage is reckoned.
 ENTRY_BYTES = 4
-#: Entries of a matrix that is broadcast or sent to the tasks at most; larger ones are joined by shuffle.
-MAX_BROADCAST_ENTRIES = 2_000_000
+#: Entries that are sent to the tasks at once, 12 bytes each; larger matrices go in blocks of true symbols.
+MAX_BROADCAST_ENTRIES = 20_000_000
+
+
+def draw(seed: int, sid: Column, pos: Column) -> Column:
+    """A whole number from 0 to 2 ** 32 - 1 for each place of each sequence, which other engines can draw too."""
+    text = F.concat_ws(":", F.lit(str(seed)), sid.cast("string"), pos.cast("string"))
+    return F.conv(F.substring(F.md5(text), 1, 8), 16, 10).cast("long")
 
 
 def from_rows(spark: SparkSession, rows: Sequence[Sequence[float]]) -> DataFrame:
@@ -91,7 +98,7 @@ def learn(labelled: DataFrame) -> DataFrame:
 
 def perturb(matrix: DataFrame, error: float, seed: int = 42) -> DataFrame:
     """A matrix in error: each column's diagonal goes up or down by the share ``error``, as likely, at most to 1; the rest of the column is rescaled."""
-    up = F.pmod(F.xxhash64(F.lit(seed), "observed"), F.lit(2)) == 0
+    up = draw(seed, F.col("observed"), F.lit(0)) % 2 == 0
     whole = Window.partitionBy("observed")
     on_diagonal = F.col("truth") == F.col("observed")
     moved = matrix.withColumn("diagonal", F.sum(F.when(on_diagonal, F.col("p")).otherwise(0.0)).over(whole))
@@ -132,12 +139,91 @@ def units(matrix: DataFrame, scale: int) -> DataFrame:
     return matrix.select("truth", "observed", F.round(F.col("p") * scale).cast("long").alias("units"))
 
 
+class Table:
+    """A matrix as arrays, true symbol by true symbol: for the driver and for tasks."""
+
+    def __init__(self, truth: np.ndarray, observed: np.ndarray, p: np.ndarray):
+        order = np.argsort(truth, kind="stable")
+        self.symbols, starts = np.unique(truth[order], return_index=True)
+        self.edges = np.append(starts, len(order))
+        self.observed, self.p = observed[order].astype(np.int32), p[order]
+
+    @classmethod
+    def of(cls, entries: dict[tuple[int, int], float]) -> Table:
+        keys = np.array(list(entries), np.int64).reshape(-1, 2)
+        return cls(keys[:, 0], keys[:, 1], np.array(list(entries.values())))
+
+    def __len__(self) -> int:
+        return len(self.p)
+
+    def truths(self) -> list[int]:
+        return self.symbols.tolist()
+
+    def row(self, truth: int) -> tuple[np.ndarray, np.ndarray]:
+        """Observed symbols of a true one, and their entries."""
+        i = int(np.searchsorted(self.symbols, truth))
+        if i == len(self.symbols) or self.symbols[i] != truth:
+            return self.observed[:0], self.p[:0]
+        a, b = self.edges[i], self.edges[i + 1]
+        return self.observed[a:b], self.p[a:b]
+
+    def parts(self, patterns: Sequence[tuple[int, ...]]) -> Iterator[tuple[list, Table]]:
+        """The patterns with what of the matrix they need: all of it."""
+        yield list(patterns), self
+
+
+class Blocks:
+    """A matrix too large to be sent whole: it stays a frame, and batches of patterns get the rows of their symbols."""
+
+    def __init__(self, matrix: DataFrame):
+        self.matrix = matrix
+        # a row for each symbol of the alphabet
+        self.sizes = {r.truth: r.n for r in matrix.groupBy("truth").agg(F.count("*").alias("n")).collect()}
+
+    def truths(self) -> list[int]:
+        return sorted(self.sizes)
+
+    def parts(self, patterns: Sequence[tuple[int, ...]]) -> Iterator[tuple[list, Table]]:
+        """Patterns in groups whose symbols have MAX_BROADCAST_ENTRIES entries at most, one pattern at least."""
+        held, symbols, size = [], set(), 0
+        for p in sorted(patterns):
+            new = {s for s in p if s} - symbols
+            more = sum(self.sizes.get(s, 0) for s in new)
+            if held and size + more > MAX_BROADCAST_ENTRIES:
+                yield held, self.rows(symbols)
+                held, symbols, size = [], set(), 0
+                new = {s for s in p if s}
+                more = sum(self.sizes.get(s, 0) for s in new)
+            held.append(p)
+            symbols |= new
+            size += more
+        if held:
+            yield held, self.rows(symbols)
+
+    def rows(self, symbols: set[int]) -> Table:
+        return collected(self.matrix.where(F.col("truth").isin(sorted(symbols))))
+
+
+def collected(matrix: DataFrame) -> Table:
+    found = matrix.select("truth", "observed", "p").toArrow()
+    return Table(*(found.column(c).to_numpy() for c in ("truth", "observed", "p")))
+
+
+def source(matrix: DataFrame | dict | Table | Blocks) -> Table | Blocks:
+    """What miners read a matrix from, by its size."""
+    if isinstance(matrix, dict):
+        return Table.of(matrix)
+    if isinstance(matrix, Table | Blocks):
+        return matrix
+    return Blocks(matrix) if matrix.count() > MAX_BROADCAST_ENTRIES else collected(matrix)
+
+
 def entries(matrix: DataFrame) -> dict[tuple[int, int], float]:
-    """The matrix on the driver, if it is small enough to be sent to tasks."""
-    n = matrix.count()
-    if n > MAX_BROADCAST_ENTRIES:
-        raise ValueError(f"{n} entries are too many to send to tasks; use the relational engine")
-    return {(r.truth, r.observed): r.p for r in matrix.select("truth", "observed", "p").toLocalIterator()}
+    """A small matrix as (truth, observed) -> p on the driver."""
+    own = source(matrix)
+    if isinstance(own, Blocks):
+        raise ValueError("the matrix is too large for a dictionary; miners and match.totals take it as a frame")
+    return {(t, o): p for t in own.truths() for o, p in zip(*(x.tolist() for x in own.row(t)), strict=True)}
 
 
 def lookup(matrix: DataFrame, asked: DataFrame) -> DataFrame:

@@ -8,8 +8,8 @@ whatever lies between two patterns within the bounds is within them too.
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
-from itertools import combinations
+from collections.abc import Callable, Iterable, Iterator
+from itertools import islice
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -118,19 +118,40 @@ def placements(p: Pattern, q: Pattern) -> Iterator[int]:
 
 
 def between(p: Pattern, q: Pattern, k: int, max_gap: int | None = None) -> Iterator[Pattern]:
-    """Patterns of k symbols above p and below q, made one at a time."""
-    seen = set()
+    """Patterns of k symbols above p and below q within the bound, made one at a time."""
+    seen, own = set(), [i for i, x in enumerate(q) if x]
     for j in placements(p, q):
         fixed = {i + j for i, a in enumerate(p) if a}
-        free = [i for i, x in enumerate(q) if x and i not in fixed]
-        for extra in combinations(free, k - len(fixed)) if k >= len(fixed) else ():
-            keep = fixed | set(extra)
-            r = canon(x if i in keep else 0 for i, x in enumerate(q))
-            if r not in seen and (max_gap is None or widest_gap(r) <= max_gap):
+        for keep in kept_places(own, fixed, k, max_gap):
+            r = tuple(q[i] if i in keep else 0 for i in range(min(keep), max(keep) + 1))
+            if r not in seen:
                 seen.add(r)
                 yield r
 
 
+def kept_places(places: list[int], fixed: set[int], k: int, max_gap: int | None) -> Iterator[set[int]]:
+    """Sets of k of the places that hold all ``fixed`` ones, with no wider gap between neighbours than the bound; the bound prunes as they grow."""
+    first, last = (min(fixed), max(fixed)) if fixed else (places[-1], places[0])
+
+    def grow(chosen: list[int], i: int) -> Iterator[set[int]]:
+        if len(chosen) == k:
+            if chosen[-1] >= last and len(fixed.intersection(chosen)) == len(fixed):
+                yield set(chosen)
+            return
+        for nxt in range(i, len(places) - (k - len(chosen)) + 1):
+            at = places[nxt]
+            if max_gap is not None and at - chosen[-1] - 1 > max_gap:
+                return
+            yield from grow([*chosen, at], nxt + 1)
+            if at in fixed:  # the next ones would leave it out
+                return
+
+    for i, at in enumerate(places[: len(places) - k + 1] if k else ()):
+        if at > first:
+            return
+        yield from grow([at], i + 1)
+
+
 def interval(p: Pattern, q: Pattern, max_gap: int | None = None) -> Iterator[Pattern]:
     """Everything from p to q, level by level."""
     for k in range(size(p), size(q) + 1):
@@ -139,27 +160,38 @@ def interval(p: Pattern, q: Pattern, max_gap: int | None = None) -> Iterator[Pat
 
 def halfway(lower: Iterable[Pattern], upper: Iterable[Pattern], limit: int | None = None, max_gap: int | None = None) -> list[Pattern]:
     """Patterns halfway, rounded up, between each p below q of the two sets; at most ``limit`` of them are made."""
-    tops, found = list(upper), {}
-    for p in lower:
-        for q in tops:
-            if size(p) <= size(q) and is_sub(p, q):
-                for r in between(p, q, -(-(size(p) + size(q)) // 2), max_gap):
-                    found[r] = None
-                    if limit is not None and len(found) >= limit:
-                        return list(found)
-    return list(found)
+    return list(islice(halfway_patterns(lower, upper, max_gap), limit))
 
 
-def halving(levels: Iterable[int]) -> list[int]:
-    """Levels in the order of repeated halving: the middle, then the middles of both sides, and so on."""
-    todo, out = [sorted(set(levels))], []
-    while todo:
-        own = todo.pop(0)
-        if own:
-            mid = len(own) // 2
-            out.append(own[mid])
-            todo += [own[:mid], own[mid + 1 :]]
-    return out
+def halfway_patterns(lower: Iterable[Pattern], upper: Iterable[Pattern], max_gap: int | None = None) -> Iterator[Pattern]:
+    """``halfway``, one pattern at a time."""
+    low, found = list(lower), set()
+    for q in upper:
+        for p in low:
+            if size(p) <= size(q) and is_sub(p, q):
+                for r in between(p, q, -(-(size(p) + size(q)) // 2), max_gap):
+                    if r not in found:
+                        found.add(r)
+                        yield r
+
+
+def layers(lower: Iterable[Pattern], upper: Iterable[Pattern], limit: int, max_gap: int | None = None, keep: Callable[[Pattern], bool] = lambda p: True, most: int | None = None) -> Iterator[list[Pattern]]:
+    """Layers between two borders: the halfway one, then those halfway between neighbouring layers, a quarter and three quarters up, and so on.
+
+    Only patterns that ``keep`` lets through count; the layers hold ``limit`` of them altogether, and
+    there are ``most`` layers. The last layers between two neighbours are the upper ones themselves.
+    """
+    todo, seen, made = [(list(lower), list(upper))], set(), 0
+    while todo and limit > 0 and (most is None or made < most):
+        low, high = todo.pop(0)
+        middle = list(islice((r for r in halfway_patterns(low, high, max_gap) if r not in seen and keep(r)), limit))
+        if not middle:
+            continue
+        yield middle
+        made += 1
+        seen.update(middle)
+        limit -= len(middle)
+        todo += [(low, middle), (middle, high)]
 
 
 def frame(spark: SparkSession, patterns: Iterable[Pattern]) -> DataFrame:

@@ -1,10 +1,11 @@
 """The third phase: settle ambiguous patterns in few passes over the full database.
 
-Each pass counts as many patterns as fit the budget. They are chosen from the middle of
-the undecided region, then from the middles of what is left above and below, so either
+Each pass counts as many patterns as fit the budget. They are chosen in layers: halfway
+between the border of what is known to be frequent and the upper border of what is
+undecided, then halfway between neighbouring layers, until the budget is full. So either
 outcome settles many others: all parts of a frequent pattern are frequent, everything
 above an infrequent one is infrequent. Or they are chosen greedily, by how many
-others they settle whatever comes out. The region is held explicitly, or
+others they settle whatever comes out. The undecided region is held explicitly while it is small, or
 implicitly by its upper border, from which patterns are made as they are needed.
 """
 
@@ -19,6 +20,8 @@ from noisyseq.functions.lattice import Pattern
 from noisyseq.operators import border
 
 Counting = Callable[[list[Pattern], int], dict[Pattern, float]]
+#: Patterns of an explicit region at most: who lies above whom takes a bit for each pair of them.
+EXPLICIT_MOST = 20_000
 
 
 @dataclass
@@ -36,6 +39,7 @@ class Region:
 
     def __init__(self, patterns: Iterable[Pattern], max_gap: int | None):
         self.own = sorted(set(patterns), key=lambda p: (lattice.size(p), p))
+        self.max_gap = max_gap
         spots = {p: i for i, p in enumerate(self.own)}
         self.spots, self.down, self.up = spots, [0] * len(self.own), [0] * len(self.own)
         for i, p in enumerate(self.own):
@@ -69,17 +73,21 @@ class Region:
             covered |= smaller
         return chosen
 
+    def lowest(self) -> list[int]:
+        """Undecided patterns above no other."""
+        return [i for i in self.undecided() if not self.down[i] & self.open]
+
+    def highest(self) -> list[int]:
+        return [i for i in self.undecided() if not self.up[i] & self.open]
+
     def layered(self, budget: int, max_layers: int | None) -> list[Pattern]:
-        """Level by level in the order of repeated halving."""
-        by_level: dict[int, list[Pattern]] = {}
-        for i in self.undecided():
-            by_level.setdefault(lattice.size(self.own[i]), []).append(self.own[i])
-        chosen: list[Pattern] = []
-        for k in lattice.halving(by_level)[:max_layers]:
-            chosen += by_level[k][: budget - len(chosen)]
-            if len(chosen) >= budget:
-                break
-        return chosen
+        """Layers between the parents of the lowest undecided patterns, all frequent, and the highest ones; the lowest where there are no parents."""
+        lowest = [self.own[i] for i in self.lowest()]
+        under = {q for p in lowest for q in lattice.parents(p, self.max_gap)} | {p for p in lowest if lattice.size(p) == 1}
+        is_open = lambda p: p in self.spots and self.open >> self.spots[p] & 1
+        found = lattice.layers(sorted(under), [self.own[i] for i in reversed(self.highest())], budget, self.max_gap, is_open, max_layers)
+        # a lowest pattern without any frequent part within the bounds lies between no two
+        return [p for layer in found for p in layer] or lowest[:budget]
 
     def settle(self, p: Pattern, frequent: bool) -> list[Pattern]:
         """Mark p and all that follows; what it newly settles."""
@@ -109,8 +117,15 @@ def propagate(undecided: set[Pattern], outcomes: dict[Pattern, bool], max_gap: i
 
 
 def run(ambiguous: Iterable[Pattern], threshold: float, count: Counting, budget: int = 2000, order: str = "layers", max_layers: int | None = None, max_gap: int | None = None) -> Settled:
-    """Settle an explicit set. One pass suffices where it fits the budget."""
-    region, out = Region(ambiguous, max_gap), Settled()
+    """Settle a set of patterns: explicitly up to EXPLICIT_MOST of them, else implicitly. One pass suffices where it fits the budget."""
+    undecided, out = set(ambiguous), Settled()
+    if len(undecided) > EXPLICIT_MOST:
+        known = {q for p in border.minimal(undecided, max_gap) for q in lattice.parents(p, max_gap)}
+        found = run_implicit(border.maximal_of_any(undecided), known, threshold, count, budget, max_gap, max_layers)
+        found.infrequent = undecided - found.frequent
+        found.frequent &= undecided
+        return found
+    region = Region(undecided, max_gap)
     while region.open:
         left = region.undecided()
         if len(left) <= budget and max_layers is None:
@@ -126,33 +141,32 @@ def run(ambiguous: Iterable[Pattern], threshold: float, count: Counting, budget:
     return out
 
 
-def run_implicit(upper: Iterable[Pattern], known: Iterable[Pattern], threshold: float, count: Counting, budget: int = 2000, max_gap: int | None = None) -> Settled:
+def run_implicit(upper: Iterable[Pattern], known: Iterable[Pattern], threshold: float, count: Counting, budget: int = 2000, max_gap: int | None = None, max_layers: int | None = None) -> Settled:
     """Settle everything under ``upper`` that is not under ``known`` without listing it.
 
-    Each round counts, within the budget, patterns halfway between what is known to
-    be frequent and what is undecided; then the upper border moves down past what
-    proved infrequent. A top that is next to what is known is counted itself.
+    Each round counts, within the budget, layers between what is known to be frequent and the
+    upper border; then the border moves down past what proved infrequent. A top that
+    is next to what is known is a layer of its own.
     """
-    out, frequent, infrequent = Settled(), set(known), set()
+    out, frequent, infrequent = Settled(), border.maximal_of_any(known), set()
     tops = {p for p in upper if not border.covers(frequent, p)}
     while tops:
-        probes: dict[Pattern, None] = {}
-        for top in sorted(tops, key=lambda p: (-lattice.size(p), p)):
-            lower = [q for q in frequent if lattice.is_sub(q, top)] or [(s,) for s in sorted(set(top)) if s]
-            reach = max(lattice.size(q) for q in lower)
-            nearest = [q for q in lower if lattice.size(q) == reach]
-            for r in [*lattice.halfway(nearest, [top], budget, max_gap), top]:
-                if len(probes) < budget and not border.covers(frequent, r) and not any(lattice.is_sub(x, r) for x in infrequent):
-                    probes[r] = None
-        if probes:
-            found = count(list(probes), len(out.rounds) + 1)
-            out.match |= found
-            out.rounds.append(len(probes))
-            for p, value in found.items():
-                if value >= threshold - TIE:
-                    frequent = border.insert_maximal(frequent, p)
-                else:
-                    infrequent = {q for q in infrequent if not lattice.is_sub(p, q)} | {p}
+        is_open = lambda r: not border.covers(frequent, r) and not any(lattice.is_sub(x, r) for x in infrequent)  # noqa: E731, B023
+        lower: dict[Pattern, None] = {}
+        for top in sorted(tops):
+            under = [q for q in frequent if lattice.is_sub(q, top)]
+            # what is frequent under a top may be part of a pattern that is not under it
+            lower |= dict.fromkeys(under or {(s,) for s in top if s})
+        found = lattice.layers(lower, sorted(tops, key=lambda p: (-lattice.size(p), p)), budget, max_gap, is_open, max_layers)
+        probes = [p for layer in found for p in layer] or sorted(tops)[:budget]
+        counted = count(probes, len(out.rounds) + 1)
+        out.match |= counted
+        out.rounds.append(len(probes))
+        for p, value in counted.items():
+            if value >= threshold - TIE:
+                frequent = border.insert_maximal(frequent, p)
+            else:
+                infrequent = {q for q in infrequent if not lattice.is_sub(p, q)} | {p}
         moved, todo = set(), list(tops)
         seen = set(tops)
         while todo:

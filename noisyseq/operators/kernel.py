@@ -5,7 +5,9 @@ their products are kept; a child looks only at its parent's windows, so shared
 prefixes cost once and zero products, plentiful when the matrix is sparse, end a
 branch. A batch's sequences lie in one flat array, with a symbol between them that
 is compatible with nothing. One row for each pattern leaves a task: sum, sum of
-squares and largest of the per-sequence values.
+squares and largest of the per-sequence values. ``Anchored`` counts pattern by pattern
+instead, from the element with the fewest places on, and gives a window up as
+soon as it can't beat the sequence's best: for few long patterns and sparse matrices.
 """
 
 from __future__ import annotations
@@ -16,6 +18,7 @@ from dataclasses import dataclass, field
 import numpy as np
 import pyarrow as pa
 
+from noisyseq.functions.compat import Table
 from noisyseq.functions.lattice import Pattern
 
 #: Symbols of a batch that are worked on at a time.
@@ -40,24 +43,28 @@ def prefix_tree(patterns: Iterable[Pattern]) -> Node:
     return root
 
 
+#: Numbers that a task keeps of the matrix's rows; beyond it rows are made when they are needed.
+ROW_CACHE = 1 << 24
+
+
 class Matrix:
     """Rows of the compatibility matrix by true symbol, as arrays over observed symbols; made when first used."""
 
-    def __init__(self, entries: dict[tuple[int, int], float], exact: bool = False):
+    def __init__(self, entries: dict[tuple[int, int], float] | Table, exact: bool = False):
         self.kind = np.int64 if exact else np.float64
-        self.width = max((o for _, o in entries), default=0) + 1
-        self.by_truth: dict[int, list[tuple[int, float]]] = {}
-        for (t, o), p in entries.items():
-            self.by_truth.setdefault(t, []).append((o, p))
+        self.table = entries if isinstance(entries, Table) else Table.of(entries)
+        self.width = int(self.table.observed.max(initial=0)) + 1
         self.rows: dict[int, np.ndarray] = {}
 
     def row(self, truth: int) -> np.ndarray:
-        if truth not in self.rows:
-            r = np.zeros(self.width + 1, self.kind)
-            for o, p in self.by_truth.get(truth, ()):
-                r[o] = p
-            self.rows[truth] = r
-        return self.rows[truth]
+        found = self.rows.get(truth)
+        if found is None:
+            found = np.zeros(self.width + 1, self.kind)
+            observed, p = self.table.row(truth)
+            found[observed] = p
+            if len(self.rows) * self.width < ROW_CACHE:
+                self.rows[truth] = found
+        return found
 
 
 class Counter:
@@ -68,6 +75,8 @@ class Counter:
         self.span = max((len(p) for p in patterns), default=1)
         self.sums, self.squares = np.zeros(len(patterns), matrix.kind), np.zeros(len(patterns))
         self.tops = np.zeros(len(patterns), matrix.kind)
+        #: Best values of pieces of sequences, whose maxima only the sequence's other pieces settle.
+        self.pieces: list[tuple[int, np.ndarray, np.ndarray]] | None = None
 
     def add(self, column: pa.ListArray) -> None:
         lengths = column.value_lengths().fill_null(0).to_numpy()
@@ -76,7 +85,7 @@ class Counter:
         first = 0
         while first < len(lengths):  # pieces of whole sequences
             last = max(first + 1, int(np.searchsorted(ends, start + FLAT_SYMBOLS, "right")))
-            stop = int(ends[last - 1])
+            stop, self.first = int(ends[last - 1]), first
             self.add_flat(flat[start:stop], lengths[first:last])
             first, start = last, stop
 
@@ -87,16 +96,25 @@ class Counter:
         outside = self.matrix.width
         padded = np.full(len(flat) + gap * len(lengths), outside, np.int64)
         padded[np.arange(len(flat)) + shift] = np.where((flat < 1) | (flat > outside - 1), outside, flat)
+        self.look(padded, owner)
+
+    def look(self, padded: np.ndarray, owner: np.ndarray) -> None:
         self.walk(self.tree, padded, owner, None, None)
 
+    def found(self, spot: int, owners: np.ndarray, best: np.ndarray) -> None:
+        """Best values of a pattern in the sequences that have any."""
+        if self.pieces is not None:
+            self.pieces.append((spot, owners + self.first, best))
+            return
+        self.sums[spot] += best.sum()
+        self.squares[spot] += float((best.astype(float) ** 2).sum())
+        self.tops[spot] = max(self.tops[spot], best.max())
+
     def walk(self, node: Node, padded: np.ndarray, owner: np.ndarray, spots: np.ndarray | None, values: np.ndarray | None) -> None:
         if node.spot >= 0 and spots is not None and len(spots):
             own = owner[spots]
             edges = np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]]))
-            best = np.maximum.reduceat(values, edges)
-            self.sums[node.spot] += best.sum()
-            self.squares[node.spot] += float((best.astype(float) ** 2).sum())
-            self.tops[node.spot] = max(self.tops[node.spot], best.max())
+            self.found(node.spot, own[edges], np.maximum.reduceat(values, edges))
         for (offset, symbol), child in node.children.items():
             row = self.matrix.row(symbol)
             if spots is None:
@@ -110,14 +128,63 @@ class Counter:
                     self.walk(child, padded, owner, spots[kept], values[kept] * factors[kept])
 
 
-def counted(batches: Iterator[pa.RecordBatch], patterns: list[Pattern], matrix: Matrix) -> Iterator[pa.RecordBatch]:
-    """Partial rows (spot, total, squares, top) of one task; patterns without any value give none."""
-    own = Counter(patterns, matrix)
+class Anchored(Counter):
+    """The same counts, pattern by pattern. Entries may not exceed 1, so products only fall."""
+
+    def __init__(self, patterns: list[Pattern], matrix: Matrix):
+        super().__init__(patterns, matrix)
+        self.patterns = patterns
+        if matrix.kind is not np.float64:
+            raise ValueError("anchors need entries of 1 at most, not units")
+
+    def look(self, padded: np.ndarray, owner: np.ndarray) -> None:
+        counts = np.bincount(padded, minlength=self.matrix.width + 1)
+        for spot, p in enumerate(self.patterns):
+            steps = sorted(((i, s) for i, s in enumerate(p) if s), key=lambda x: int(counts[self.matrix.row(x[1]) > 0].sum()))
+            (at, symbol), *rest = steps
+            row = self.matrix.row(symbol)
+            starts = np.flatnonzero(row[padded] > 0) - at
+            starts = starts[(starts >= 0) & (starts + len(p) <= len(padded))]
+            if not len(starts):
+                continue
+            values, own = row[padded[starts + at]], owner[starts + at]
+            edges = np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]]))
+            # the window with the best anchor of each sequence, whole: what the others have to beat
+            order = np.lexsort((-values, own))[edges]
+            best = np.zeros(owner[-1] + 1)
+            best[own[order]] = values[order] * np.prod([self.matrix.row(s)[padded[starts[order] + i]] for i, s in rest], 0) if rest else values[order]
+            for i, s in rest:
+                kept = values > best[own]
+                starts, values, own = starts[kept], values[kept], own[kept]
+                values = values * self.matrix.row(s)[padded[starts + i]]
+            np.maximum.at(best, own, values)
+            owners = np.flatnonzero(best)
+            if len(owners):
+                self.found(spot, owners, best[owners])
+
+
+def counted(batches: Iterator[pa.RecordBatch], patterns: list[Pattern], matrix: Matrix, kind: type[Counter] = Counter) -> Iterator[pa.RecordBatch]:
+    """Partial rows (spot, total, squares, top) of one task over batches of syms; patterns without any value give none."""
+    own = kind(patterns, matrix)
     for b in batches:
         own.add(b.column(0))
     spots = np.flatnonzero(own.sums)
-    kind = pa.int64() if matrix.kind is np.int64 else pa.float64()
+    number = pa.int64() if matrix.kind is np.int64 else pa.float64()
     yield pa.RecordBatch.from_arrays(
-        [pa.array(spots, pa.int32()), pa.array(own.sums[spots], kind), pa.array(own.squares[spots], pa.float64()), pa.array(own.tops[spots], kind)],
+        [pa.array(spots, pa.int32()), pa.array(own.sums[spots], number), pa.array(own.squares[spots], pa.float64()), pa.array(own.tops[spots], number)],
         names=["spot", "total", "squares", "top"],
     )
+
+
+def best_of_pieces(batches: Iterator[pa.RecordBatch], patterns: list[Pattern], matrix: Matrix) -> Iterator[pa.RecordBatch]:
+    """(sid, spot, best) of every piece of a sequence and pattern with a value, over batches of sid and syms."""
+    own = Counter(patterns, matrix)
+    number = pa.int64() if matrix.kind is np.int64 else pa.float64()
+    for b in batches:
+        own.pieces = []
+        own.add(b.column(1))
+        sids = b.column(0).to_numpy(zero_copy_only=False)
+        spots = np.concatenate([np.zeros(0, np.int64), *(np.full(len(o), s) for s, o, _ in own.pieces)])
+        owners = np.concatenate([np.zeros(0, np.int64), *(o for _, o, _ in own.pieces)])
+        best = np.concatenate([np.zeros(0, matrix.kind), *(v for _, _, v in own.pieces)])
+        yield pa.RecordBatch.from_arrays([pa.array(sids[owners], pa.int64()), pa.array(spots, pa.int32()), pa.array(best, number)], names=["sid", "spot", "best"])

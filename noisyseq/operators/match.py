@@ -7,6 +7,7 @@ large to send to tasks. All divide by the number of all sequences.
 
 from __future__ import annotations
 
+import time
 from collections.abc import Iterable, Sequence
 from functools import reduce
 
@@ -16,25 +17,45 @@ from pyspark.sql import types as T
 
 from noisyseq.functions import compat
 from noisyseq.functions import expressions as E
+from noisyseq.functions.compat import Blocks, Table
 from noisyseq.functions.lattice import Pattern, frame, pid
 from noisyseq.operators import kernel
 
 COUNTED = "pid string, total double, squares double, top double"
 
 
-def totals(db: DataFrame, patterns: Iterable[Pattern], matrix: DataFrame | dict, exact: bool = False) -> DataFrame:
-    """pid, total, squares, top of each pattern with a value: one pass over ``syms`` alone, a row for each pattern and task is shuffled."""
-    spark, own = db.sparkSession, sorted(set(patterns))
-    entries = matrix if isinstance(matrix, dict) else compat.entries(matrix)
-    rows = kernel.Matrix(entries, exact)
-    kind = T.LongType() if exact else T.DoubleType()
-    schema = T.StructType([T.StructField("spot", T.IntegerType()), T.StructField("total", kind), T.StructField("squares", T.DoubleType()), T.StructField("top", kind)])
-    sent = spark.sparkContext.broadcast((own, rows))  # at most a scan's budget of patterns, and a matrix of checked size
+def totals(db: DataFrame, patterns: Iterable[Pattern], matrix: DataFrame | dict | Table | Blocks, exact: bool = False, engine: str = "tree", cpu=None) -> DataFrame:
+    """pid, total, squares, top of each pattern: one pass over ``syms`` alone, a row for each pattern and task is shuffled.
+
+    A matrix that is too large to be sent whole takes a pass for each block of it.
+    ``cpu`` is an accumulator of seconds. Sequences in pieces (``chunk``) have a column
+    ``piece``; a row for each piece and pattern with a value is shuffled then.
+    """
+    own = sorted(set(patterns))
+    found = [counted_part(db, part, rows, exact, engine, cpu) for part, rows in compat.source(matrix).parts(own)]
+    return reduce(DataFrame.unionByName, found) if found else db.sparkSession.createDataFrame([], "pid string, total double, squares double, top double")
 
-    def run(batches):
-        return kernel.counted(batches, *sent.value)
 
-    found = db.select("syms").mapInArrow(run, schema).groupBy("spot").agg(F.sum("total").alias("total"), F.sum("squares").alias("squares"), F.max("top").alias("top"))
+def counted_part(db: DataFrame, own: list[Pattern], table: Table, exact: bool, engine: str, cpu) -> DataFrame:
+    spark, rows = db.sparkSession, kernel.Matrix(table, exact)
+    kind = T.LongType() if exact else T.DoubleType()
+    sent = spark.sparkContext.broadcast((own, rows))  # at most a scan's budget of patterns, and entries of a checked number
+    counter = {"tree": kernel.Counter, "anchor": kernel.Anchored}[engine]
+
+    def timed(work):
+        began = time.process_time()
+        yield from work
+        if cpu is not None:
+            cpu.add(time.process_time() - began)
+
+    if "piece" in db.columns:
+        schema = T.StructType([T.StructField("sid", T.LongType()), T.StructField("spot", T.IntegerType()), T.StructField("best", kind)])
+        pieces = db.select(F.col("sid").cast("long").alias("sid"), "syms").mapInArrow(lambda batches: timed(kernel.best_of_pieces(batches, *sent.value)), schema)
+        best = pieces.groupBy("sid", "spot").agg(F.max("best").alias("best"))
+        found = best.groupBy("spot").agg(F.sum("best").alias("total"), F.sum(F.col("best").cast("double") ** 2).alias("squares"), F.max("best").alias("top"))
+    else:
+        schema = T.StructType([T.StructField("spot", T.IntegerType()), T.StructField("total", kind), T.StructField("squares", T.DoubleType()), T.StructField("top", kind)])
+        found = db.select("syms").mapInArrow(lambda batches: timed(kernel.counted(batches, *sent.value, counter)), schema).groupBy("spot").agg(F.sum("total").alias("total"), F.sum("squares").alias("squares"), F.max("top").alias("top"))
     names = spark.createDataFrame([(i, pid(p)) for i, p in enumerate(own)], "spot int, pid string")
     zero = F.lit(0).cast(kind)
     joined = names.join(found, "spot", "left")
@@ -45,15 +66,29 @@ def database_match(db: DataFrame, patterns: Iterable[Pattern], matrix: DataFrame
     """pid, match: mean over all sequences of each sequence's best window."""
     own = sorted(set(patterns))
     n = db.count() if n is None else n
-    if engine == "arrow":
-        return totals(db, own, matrix).select("pid", (F.col("total") / F.lit(float(max(n, 1)))).alias("match"))
+    share = F.lit(float(max(n, 1)))
+    if engine in ("arrow", "anchor"):
+        return totals(db, own, matrix, engine="tree" if engine == "arrow" else "anchor").select("pid", (F.col("total") / share).alias("match"))
     if engine == "expr":
-        return by_expressions(db, own, matrix).groupBy("pid").agg((F.sum("value") / F.lit(float(max(n, 1)))).alias("match"))
+        return by_expressions(db, own, matrix).groupBy("pid").agg((F.sum("value") / share).alias("match"))
+    if engine == "log":
+        return log_match(db, own, matrix, n).select("pid", F.exp("log_match").alias("match"))
     if engine == "sql":
         return by_joins(db, own, matrix, n)
     raise ValueError(f"no engine {engine}")
 
 
+def log_match(db: DataFrame, patterns: Sequence[Pattern], matrix: DataFrame, n: int) -> DataFrame:
+    """pid, log_match: logarithm of the database match, for patterns whose products underflow; minus infinity where nothing matches."""
+    m = matrix.agg(F.max(F.greatest("truth", "observed"))).first()[0] or 1
+    table, own = E.dense(matrix, m), F.broadcast(frame(db.sparkSession, patterns))  # a handful of patterns
+    logs = db.select("syms").join(own).select("pid", E.log_sequence_match(F.col("elems"), F.col("syms"), table, m).alias("v"))
+    top = logs.groupBy("pid").agg(F.max("v").alias("most"))
+    sums = logs.join(F.broadcast(top), "pid").groupBy("pid", "most").agg(F.sum(F.exp(F.col("v") - F.col("most"))).alias("total"))
+    value = F.when(F.col("most").isNull(), float("-inf")).otherwise(F.col("most") + F.log("total") - F.log(F.lit(float(max(n, 1)))))
+    return sums.select("pid", value.alias("log_match"))
+
+
 def by_expressions(db: DataFrame, patterns: Sequence[Pattern], matrix: DataFrame) -> DataFrame:
     """sid, pid, value of every sequence and pattern."""
     m = matrix.agg(F.max(F.greatest("truth", "observed"))).first()[0] or 1
@@ -125,12 +160,11 @@ def chunk(db: DataFrame, size: int, overlap: int) -> DataFrame:
         raise ValueError("pieces must be longer than their overlap")
     step = size - overlap
     starts = F.sequence(F.lit(1), F.greatest(F.size("syms") - overlap, F.lit(1)), F.lit(step))
-    return db.select("sid", "syms", F.explode(starts).alias("start")).select("sid", F.slice("syms", F.col("start"), F.lit(size)).alias("syms"))
+    return db.select("sid", "syms", F.explode(starts).alias("start")).select("sid", F.slice("syms", F.col("start"), F.lit(size)).alias("syms"), F.col("start").alias("piece"))
 
 
 def chunked_match(db: DataFrame, patterns: Sequence[Pattern], matrix: DataFrame, size: int) -> DataFrame:
     """``database_match`` over pieces of ``size``: the maximum over a sequence's pieces, then the mean."""
     own, n = sorted(set(patterns)), db.count()
     pieces = chunk(db, size, max(len(p) for p in own) - 1)
-    best = by_expressions(pieces, own, matrix).groupBy("sid", "pid").agg(F.max("value").alias("value"))
-    return best.groupBy("pid").agg((F.sum("value") / F.lit(float(max(n, 1)))).alias("match"))
+    return database_match(pieces, own, matrix, n=n)

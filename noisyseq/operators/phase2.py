@@ -15,6 +15,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 
 from noisyseq.functions import bounds, lattice
+from noisyseq.functions.compat import Blocks, Table
 from noisyseq.functions.lattice import Pattern
 from noisyseq.operators import border, match
 
@@ -46,7 +47,7 @@ class Sample:
 
     frame: DataFrame
     n: int
-    entries: dict[tuple[int, int], float]
+    matrix: DataFrame | dict | Table | Blocks
     threshold: float
     delta: float = 1e-4
     spread: str = "restricted"
@@ -83,7 +84,7 @@ class Sample:
         own = sorted(set(patterns) - out.label.keys())
         if not own:
             return
-        rows = match.totals(self.frame, own, self.entries).collect()
+        rows = match.totals(self.frame, own, self.matrix).collect()
         out.counted += len(own)
         for r in rows:
             p, mean = lattice.parse(r.pid), r.total / max(self.n, 1)

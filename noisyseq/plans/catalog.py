@@ -13,12 +13,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from noisyseq.functions import bounds, compat, lattice
+from noisyseq.functions import expressions as E
 from noisyseq.functions.lattice import Pattern
 from noisyseq.operators import border, match, phase1, phase2, sampling
 from noisyseq.plans import metrics, mine, workloads
 from noisyseq.plans import relational as R
 from noisyseq.sources import fixtures, noise
 from noisyseq.sources import sequences as S
+from noisyseq.sources.storage import stored
 from noisyseq.streaming import tracker
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -105,16 +107,7 @@ DATABASES: dict[str, tuple[Callable, Callable[[], str], Noise]] = {
     "order_brands": (S.seq_order_brands, lambda: S.long_sql("(SELECT * FROM lineitem JOIN part ON l_partkey = p_partkey)", "l_orderkey", ["l_linenumber", "l_partkey", "l_suppkey"], BRAND_SYM), Noise(25, 880, 5)),
     "priority": (S.seq_customer_priority, lambda: S.long_sql("orders", "o_custkey", ["o_orderdate", "o_orderkey"], f"CAST(coalesce(list_position({S.quoted(S.PRIORITIES)}, o_orderpriority), 0) AS INT)"), Noise(5, 800, 50)),
     "flags": (S.seq_supplier_flags, lambda: S.long_sql("lineitem", "l_suppkey", ["l_shipdate", "l_orderkey", "l_linenumber", "l_partkey"], f"CAST(coalesce(list_position({S.quoted(S.FLAGS)}, l_returnflag || l_linestatus), 0) AS INT)"), Noise(6, 800, 40)),
-    "lines": (
-        S.seq_doc_lines,
-        lambda: S.split_long(
-            "(SELECT * FROM (SELECT doc_id * 100000 + line_no - 1 AS sid, substr(regexp_replace(lower(line), '[^a-z]', '', 'g'), 1, 128) AS own FROM (SELECT doc_id, generate_subscripts(x, 1) AS line_no, unnest(x) AS line FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS x FROM documents))) WHERE length(own) >= 8)",
-            "sid",
-            "list_transform(string_split(own, ''), lambda c: CAST(ascii(c) - 96 AS INT))",
-        ),
-        Noise(26, 900, 4),
-    ),
-    "whole_lines": (S.seq_whole_lines, S.whole_lines_sql, Noise(26, 900, 4)),
+    "lines": (S.seq_doc_lines, S.lines_sql, Noise(26, 900, 4)),
     "embeddings": (S.seq_embedding_bins, lambda: S.split_long("embeddings", "vec_id", "list_transform(embedding, lambda x: CAST(least(4, greatest(1, CAST(floor(CAST(x AS DOUBLE) * 8) AS INT) + 3)) AS INT))"), Noise(4, 850, 50)),
 }
 
@@ -167,7 +160,6 @@ for _db, _k, _own, _gap in (
     ("priority", 3, identity(5), 0),
     ("flags", 2, None, 0),
     ("lines", 2, identity(26), 0),
-    ("whole_lines", 2, identity(26), 0),
     ("embeddings", 2, None, 0),
     ("order_brands", 2, identity(25), 0),
 ):
@@ -180,7 +172,7 @@ def profile_query(db: str) -> None:
     @query(f"seq_{db}_profile", lambda: R.with_tables(tables(db), sql))
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         own = build(db, spark, sf_dir).frame.where("len > 0")
-        kinds = own.agg(F.array_size(F.array_distinct(F.flatten(F.collect_set(F.array_distinct("syms"))))).cast("long").alias("m")) if db not in ("lines", "whole_lines") else own.select(F.explode(F.array_distinct("syms")).alias("x")).agg(F.count_distinct("x").alias("m"))
+        kinds = own.select(F.explode(F.array_distinct("syms")).alias("x")).agg(F.count_distinct("x").alias("m"))
         sizes = own.agg(F.count("*").alias("n"), F.min("len").cast("int").alias("shortest"), F.max("len").cast("int").alias("longest"), F.sum(F.col("len").cast("long")).alias("symbols"))
         return sizes.crossJoin(kinds)  # one row by one row
 
@@ -257,7 +249,6 @@ frequent_query("events", 3, 0.3, by_levels, "frequent_border_events", maximal=Tr
 frequent_query("events", 2, 0.45, by_levels, "frequent_levelwise_events_gap1", max_gap=1)
 frequent_query("brands", 2, 0.03, by_levels, "frequent_levelwise_brands")
 frequent_query("brands", 2, 0.06, by_levels, "support_levelwise_brands", identity(25))
-frequent_query("lines", 4, 0.051, by_levels, "support_levelwise_lines", identity(26))
 frequent_query("events", 3, 0.3, by_lookahead, "lookahead_frequent_events")
 frequent_query("events", 3, 0.3, exact_phases, "three_phase_frequent_events")
 frequent_query("events", 3, 0.3, lambda *a: exact_phases(*a, order="greedy", budget=7), "three_phase_greedy_events")
@@ -271,18 +262,18 @@ frequent_query("priority", 3, 0.21, by_levels, "frequent_levelwise_priority")
 
 
 def support_by_windows(max_k: int, threshold: float) -> str:
-    """Frequent letter runs of whole lines: each line's distinct windows, counted."""
+    """Frequent letter runs of lines: each line's distinct windows, counted."""
     pid = "array_to_string(list_transform(string_split(w, ''), lambda c: CAST(ascii(c) - 96 AS VARCHAR)), '.')"
     windows = " UNION ALL ".join(f"SELECT DISTINCT sid, {k} AS k, substr(own, unnest(range(1, length(own) - {k - 2})), {k}) AS w FROM l" for k in range(1, max_k + 1))
     kept = f"SELECT w, k, count(*) AS total FROM ({windows}) GROUP BY w, k HAVING count(*) >= {threshold} * (SELECT count(*) FROM l)"
-    return f"WITH l AS ({S.whole_letters_sql()}) SELECT {pid} AS pid, CAST(k AS INT) AS k, CAST(total AS BIGINT) AS total FROM ({kept})"
+    return f"WITH l AS ({S.letters_sql()}) SELECT {pid} AS pid, CAST(k AS INT) AS k, CAST(total AS BIGINT) AS total FROM ({kept})"
 
 
 # the oracle looks further than the last level that has patterns on the given tables, which is the 7th
-@query("support_levelwise_whole_lines", lambda: support_by_windows(12, 0.051))
-def support_levelwise_whole_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+@query("support_levelwise_lines", lambda: support_by_windows(12, 0.051))
+def support_levelwise_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Level after level until one is empty, however deep the oracle looks."""
-    found = mine.levelwise(build("whole_lines", spark, sf_dir).frame.persist(), match.identity_entries(26), 0.051, max_k=10**9, max_span=10**9)
+    found = mine.levelwise(build("lines", spark, sf_dir).frame, match.identity_entries(26), 0.051, max_k=10**9, max_span=10**9)
     rows = [(lattice.pid(p), lattice.size(p), round(x * found.ledger.rows)) for p, x in sorted(found.match.items())]
     return spark.createDataFrame(rows, "pid string, k int, total long")
 
@@ -382,7 +373,7 @@ def match_by_nation_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame
     return rows.groupingSets(sets, F.col("sym"), F.col("n_name"), F.col("c_mktsegment")).agg(F.sum(F.col("best").cast("long")).alias("total"))
 
 
-QUALITY_SQL = "SELECT quality, truth AS sym, CAST(sum(best) AS BIGINT) AS total FROM (SELECT sid, truth, max(u) AS best FROM p GROUP BY sid, truth) JOIN labels ON doc_id = sid // 100000 GROUP BY quality, truth"
+QUALITY_SQL = "SELECT quality, truth AS sym, CAST(sum(best) AS BIGINT) AS total FROM (SELECT sid, truth, max(u) AS best FROM p GROUP BY sid, truth) JOIN labels ON doc_id = sid // 2147483648 GROUP BY quality, truth"
 
 
 def quality_query(db: str, name: str) -> None:
@@ -392,20 +383,19 @@ def quality_query(db: str, name: str) -> None:
         matrix = spark.createDataFrame([(t, o, u) for (t, o), u in own.units().items()], "truth int, observed int, p int")
         best = phase1.per_sequence(build(db, spark, sf_dir).frame, matrix)
         labels = S.table(spark, sf_dir, "labels").select("doc_id", "quality")
-        joined = best.withColumn("doc_id", F.floor(F.col("sid") / 100_000)).join(labels, "doc_id")
+        joined = best.withColumn("doc_id", F.expr(f"sid DIV {S.LINES}")).join(labels, "doc_id")
         return joined.groupBy("quality", F.col("truth").alias("sym")).agg(F.sum(F.col("best").cast("long")).alias("total"))
 
 
 quality_query("lines", "match_by_label_quality")
-quality_query("whole_lines", "match_by_label_quality_whole_lines")
 
 
-@query("frequent_symbols_brands", lambda: R.with_tables(tables("brands"), f"SELECT CAST(pid AS INT) AS sym, total FROM ({R.frequent(1, 1000, 0.8)})"))
+@query("frequent_symbols_brands", lambda: R.with_tables(tables("brands"), f"SELECT CAST(pid AS INT) AS sym, total FROM ({R.frequent(1, 1000, 0.5)})"))
 def frequent_symbols_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
     own, source = DATABASES["brands"][2], build("brands", spark, sf_dir)
     matrix = spark.createDataFrame([(t, o, p) for (t, o), p in own.shares().items()], compat.SCHEMA)
     n = source.frame.count()
-    kept = phase1.frequent_symbols(phase1.symbol_match(source.frame, matrix, n=n), 0.8)
+    kept = phase1.frequent_symbols(phase1.symbol_match(source.frame, matrix, n=n), 0.5)
     return kept.select("sym", F.round(F.col("match") * n * 1000).cast("long").alias("total"))
 
 
@@ -497,23 +487,31 @@ def noise_matrix_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return units.groupBy("observed").agg(F.sum("units").alias("thousandths"), F.count("*").alias("entries"))
 
 
-@query("perturbed_matrix_columns", lambda: "SELECT CAST(i AS INT) AS observed, CAST(1000000 AS BIGINT) AS millionths, CAST(26 AS BIGINT) AS entries FROM range(1, 27) AS t(i)")
-def perturbed_matrix_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+PERTURBED_SQL = """WITH c AS ({matrix}), d AS (SELECT observed, u / 1000.0 AS p FROM c WHERE truth = observed),
+  t AS (SELECT observed, p, least(1.0, CASE WHEN {up} THEN p * 1.1 ELSE p * 0.9 END) AS q FROM d)
+SELECT c.truth, c.observed, CAST(round(CASE WHEN c.truth = c.observed THEN t.q ELSE c.u / 1000.0 * (1 - t.q) / (1 - t.p) END * 1000000) AS BIGINT) AS millionths FROM c JOIN t ON c.observed = t.observed"""
+
+
+@query("perturbed_matrix", lambda: PERTURBED_SQL.format(matrix=R.uniform_matrix(26, 800, 8), up=noise.draw_sql(42, "t.observed", "0").replace("t.observed", "d.observed") + " % 2 = 0"))
+def perturbed_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each column's diagonal a tenth up or down, the rest of the column rescaled."""
     wrong = compat.perturb(compat.uniform_noise(spark, 26, 0.2), 0.1)
-    return wrong.groupBy("observed").agg(F.round(F.sum("p") * 1_000_000).cast("long").alias("millionths"), F.count("*").alias("entries"))
+    return wrong.select("truth", "observed", F.round(F.col("p") * 1_000_000).cast("long").alias("millionths"))
 
 
-ALPHAS = ((0.1, 900, 25), (0.2, 800, 50), (0.4, 600, 100))
+#: Noise with its matrix in thousandths; one threshold for both models.
+ALPHAS = ((0.1, 900, 25), (0.2, 800, 50), (0.4, 600, 100), (0.6, 400, 150))
+EQUAL, EQUAL_K = 0.35, 3
 
 
 def accuracy_sql(by_k: bool) -> str:
-    t, own, parts = 0.9, [R.base(LongSql.events(), identity(5).sql())], []
-    own.append(f"reference AS ({R.frequent(2, 1, t)})")
+    t, own, parts = EQUAL, [R.base(LongSql.events(), identity(5).sql())], []
+    own.append(f"reference AS ({R.frequent(EQUAL_K, 1, t)})")
     for i, (alpha, stay, other) in enumerate(ALPHAS):
         own.append(f"x{i} AS ({noise.uniform_sql('SELECT * FROM s', alpha, 5)})")
         for j, (model, scale, matrix) in enumerate((("support", 1, identity(5).sql()), ("match", 1000, R.uniform_matrix(5, stay, other)))):
             own += [f"c{i}{j} AS ({matrix})", f"p{i}{j} AS (SELECT sid, pos, truth, u FROM x{i} JOIN c{i}{j} ON sym = observed)"]
-            own.append(f"f{i}{j} AS ({R.frequent(2, scale, t if model == 'support' else 0.6, placed=f'p{i}{j}')})")
+            own.append(f"f{i}{j} AS ({R.frequent(EQUAL_K, scale, t, placed=f'p{i}{j}')})")
             key = ", k" if by_k else ""
             pick = "coalesce(f.k, r.k) AS k, " if by_k else ""
             inner = f"SELECT {pick}f.pid AS fp, r.pid AS rp FROM f{i}{j} f FULL OUTER JOIN reference r ON f.pid = r.pid"
@@ -522,12 +520,13 @@ def accuracy_sql(by_k: bool) -> str:
 
 
 def accuracy_rows(spark: SparkSession, sf_dir: str, by_k: bool) -> DataFrame:
-    source, out = build("events", spark, sf_dir), None
-    reference = mine.support(source.frame, 5, 0.9, max_k=2).frame(spark)
+    """Both models at one threshold on noisy copies, against support on the data without noise."""
+    source, out = workloads.kept(build("events", spark, sf_dir)), None
+    reference = mine.support(source.frame, 5, EQUAL, max_k=EQUAL_K).frame(spark)
     for alpha, stay, other in ALPHAS:
-        noisy = noise.uniform(source.frame, alpha, 5)
-        for model, entries, t in (("support", match.identity_entries(5), 0.9), ("match", Noise(5, stay, other).shares(), 0.6)):
-            found = mine.levelwise(noisy, entries, t, max_k=2).frame(spark)
+        noisy = stored(noise.uniform(source.frame, alpha, 5), "noisy")
+        for model, entries in (("support", match.identity_entries(5)), ("match", Noise(5, stay, other).shares())):
+            found = mine.levelwise(noisy, entries, EQUAL, max_k=EQUAL_K).frame(spark)
             rows = metrics.agreement(found, reference, ["k"] if by_k else ()).select(F.lit(alpha).alias("alpha"), F.lit(model).alias("model"), *(["k"] if by_k else []), "found", "reference", "common")
             out = rows if out is None else out.unionByName(rows)
     return out
@@ -599,7 +598,11 @@ def maximal_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return border.maximal_frame(closed).select("pid")
 
 
-@query("immediate_subpatterns", lambda: "SELECT * FROM (VALUES " + ", ".join(f"('{lattice.pid(p)}', '{lattice.pid(q)}')" for p in SMALL_PATTERNS for q in sorted(lattice.parents(p))) + ") AS t(pid, low)")
+PARENTS_SQL = """SELECT DISTINCT pid, regexp_replace(regexp_replace(array_to_string(list_transform(elems, lambda x, j: CASE WHEN j = i THEN 0 ELSE x END), '.'), '^(0\\.)+', ''), '(\\.0)+$', '') AS low
+FROM (SELECT pid, elems, unnest(range(1, len(elems) + 1)) AS i FROM f WHERE len(list_filter(elems, lambda x: x <> 0)) > 1) WHERE elems[i] <> 0"""
+
+
+@query("immediate_subpatterns", lambda: R.with_tables([pattern_values()], PARENTS_SQL))
 def immediate_subpatterns(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = lattice.frame(spark, SMALL_PATTERNS).where("k > 1")
     under = rows.select("pid", F.explode(lattice.parents_column(F.col("elems"))).alias("q"))
@@ -633,49 +636,58 @@ def seq_conversation_roles_profile(spark: SparkSession, sf_dir: str) -> DataFram
 
 @query("scan_counts")
 def scan_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Passes and counted patterns of each miner where patterns are long: tags of pages."""
-    own = S.seq_page_tags(spark, sf_dir)
-    cached = S.SequenceDb(own.frame.persist(), own.m, "", own.labels)
-    return workloads.miners(spark, cached, match.identity_entries(own.m), (0.9,), n=200, budget=2000).drop("wall_ms")
+    """Passes and counted patterns of each miner where patterns are long: tags of pages, at a high and at a low threshold."""
+    own = workloads.kept(S.seq_page_tags(spark, sf_dir))
+    return workloads.miners(spark, own, match.identity_entries(own.m), (0.9, 0.5), n=max(1, 2 * own.frame.count() // 5), budget=200).drop("wall_ms", "cpu_ms")
 
 
 @query("doc_lines_long_patterns")
 def doc_lines_long_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Long letter runs of whole lines by the three-phase miner."""
-    own = build("whole_lines", spark, sf_dir)
-    frame = own.frame.persist()
-    found = mine.three_phase(frame, match.identity_entries(26), 0.05, n=4000, max_k=64)
+    found = mine.three_phase(build("lines", spark, sf_dir).frame, match.identity_entries(26), 0.05, n=4000, max_k=64)
     return found.frame(spark).where("maximal").select("pid", "k", "span", "provenance")
 
 
 @query("ambiguous_by_sample_size")
 def ambiguous_by_sample_size(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.sample_sizes(spark, build("brands", spark, sf_dir), (250, 500, 1000), (0.12,), 0.08, max_k=3)
+    return workloads.sample_sizes(spark, build("brands", spark, sf_dir), (250, 500, 1000), (0.1, 0.2, 0.3), 0.08, max_k=2)
 
 
 @query("spread_kinds")
 def spread_kinds(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.spreads(spark, build("brands", spark, sf_dir), DATABASES["brands"][2].shares(), 0.08, 1000, max_k=3)
+    """Spreads of long patterns: tags of pages, to more than ten symbols."""
+    own = S.seq_page_tags(spark, sf_dir)
+    return workloads.spreads(spark, own, match.identity_entries(own.m), 0.7, max(1, 2 * own.frame.count() // 5), max_k=256)
 
 
 @query("error_rate_delta")
 def error_rate_delta(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.confidence(spark, build("brands", spark, sf_dir), DATABASES["brands"][2].shares(), 0.08, 600, (0.1, 0.01, 0.001, 0.0001), max_k=2)
+    own = workloads.confidence(spark, build("brands", spark, sf_dir), DATABASES["brands"][2].shares(), 0.08, 600, (0.1, 0.01, 0.001, 0.0001), max_k=2, seeds=range(1, 5))
+    return own.drop("bucket", "missed_in_bucket").distinct()
+
+
+@query("missed_histogram")
+def missed_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How far over the threshold missed patterns lie, in steps of 5 %, over several draws at a bound that errs."""
+    own = workloads.confidence(spark, build("events", spark, sf_dir), Printed().shares(), 0.45, 30, (0.1, 0.5), max_k=3, seeds=range(1, 9))
+    return own.groupBy("delta", "bucket").agg(F.sum("missed_in_bucket").alias("missed"))
 
 
 @query("matrix_error")
 def matrix_error(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.matrix_error(spark, build("events", spark, sf_dir), (0.0, 0.05, 0.1, 0.2), 0.2, 0.45, max_k=3)
+    return workloads.matrix_error(spark, build("events", spark, sf_dir), (0.0, 0.02, 0.05, 0.1, 0.15, 0.2), 0.2, EQUAL, max_k=EQUAL_K)
 
 
 @query("candidates_by_level")
 def candidates_by_level(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.candidates_by_level(spark, build("events", spark, sf_dir), 0.2, 0.3, max_k=5)
+    """To the last level of the longest carrier, tags of pages."""
+    return workloads.candidates_by_level(spark, S.seq_page_tags(spark, sf_dir), (0.0, 0.2), 0.5, max_k=64)
 
 
 @query("robustness_by_size")
 def robustness_by_size(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.robustness(spark, build("events", spark, sf_dir), (0.1,), 0.5, max_k=3, by_size=True)
+    """Patterns of up to twelve symbols under growing noise, at one threshold: tags of pages."""
+    return workloads.robustness(spark, S.seq_page_tags(spark, sf_dir), (0.0, 0.1, 0.2, 0.4, 0.6), 0.5, max_k=12, by_size=True)
 
 
 @query("realistic_noise")
@@ -683,9 +695,161 @@ def realistic_noise(spark: SparkSession, sf_dir: str) -> DataFrame:
     return workloads.realistic_noise(spark, build("event_bins", spark, sf_dir), (0.1, 0.3), 0.6, max_k=2)
 
 
+@query("keyboard_noise")
+def keyboard_noise(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Letters of lines typed with slips to neighbouring keys."""
+    return workloads.realistic_noise(spark, build("lines", spark, sf_dir), (0.1,), 0.3, max_k=6, rows=workloads.keyboard_channel)
+
+
 @query("alphabet_sizes")
 def alphabet_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.alphabet_sizes(spark, (20, 100), 300, 60, 0.1, 200, max_k=3).drop("wall_ms")
+    """Alphabets to ten thousand symbols with a tenth of all pairs compatible; a thousandth of the published sequences."""
+    return workloads.alphabet_sizes(spark, (20, 100, 1000, 10_000), 300, 330, 0.1, 200, max_k=3).drop("wall_ms", "cpu_ms")
+
+
+def by_sample(db, entries, t, run, **options):
+    """A miner with a real sample, a third of the database; what the sample calls frequent is counted."""
+    data = workloads.kept(db)
+    found = run(data.frame, entries, t, n=max(1, data.frame.count() // 3), max_k=256, max_span=256, verify=True, **options)
+    missing = [p for p, x in found.match.items() if x is None]
+    if missing:
+        found.match |= mine.database(data.frame, entries).count(missing, "report")
+    return found
+
+
+SAMPLED = {
+    "three_phase_sampled_lines": (mine.three_phase, {"spread": "unit", "budget": 100}),
+    "three_phase_greedy_sampled_lines": (mine.three_phase, {"spread": "unit", "budget": 100, "order": "greedy"}),
+    "three_phase_implicit_sampled_lines": (mine.three_phase, {"spread": "unit", "budget": 100, "store": "implicit"}),
+    "three_phase_halfway_sampled_lines": (mine.three_phase, {"spread": "unit", "budget": 400, "max_layers": 1}),
+    "three_phase_restricted_sampled_lines": (mine.three_phase, {"spread": "restricted", "budget": 50}),
+    "three_phase_bernstein_sampled_lines": (mine.three_phase, {"spread": "unit", "bound": "bernstein", "budget": 50}),
+    "sampled_levelwise_sampled_lines": (mine.sampled_levelwise, {"spread": "unit", "budget": 400}),
+}
+
+
+def sampled_query(name: str, run: Callable, options: dict) -> None:
+    @query(name, lambda: support_by_windows(12, 0.15))
+    def go(spark: SparkSession, sf_dir: str) -> DataFrame:
+        found = by_sample(build("lines", spark, sf_dir), match.identity_entries(26), 0.15, run, **options)
+        rows = [(lattice.pid(p), lattice.size(p), round(x * found.ledger.rows)) for p, x in sorted(found.match.items())]
+        return spark.createDataFrame(rows, "pid string, k int, total long")
+
+
+for _name, (_run, _options) in SAMPLED.items():
+    sampled_query(_name, _run, _options)
+
+
+# A signature of four letters with gaps of 2, 5 and 2, as a regular expression of letters too.
+SIGNATURE = (20, 0, 0, 5, 0, 0, 0, 0, 0, 1, 0, 0, 14)
+SIGNATURE_TEXT = "t..e.....a..n"
+
+
+@query("gapped_signature_lines", lambda: f"SELECT '{lattice.pid(SIGNATURE)}' AS pid, CAST(count(*) AS BIGINT) AS total FROM ({S.letters_sql()}) WHERE regexp_matches(own, '{SIGNATURE_TEXT}')")
+def gapped_signature_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lines that hold a signature of four letters at fixed distances."""
+    return exact_totals(build("lines", spark, sf_dir), {SIGNATURE}, identity(26)).select("pid", "total")
+
+
+# Five sequences in which three of nine symbols have mutated, and what mutates into what, in tenths.
+MUTATED = ((4, 5, 6, 9), (9, 4, 5, 6), (1, 2, 6, 7), (4, 2, 3, 8), (7, 8, 9, 7))
+MUTATIONS = {(s, s): 10 if s not in (4, 5, 6) else 8 for s in range(1, 10)} | {(1, 4): 2, (2, 5): 2, (3, 6): 2}
+
+
+def mutated_long() -> str:
+    rows = ", ".join(f"({i}, {j}, {x})" for i, s in enumerate(MUTATED, 1) for j, x in enumerate(s, 1))
+    return f"SELECT CAST(sid AS BIGINT) AS sid, pos, sym FROM (VALUES {rows}) AS t(sid, pos, sym)"
+
+
+@query("hidden_substitution", lambda: R.with_tables([R.base(mutated_long(), R.values_matrix(MUTATIONS)), "q AS (SELECT sid, pos, sym AS truth, 1 AS u FROM s)"], f"SELECT CAST(coalesce(sum(total), 0) AS BIGINT) AS match_total, CAST((SELECT coalesce(sum(total), 0) FROM ({R.patterns(3, placed='q')}) WHERE pid = '1.2.3') AS BIGINT) AS support_total FROM ({R.patterns(3)}) WHERE pid = '1.2.3'"))
+def hidden_substitution(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A pattern that mutations hide from support and that match still sees."""
+    db = spark.createDataFrame([(i, list(s)) for i, s in enumerate(MUTATED, 1)], "sid long, syms array<int>")
+    seen, exact = (match.totals(db, [(1, 2, 3)], own, exact=True).select(F.col("total").alias(name)) for own, name in ((MUTATIONS, "match_total"), (match.identity_entries(9), "support_total")))
+    return seen.crossJoin(exact)  # one row by one row
+
+
+CHILDREN_SQL = "SELECT x || s AS pid FROM (VALUES ('1.2.'), ('1.2.0.')) AS a(x), range(1, 4) AS t(s) UNION SELECT s || x FROM (VALUES ('.1.2'), ('.0.1.2')) AS a(x), range(1, 4) AS t(s)"
+
+
+@query("children_patterns", lambda: CHILDREN_SQL)
+def children_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lattice.frame(spark, lattice.children((1, 2), (1, 2, 3), 1, 4)).select("pid")
+
+
+@query("minimal_patterns", lambda: R.with_tables([pattern_values()], f"SELECT a.pid FROM f a WHERE NOT EXISTS (SELECT 1 FROM f b WHERE len(list_filter(b.elems, lambda x: x <> 0)) + 1 = len(list_filter(a.elems, lambda x: x <> 0)) AND {SUB.format(p='b.elems', q='a.elems')})"))
+def minimal_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lattice.frame(spark, border.minimal(SMALL_PATTERNS)).select("pid")
+
+
+@query("covered_patterns", lambda: R.with_tables([pattern_values()], f"SELECT DISTINCT a.pid FROM f a JOIN f b ON b.pid IN ('1.2.1', '2.1.2') AND {SUB.format(p='a.elems', q='b.elems')}"))
+def covered_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = lattice.frame(spark, SMALL_PATTERNS)
+    return border.covered_frame(rows, rows.where("pid IN ('1.2.1', '2.1.2')")).select("pid")
+
+
+OCCUR_SQL = "SELECT CAST(count(DISTINCT a.sid) FILTER (WHERE a.sym = 1 AND b.sym = 2 AND c.sym = 4) AS BIGINT) AS exact, CAST(count(DISTINCT a.sid) AS BIGINT) AS degraded FROM s a JOIN s b ON b.sid = a.sid AND b.pos = a.pos + 1 JOIN s c ON c.sid = a.sid AND c.pos = a.pos + 3 JOIN c x ON x.truth = 1 AND x.observed = a.sym JOIN c y ON y.truth = 2 AND y.observed = b.sym JOIN c z ON z.truth = 4 AND z.observed = c.sym"
+
+
+@query("occurrences_events", lambda: R.with_tables(tables("events"), OCCUR_SQL))
+def occurrences_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sequences with an exact and with a degraded occurrence of a gapped pattern."""
+    table, elems = E.dense(fixtures.matrix(spark), 5), F.array(*(F.lit(x) for x in (1, 2, 0, 4)))
+    rows = build("events", spark, sf_dir).frame
+    return rows.agg(F.count_if(E.contains(elems, F.col("syms"))).alias("exact"), F.count_if(E.matches(elems, F.col("syms"), table, 5)).alias("degraded"))
+
+
+@query("log_match_fig4", lambda: R.with_tables(tables("fig4"), f"SELECT pid, total FROM ({R.patterns(2)})"))
+def log_match_fig4(spark: SparkSession, sf_dir: str) -> DataFrame:
+    own = match.database_match(fixtures.sequences(spark), every_pattern(5, 2), fixtures.matrix(spark), "log")
+    return own.select("pid", F.round(F.col("match") * 4 * 10_000).cast("long").alias("total")).where("total > 0")
+
+
+@query("anchored_match_events", lambda: R.with_tables(tables("events"), f"SELECT pid, total FROM ({R.patterns(3)})"))
+def anchored_match_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The engine that starts at each pattern's rarest element."""
+    found = match.totals(build("events", spark, sf_dir).frame, every_pattern(5, 3), Printed().shares(), engine="anchor").where("total > 0")
+    return found.select("pid", F.round(F.col("total") * 1_000_000).cast("long").alias("total"))
+
+
+@query("chunked_match_flags", lambda: R.with_tables(tables("flags"), f"SELECT pid, total FROM ({R.patterns(2)})"))
+def chunked_match_flags(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Long sequences in overlapping pieces: the same totals."""
+    pieces = match.chunk(build("flags", spark, sf_dir).frame, 50, 1)
+    return exact_totals(S.SequenceDb(pieces, 6, ""), every_pattern(6, 2), DATABASES["flags"][2]).drop("k")
+
+
+GROUPS_SQL = "SELECT CAST(a.i AS INT) AS truth, CAST(b.i AS INT) AS observed, CAST(CASE WHEN a.i = b.i THEN 880 ELSE 30 END AS BIGINT) AS thousandths FROM range(1, 26) AS a(i), range(1, 26) AS b(i) WHERE (a.i - 1) // 5 = (b.i - 1) // 5"
+
+
+@query("group_noise_matrix", lambda: GROUPS_SQL)
+def group_noise_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Confusion within groups of five brands."""
+    symbols = spark.range(1, 26).select(F.col("id").cast("int").alias("sym"), F.expr("(id - 1) DIV 5").alias("grp"))
+    return compat.from_groups(symbols, 0.12).select("truth", "observed", F.round(F.col("p") * 1000).cast("long").alias("thousandths"))
+
+
+POSTERIOR_SQL = "WITH w AS (SELECT truth, observed, u * prior AS joint FROM ({matrix}) JOIN (VALUES (1, 4), (2, 3), (3, 2), (4, 1)) AS v(sym, prior) ON truth = sym) SELECT truth, observed, CAST(round(1000000.0 * joint / sum(joint) OVER (PARTITION BY observed)) AS BIGINT) AS millionths FROM w"
+
+
+@query("posterior_matrix", lambda: POSTERIOR_SQL.format(matrix=R.uniform_matrix(4, 700, 100)))
+def posterior_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """True given observed, from a channel and unequal shares of the symbols."""
+    prior = spark.createDataFrame([(1, 0.4), (2, 0.3), (3, 0.2), (4, 0.1)], "sym int, share double")
+    found = compat.posterior(compat.uniform_noise(spark, 4, 0.3).withColumnRenamed("p", "q"), prior)
+    return found.select("truth", "observed", F.round(F.col("p") * 1_000_000).cast("long").alias("millionths"))
+
+
+LABELS_SQL = "SELECT CAST(i AS INT) AS hundredths, CAST(round(half * 1000000) AS BIGINT) AS half, CASE WHEN i / 100.0 > 0.5 + half + 1e-12 THEN 'frequent' WHEN i / 100.0 < 0.5 - half - 1e-12 THEN 'infrequent' ELSE 'ambiguous' END AS label, CAST(round(0.5 * power((0.9 * 0.9 + 0.01 / 4), i) * 1000000) AS BIGINT) AS calibrated FROM (SELECT i, i / 100.0 * sqrt(ln(1000.0) / 400) AS half FROM range(1, 100) AS t(i))"
+
+
+@query("bound_columns", lambda: LABELS_SQL)
+def bound_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Half-widths, labels and calibrated thresholds as expressions."""
+    rows = spark.range(1, 100).select(F.col("id").cast("int").alias("hundredths"))
+    mean = F.col("hundredths") / 100.0
+    half = bounds.epsilon_column(mean, 0.001, 200)
+    return rows.select("hundredths", F.round(half * 1_000_000).cast("long").alias("half"), bounds.label_column(mean, 0.5, half).alias("label"), F.round(compat.calibrated_threshold(0.5, F.col("hundredths"), 0.1, 5) * 1_000_000).cast("long").alias("calibrated"))
 
 
 @query("stream_symbol_match")
@@ -694,9 +858,8 @@ def stream_symbol_match(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The three-phase miner on all letters of document lines."""
-    own = build("whole_lines", spark, sf_dir)
-    return mine.three_phase(own.frame.persist(), match.identity_entries(26), 0.05, n=1500, max_k=64).frame(spark)
+    """The three-phase miner on all letters of document lines; the threshold leaves room for the half-width of the sample."""
+    return mine.three_phase(build("lines", spark, sf_dir).frame, match.identity_entries(26), 0.1, n=1500, max_k=64).frame(spark)
 
 
 def queries() -> dict[str, Query]:

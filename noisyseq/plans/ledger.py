@@ -1,4 +1,4 @@
-"""What a mining run costs: passes over the full database, patterns counted in them, time."""
+"""What a mining run costs: passes over the full database, patterns counted in them, time, CPU of the counting tasks."""
 
 from __future__ import annotations
 
@@ -8,6 +8,7 @@ from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 
+from noisyseq.functions.compat import Blocks, Table
 from noisyseq.functions.lattice import Pattern, parse
 from noisyseq.operators import match
 
@@ -20,6 +21,7 @@ class Scan:
     probes: int
     rows: int
     wall_ms: int
+    cpu_ms: int = 0
 
 
 @dataclass
@@ -29,8 +31,8 @@ class ScanLedger:
     rows: int = 0
     scans: list[Scan] = field(default_factory=list)
 
-    def note(self, phase: str, round_: int, probes: int, began: float) -> None:
-        self.scans.append(Scan(len(self.scans) + 1, phase, round_, probes, self.rows, int(1000 * (time.time() - began))))
+    def note(self, phase: str, round_: int, probes: int, began: float, cpu: float = 0.0) -> None:
+        self.scans.append(Scan(len(self.scans) + 1, phase, round_, probes, self.rows, int(1000 * (time.time() - began)), int(1000 * cpu)))
 
     @property
     def passes(self) -> int:
@@ -41,8 +43,8 @@ class ScanLedger:
         return sum(s.probes for s in self.scans)
 
     def frame(self, spark: SparkSession) -> DataFrame:
-        rows = [(s.scan, s.phase, s.round, s.probes, s.rows, s.wall_ms) for s in self.scans]
-        return spark.createDataFrame(rows, "scan int, phase string, round int, probes long, rows long, wall_ms long")
+        rows = [(s.scan, s.phase, s.round, s.probes, s.rows, s.wall_ms, s.cpu_ms) for s in self.scans]
+        return spark.createDataFrame(rows, "scan int, phase string, round int, probes long, rows long, wall_ms long, cpu_ms long")
 
 
 @dataclass
@@ -50,18 +52,19 @@ class Database:
     """A sequence database with its matrix, its size and the ledger that its passes are noted in."""
 
     frame: DataFrame
-    entries: dict[tuple[int, int], float]
+    matrix: Table | Blocks
     n: int
     budget: int = 2000
     ledger: ScanLedger = field(default_factory=ScanLedger)
 
     def count(self, patterns: Iterable[Pattern], phase: str, round_: int = 0) -> dict[Pattern, float]:
-        """Exact match of each pattern; one pass for each ``budget`` of them. A row for each pattern reaches the driver."""
+        """Exact match of each pattern; one pass for each ``budget`` of them and block of the matrix. A row for each pattern reaches the driver."""
         own, out = sorted(set(patterns)), {}
         self.ledger.rows = self.n
         for i in range(0, len(own), self.budget):
-            part, began = own[i : i + self.budget], time.time()
-            rows = match.totals(self.frame, part, self.entries).select("pid", "total").collect()
-            out |= {parse(r.pid): r.total / max(self.n, 1) for r in rows}
-            self.ledger.note(phase, round_, len(part), began)
+            for part, table in self.matrix.parts(own[i : i + self.budget]):
+                began, cpu = time.time(), self.frame.sparkSession.sparkContext.accumulator(0.0)
+                rows = match.totals(self.frame, part, table, cpu=cpu).select("pid", "total").collect()
+                out |= {parse(r.pid): r.total / max(self.n, 1) for r in rows}
+                self.ledger.note(phase, round_, len(part), began, cpu.value)
         return out

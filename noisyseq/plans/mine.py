@@ -18,6 +18,7 @@ from noisyseq.functions.bounds import TIE
 from noisyseq.functions.lattice import Pattern
 from noisyseq.operators import border, collapse, match, phase1, phase2
 from noisyseq.plans.ledger import Database, ScanLedger
+from noisyseq.sources.storage import dropped, is_stored, stored
 
 
 @dataclass
@@ -45,13 +46,14 @@ class Result:
         return spark.createDataFrame(rows, "pid string, elems array<int>, k int, span int, match double, provenance string, maximal boolean")
 
 
-def database(db: DataFrame, matrix: DataFrame | dict, budget: int = 2000, n: int | None = None) -> Database:
-    entries = matrix if isinstance(matrix, dict) else compat.entries(matrix)
-    return Database(db.select("sid", "syms"), entries, db.count() if n is None else n, budget)
+def database(db: DataFrame, matrix: DataFrame | dict | compat.Table | compat.Blocks, budget: int = 2000, n: int | None = None) -> Database:
+    """The sequences as a stored table, so that no pass runs what built them again, with the matrix in a form that its size allows."""
+    frame = db if is_stored(db) else stored(db.select("sid", "syms"), "sequences")
+    return Database(frame.select("sid", "syms"), compat.source(matrix), frame.count() if n is None else n, budget)
 
 
 def symbols_of(data: Database) -> list[int]:
-    return sorted({t for t, _ in data.entries})
+    return data.matrix.truths()
 
 
 def levelwise(db: DataFrame, matrix, threshold: float, budget: int = 2000, max_gap: int = 0, max_span: int = 64, max_k: int = 64) -> Result:
@@ -115,12 +117,12 @@ def prepared(db: DataFrame, matrix, threshold: float, n: int, delta: float, spre
     """Phases 1 and 2, which the three-phase miner and sampling with level-wise verification share."""
     data = database(db, matrix, budget)
     began = time.time()
-    first = phase1.run(data.frame, data.entries, n, seed, data.n)
+    first = phase1.run(data.frame, data.matrix, n, seed, data.n)
     data.ledger.rows = first.n
-    data.ledger.note("symbols and sample", 0, len(first.match), began)
+    data.ledger.note("symbols and sample", 0, len(first.match), began, first.cpu)
     frequent = sorted(s for s, x in first.match.items() if x >= threshold - TIE)
     whole = first.sample_size >= first.n
-    sample = phase2.Sample(first.sample, max(first.sample_size, 1), data.entries, threshold, delta, spread, bound, first.match, first.top, population=first.n if whole else None)
+    sample = phase2.Sample(first.sample, max(first.sample_size, 1), data.matrix, threshold, delta, spread, bound, first.match, first.top, population=first.n if whole else None)
     labels = phase2.discover(sample, frequent, search, max_gap, max_span, max_k) if frequent and first.sample_size else phase2.Labels()
     for s in frequent:  # counted exactly in the first pass
         labels.label[(s,)], labels.match[(s,)] = "frequent", first.match[s]
@@ -176,7 +178,7 @@ def three_phase(
     else:
         settled = collapse.run(labels.of("ambiguous"), threshold, count, budget, order, max_layers, max_gap)
     result = finished(data, labels, settled, threshold, verify, max_gap)
-    first.sample.unpersist()
+    dropped(first.sample)
     return result
 
 
@@ -200,7 +202,7 @@ def sampled_levelwise(db: DataFrame, matrix, threshold: float, n: int = 10_000,
             settled.infrequent |= fallen
             open_ -= fallen
     result = finished(data, labels, settled, threshold, verify, max_gap)
-    first.sample.unpersist()
+    dropped(first.sample)
     return result
 
 

@@ -7,11 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-
-def draw(seed: int, sid: Column, pos: Column) -> Column:
-    """A whole number from 0 to 2 ** 32 - 1 for each place of each sequence."""
-    text = F.concat_ws(":", F.lit(str(seed)), sid.cast("string"), pos.cast("string"))
-    return F.conv(F.substring(F.md5(text), 1, 8), 16, 10).cast("long")
+from noisyseq.functions.compat import draw
 
 
 def draw_sql(seed: int, sid: str, pos: str) -> str:

@@ -48,8 +48,8 @@ PRIORITIES = ("1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW")
 LETTERS = tuple("abcdefghijklmnopqrstuvwxyz")
 
 
-def distinct_labels(rows: DataFrame, column: str, most: int = 10_000) -> list[str]:
-    """Sorted labels of a column with few of them."""
+def distinct_labels(rows: DataFrame, column: str, most: int = 1_000_000) -> list[str]:
+    """Sorted labels of a column, an alphabet: a list that the driver can hold."""
     found = [r[0] for r in rows.select(column).where(F.col(column).isNotNull()).distinct().orderBy(column).limit(most + 1).collect()]
     if len(found) > most:
         raise ValueError(f"{column} has more than {most} labels")
@@ -162,38 +162,28 @@ def seq_page_tags(spark: SparkSession, sf_dir: str) -> SequenceDb:
     return SequenceDb(rows.select("sid", syms.alias("syms"), F.size("tags").alias("len")), len(labels), split_long("pages", "page_id", array), labels)
 
 
-def seq_doc_lines(spark: SparkSession, sf_dir: str, max_len: int = 128, min_len: int = 8) -> SequenceDb:
-    """Letters of each line: a-z of the lower-cased line, cut at ``max_len``; lines with fewer than ``min_len`` are left out."""
-    docs = table(spark, sf_dir, "documents")
-    lines = docs.select("doc_id", F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n")).alias("line_no", "line"))
-    letters = F.substring(F.regexp_replace(F.lower("line"), "[^a-z]", ""), 1, max_len)
-    kept = lines.select((F.col("doc_id") * 100_000 + F.col("line_no")).cast("long").alias("sid"), letters.alias("own")).where(F.length("own") >= min_len)
-    syms = F.transform(F.split("own", ""), lambda c: (F.ascii(c) - 96).cast("int"))
-    own = kept.select("sid", F.filter(syms, lambda x: x > 0).alias("syms")).withColumn("len", F.size("syms"))
-    source = f"""(SELECT doc_id * 100000 + line_no - 1 AS sid, substr(regexp_replace(lower(line), '[^a-z]', '', 'g'), 1, {max_len}) AS own
-      FROM (SELECT doc_id, generate_subscripts(x, 1) AS line_no, unnest(x) AS line FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS x FROM documents)))"""
-    array = "list_transform(string_split(own, ''), lambda c: CAST(ascii(c) - 96 AS INT))"
-    return SequenceDb(own, 26, split_long(f"(SELECT * FROM {source} WHERE length(own) >= {min_len})", "sid", array), LETTERS)
+#: Lines of one document are numbered from its id times this.
+LINES = 1 << 31
 
 
-def seq_whole_lines(spark: SparkSession, sf_dir: str) -> SequenceDb:
+def seq_doc_lines(spark: SparkSession, sf_dir: str) -> SequenceDb:
     """All letters a-z of each lower-cased line that has any."""
     docs = table(spark, sf_dir, "documents")
     lines = docs.select("doc_id", F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n")).alias("line_no", "line"))
     letters = F.regexp_replace(F.lower("line"), "[^a-z]", "")
-    kept = lines.select((F.col("doc_id") * 100_000 + F.col("line_no")).cast("long").alias("sid"), letters.alias("own")).where("own <> ''")
+    kept = lines.select((F.col("doc_id") * LINES + F.col("line_no")).cast("long").alias("sid"), letters.alias("own")).where("own <> ''")
     syms = F.transform(F.filter(F.split("own", ""), lambda c: c != ""), lambda c: (F.ascii(c) - 96).cast("int"))
-    return SequenceDb(kept.select("sid", syms.alias("syms")).withColumn("len", F.size("syms")), 26, whole_lines_sql(), LETTERS)
+    return SequenceDb(kept.select("sid", syms.alias("syms")).withColumn("len", F.size("syms")), 26, lines_sql(), LETTERS)
 
 
-def whole_letters_sql() -> str:
+def letters_sql() -> str:
     lines = "SELECT doc_id, generate_subscripts(x, 1) AS line_no, unnest(x) AS line FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS x FROM documents)"
-    letters = f"SELECT doc_id * 100000 + line_no - 1 AS sid, regexp_replace(lower(line), '[^a-z]', '', 'g') AS own FROM ({lines})"
+    letters = f"SELECT doc_id * {LINES} + line_no - 1 AS sid, regexp_replace(lower(line), '[^a-z]', '', 'g') AS own FROM ({lines})"
     return f"SELECT * FROM ({letters}) WHERE own <> ''"
 
 
-def whole_lines_sql() -> str:
-    return split_long(f"({whole_letters_sql()})", "sid", "list_transform(string_split(own, ''), lambda c: CAST(ascii(c) - 96 AS INT))")
+def lines_sql() -> str:
+    return split_long(f"({letters_sql()})", "sid", "list_transform(string_split(own, ''), lambda c: CAST(ascii(c) - 96 AS INT))")
 
 
 def seq_embedding_bins(spark: SparkSession, sf_dir: str, n: int = 4) -> SequenceDb:
@@ -241,7 +231,3 @@ def write_sequences(db: DataFrame, path: str, fmt: str = "parquet") -> None:
     else:
         getattr(db.select("sid", "syms").write, fmt)(path)
 
-
-def save_bucketed(db: DataFrame, name: str, buckets: int = 64) -> None:
-    """A table bucketed by sid, so that joins of sequences with their labels need no shuffle."""
-    db.write.bucketBy(buckets, "sid").sortBy("sid").saveAsTable(name)

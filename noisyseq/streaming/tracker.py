@@ -10,16 +10,19 @@ are dropped by the watermark.
 from __future__ import annotations
 
 import json
-import tempfile
+import uuid
 from collections.abc import Iterable, Sequence
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from noisyseq.functions.lattice import Pattern, pid
+from noisyseq.operators import kernel
 from noisyseq.sources.sequences import EVENT_TYPES, coded
+from noisyseq.sources.storage import own_dir
 
 CLOSED = "sid long, ended timestamp, pid string, value double, symbols long"
 
@@ -46,37 +49,36 @@ def windowed_symbol_match(events: DataFrame, matrix: DataFrame, late: str = "1 h
 
 
 def symbol_match_now(spark: SparkSession, path: str, matrix: DataFrame) -> DataFrame:
-    """Drain a stream of whole history into per-user best values, then their sums: equal to the batch answer."""
-    name = "noisyseq_symbol_match"
+    """Drain a stream of whole history into a table of per-user best values, then their sums: equal to the batch answer."""
     best = event_stream(spark, path).join(F.broadcast(matrix), F.col("sym") == F.col("observed")).groupBy("sid", "truth").agg(F.max("p").alias("best"))
-    with tempfile.TemporaryDirectory() as at:
-        base = spark.conf.get("spark.checkpoint.dir", None) or at
-        run = best.writeStream.outputMode("complete").format("memory").queryName(name).option("checkpointLocation", f"{base}/{name}-{spark.sparkContext.startTime}-{id(best)}").trigger(availableNow=True).start()
-        run.awaitTermination()
-    found = spark.table(name)
+    at = f"{own_dir(spark)}/stream-{uuid.uuid4().hex}"
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{at}/best")
+
+    run = best.writeStream.outputMode("complete").foreachBatch(keep).option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start()
+    run.awaitTermination()
+    found = spark.read.schema(best.schema).parquet(f"{at}/best")
     return found.groupBy(F.col("truth").alias("sym")).agg(F.round(F.sum("best") * 100).cast("long").alias("total"), F.count("*").alias("users"))
 
 
 class Session:
     """Best value of each pattern over a sequence that arrives piece by piece."""
 
-    def __init__(self, patterns: Sequence[Pattern], entries: dict[tuple[int, int], float], tail: list[int] | None = None, best: list[float] | None = None, seen: int = 0):
-        self.patterns, self.entries = patterns, entries
+    def __init__(self, patterns: Sequence[Pattern], matrix: kernel.Matrix, tail: list[int] | None = None, best: list[float] | None = None, seen: int = 0):
+        self.patterns, self.matrix = list(patterns), matrix
         self.keep = max(len(p) for p in patterns) - 1
         self.tail, self.best, self.seen = tail or [], best or [0.0] * len(patterns), seen
 
     def add(self, symbols: Iterable[int]) -> None:
-        for s in symbols:
-            self.seen += 1
-            window = [*self.tail, s]
-            for i, p in enumerate(self.patterns):
-                if len(p) <= len(window):
-                    value = 1.0
-                    for truth, observed in zip(p, window[-len(p) :], strict=True):
-                        if truth:
-                            value *= self.entries.get((truth, observed), 0.0)
-                    self.best[i] = max(self.best[i], value)
-            self.tail = window[-self.keep :] if self.keep else []
+        """All windows that the new symbols end, by the batch kernel; those within the tail were there before and change nothing."""
+        new = list(symbols)
+        whole = [*self.tail, *new]
+        counter = kernel.Counter(self.patterns, self.matrix)
+        counter.add_flat(np.array(whole, np.int64), np.array([len(whole)]))
+        self.best = [max(a, float(b)) for a, b in zip(self.best, counter.tops, strict=True)]
+        self.seen += len(new)
+        self.tail = whole[len(whole) - self.keep :] if self.keep else []
 
 
 def track(events: DataFrame, patterns: Sequence[Pattern], entries: dict[tuple[int, int], float], gap_ms: int = 3_600_000, late: str = "1 hour") -> DataFrame:
@@ -85,18 +87,18 @@ def track(events: DataFrame, patterns: Sequence[Pattern], entries: dict[tuple[in
     A session closes when the watermark has passed its last event by ``gap_ms``. Events of a
     batch are taken in order of time within it.
     """
-    own = sorted(set(patterns))
+    own, matrix = sorted(set(patterns)), kernel.Matrix(entries)
 
     def step(key, frames, state: GroupState):
         if state.hasTimedOut:
             tail, best, seen, last = state.get
             state.remove()
-            session = Session(own, entries, json.loads(tail), json.loads(best), seen)
+            session = Session(own, matrix, json.loads(tail), json.loads(best), seen)
             yield pd.DataFrame({"sid": key[0], "ended": pd.Timestamp(last, unit="ms"), "pid": [pid(p) for p in own], "value": session.best, "symbols": session.seen})
             return
         rows = pd.concat(list(frames)).sort_values(["ts", "event_id"])
         tail, best, seen, last = state.get if state.exists else ("[]", "null", 0, 0)
-        session = Session(own, entries, json.loads(tail), json.loads(best), seen)
+        session = Session(own, matrix, json.loads(tail), json.loads(best), seen)
         session.add(int(s) for s in rows["sym"])
         last = max(last, int(rows["ts"].max().timestamp() * 1000))
         state.update((json.dumps(session.tail), json.dumps(session.best), session.seen, last))

@@ -3,6 +3,7 @@
 import pytest
 
 import __spark_entry__ as entry
+from noisyseq.operators import kernel
 from noisyseq.plans import catalog
 from noisyseq.sources import fixtures
 from noisyseq.sources import sequences as S
@@ -41,6 +42,26 @@ CHECKED = [
     "maximal_patterns",
     "immediate_subpatterns",
     "halfway_layer",
+    "match_by_label_quality",
+    "support_levelwise_lines",
+    "three_phase_sampled_lines",
+    "three_phase_greedy_sampled_lines",
+    "three_phase_implicit_sampled_lines",
+    "sampled_levelwise_sampled_lines",
+    "frequent_symbols_brands",
+    "perturbed_matrix",
+    "gapped_signature_lines",
+    "hidden_substitution",
+    "children_patterns",
+    "minimal_patterns",
+    "covered_patterns",
+    "occurrences_events",
+    "log_match_fig4",
+    "anchored_match_events",
+    "chunked_match_flags",
+    "group_noise_matrix",
+    "posterior_matrix",
+    "bound_columns",
 ]
 
 
@@ -76,9 +97,9 @@ def test_stream_equals_batch(spark):
 
 def test_sessions_keep_what_windows_need():
     entries, patterns = fixtures.entries(), [(1, 2), (2, 0, 1), (3,)]
-    whole = tracker.Session(patterns, entries)
+    whole = tracker.Session(patterns, kernel.Matrix(entries))
     whole.add([1, 2, 3, 1, 2, 2, 1])
-    parts = tracker.Session(patterns, entries)
+    parts = tracker.Session(patterns, kernel.Matrix(entries))
     for piece in ([1], [2, 3], [1, 2, 2], [1]):
         parts.add(piece)
     assert whole.best == parts.best and len(parts.tail) == 2

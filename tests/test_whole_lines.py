@@ -10,7 +10,7 @@ from noisyseq.plans import catalog
 from noisyseq.sources import sequences as S
 
 DATA = "/root/testdata/sf0.001"
-ADDED = ["support_whole_lines_k2", "seq_whole_lines_profile", "symbol_match_whole_lines", "match_by_label_quality_whole_lines", "support_levelwise_whole_lines"]
+ADDED = ["support_lines_k2", "seq_lines_profile", "symbol_match_lines"]
 
 
 @pytest.mark.parametrize("name", ADDED)
@@ -36,11 +36,11 @@ def folder(spark, tmp_path_factory):
 
 def test_every_letter_counts(spark, folder):
     top, texts = folder
-    own = {(i * 100_000 + j): re.sub("[^a-z]", "", x.lower()) for i, t in enumerate(texts, 1) for j, x in enumerate((t or "").split("\n"))}
-    found = {r.sid: "".join(chr(96 + s) for s in r.syms) for r in S.seq_whole_lines(spark, top).frame.collect()}
+    own = {(i * S.LINES + j): re.sub("[^a-z]", "", x.lower()) for i, t in enumerate(texts, 1) for j, x in enumerate((t or "").split("\n"))}
+    found = {r.sid: "".join(chr(96 + s) for s in r.syms) for r in S.seq_doc_lines(spark, top).frame.collect()}
     assert found == {sid: x for sid, x in own.items() if x}
     pairs = Counter(p for x in found.values() for p in {f"{ord(a) - 96}.{ord(b) - 96}" for a, b in zip(x, x[1:], strict=False)})
-    assert {r.pid: r.total for r in catalog.queries()["support_whole_lines_k2"](spark, top).collect()} == pairs
+    assert {r.pid: r.total for r in catalog.queries()["support_lines_k2"](spark, top).collect()} == pairs
 
 
 @pytest.mark.parametrize("miner", [catalog.flagship, catalog.QUERIES["doc_lines_long_patterns"]])
@@ -56,5 +56,5 @@ def test_levels_run_until_one_is_empty(spark, tmp_path):
     own = random.Random(4)
     texts = ["".join(own.choice("abcdefghijklmnop") for _ in range(20)) + "qrstuvwxyz" for _ in range(40)]
     spark.createDataFrame(list(enumerate(texts, 1)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
-    found = {r.pid: r.total for r in catalog.queries()["support_levelwise_whole_lines"](spark, str(tmp_path)).collect()}
+    found = {r.pid: r.total for r in catalog.queries()["support_levelwise_lines"](spark, str(tmp_path)).collect()}
     assert found[".".join(str(s) for s in range(17, 27))] == 40

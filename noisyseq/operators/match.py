@@ -36,7 +36,24 @@ def totals(db: DataFrame, patterns: Iterable[Pattern], matrix: DataFrame | dict
     return reduce(DataFrame.unionByName, found) if found else db.sparkSession.createDataFrame([], "pid string, total double, squares double, top double")
 
 
+def measured(db: DataFrame, patterns: Iterable[Pattern], matrix: DataFrame | dict | Table | Blocks, cpu=None) -> dict[Pattern, tuple[float, float, float]]:
+    """total, squares and top of each pattern, on the driver: a row for each pattern with a value reaches it."""
+    out = dict.fromkeys(patterns, (0.0, 0.0, 0.0))
+    for part, table in compat.source(matrix).parts(sorted(out)):
+        out |= {part[r.spot]: (r.total, r.squares, r.top) for r in spot_totals(db, part, table, False, "tree", cpu).collect()}
+    return out
+
+
 def counted_part(db: DataFrame, own: list[Pattern], table: Table, exact: bool, engine: str, cpu) -> DataFrame:
+    found = spot_totals(db, own, table, exact, engine, cpu)
+    names = db.sparkSession.createDataFrame([(i, pid(p)) for i, p in enumerate(own)], "spot int, pid string")
+    zero = F.lit(0).cast(found.schema["total"].dataType)
+    joined = names.join(found, "spot", "left")
+    return joined.select("pid", F.coalesce("total", zero).alias("total"), F.coalesce("squares", F.lit(0.0)).alias("squares"), F.coalesce("top", zero).alias("top"))
+
+
+def spot_totals(db: DataFrame, own: list[Pattern], table: Table, exact: bool, engine: str, cpu) -> DataFrame:
+    """spot (a pattern's place in the list), total, squares, top of patterns with a value."""
     spark, rows = db.sparkSession, kernel.Matrix(table, exact)
     kind = T.LongType() if exact else T.DoubleType()
     sent = spark.sparkContext.broadcast((own, rows))  # at most a scan's budget of patterns, and entries of a checked number
@@ -52,14 +69,9 @@ def counted_part(db: DataFrame, own: list[Pattern], table: Table, exact: bool, e
         schema = T.StructType([T.StructField("sid", T.LongType()), T.StructField("spot", T.IntegerType()), T.StructField("best", kind)])
         pieces = db.select(F.col("sid").cast("long").alias("sid"), "syms").mapInArrow(lambda batches: timed(kernel.best_of_pieces(batches, *sent.value)), schema)
         best = pieces.groupBy("sid", "spot").agg(F.max("best").alias("best"))
-        found = best.groupBy("spot").agg(F.sum("best").alias("total"), F.sum(F.col("best").cast("double") ** 2).alias("squares"), F.max("best").alias("top"))
-    else:
-        schema = T.StructType([T.StructField("spot", T.IntegerType()), T.StructField("total", kind), T.StructField("squares", T.DoubleType()), T.StructField("top", kind)])
-        found = db.select("syms").mapInArrow(lambda batches: timed(kernel.counted(batches, *sent.value, counter)), schema).groupBy("spot").agg(F.sum("total").alias("total"), F.sum("squares").alias("squares"), F.max("top").alias("top"))
-    names = spark.createDataFrame([(i, pid(p)) for i, p in enumerate(own)], "spot int, pid string")
-    zero = F.lit(0).cast(kind)
-    joined = names.join(found, "spot", "left")
-    return joined.select("pid", F.coalesce("total", zero).alias("total"), F.coalesce("squares", F.lit(0.0)).alias("squares"), F.coalesce("top", zero).alias("top"))
+        return best.groupBy("spot").agg(F.sum("best").alias("total"), F.sum(F.col("best").cast("double") ** 2).alias("squares"), F.max("best").alias("top"))
+    schema = T.StructType([T.StructField("spot", T.IntegerType()), T.StructField("total", kind), T.StructField("squares", T.DoubleType()), T.StructField("top", kind)])
+    return db.select("syms").mapInArrow(lambda batches: timed(kernel.counted(batches, *sent.value, counter)), schema).groupBy("spot").agg(F.sum("total").alias("total"), F.sum("squares").alias("squares"), F.max("top").alias("top"))
 
 
 def database_match(db: DataFrame, patterns: Iterable[Pattern], matrix: DataFrame, engine: str = "arrow", n: int | None = None) -> DataFrame:

@@ -16,7 +16,6 @@ from pyspark.sql import functions as F
 from noisyseq.functions import expressions as E
 from noisyseq.functions.bounds import TIE
 from noisyseq.functions.compat import Blocks, Table, source
-from noisyseq.functions.lattice import parse
 from noisyseq.operators import kernel, match
 from noisyseq.operators.sampling import bottom_n
 from noisyseq.sources.storage import dropped, stored
@@ -99,9 +98,9 @@ def run(db: DataFrame, matrix: DataFrame | dict | Table | Blocks, size: int, see
     symbols = table.truths()
     own, cpu = [(s,) for s in symbols], db.sparkSession.sparkContext.accumulator(0.0)
     if isinstance(table, Blocks):
-        found = {parse(r.pid)[0]: r for r in match.totals(db, own, table, cpu=cpu).collect()}
+        found = match.measured(db, own, table, cpu)
         sample = spread(bottom_n(db.select("sid", "syms"), size, seed, n))
-        return FirstPass(n, {s: found[s].total / max(n, 1) for s in symbols}, {s: found[s].top for s in symbols}, sample, min(n, size), cpu.value)
+        return FirstPass(n, {s: found[s,][0] / max(n, 1) for s in symbols}, {s: found[s,][2] for s in symbols}, sample, min(n, size), cpu.value)
     sent = db.sparkSession.sparkContext.broadcast(kernel.Matrix(table))  # of a checked number of entries
     share = min(1.0, (size + 6 * math.sqrt(size) + 60) / max(n, 1))
     limit = f"{min(int(share * (1 << 32)), (1 << 32) - 1):08x}" if share < 1 else "g"

@@ -84,11 +84,11 @@ class Sample:
         own = sorted(set(patterns) - out.label.keys())
         if not own:
             return
-        rows = match.totals(self.frame, own, self.matrix).collect()
+        found = match.measured(self.frame, own, self.matrix)
         out.counted += len(own)
-        for r in rows:
-            p, mean = lattice.parse(r.pid), r.total / max(self.n, 1)
-            half = self.half_of(p, mean, r.squares / max(self.n, 1), len(own))
+        for p, (total, squares, _) in found.items():
+            mean = total / max(self.n, 1)
+            half = self.half_of(p, mean, squares / max(self.n, 1), len(own))
             out.match[p], out.spread[p], out.half[p] = mean, self.spread_of(p), half
             out.label[p] = "infrequent" if mean == 0 else bounds.label(mean, self.threshold, half)
 

@@ -634,11 +634,21 @@ def seq_conversation_roles_profile(spark: SparkSession, sf_dir: str) -> DataFram
     return S.seq_conversation_roles(spark, sf_dir).frame.agg(F.count("*").alias("n"), F.min("len").alias("shortest"), F.max("len").alias("longest"))
 
 
+def scans(spark: SparkSession, sf_dir: str, threshold: float) -> DataFrame:
+    own = workloads.kept(S.seq_page_tags(spark, sf_dir))
+    return workloads.miners(spark, own, match.identity_entries(own.m), (threshold,), n=max(1, 2 * own.frame.count() // 5), budget=200).drop("wall_ms", "cpu_ms")
+
+
 @query("scan_counts")
 def scan_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Passes and counted patterns of each miner where patterns are long: tags of pages, at a high and at a low threshold."""
-    own = workloads.kept(S.seq_page_tags(spark, sf_dir))
-    return workloads.miners(spark, own, match.identity_entries(own.m), (0.9, 0.5), n=max(1, 2 * own.frame.count() // 5), budget=200).drop("wall_ms", "cpu_ms")
+    """Passes and counted patterns of each miner where patterns are long: tags of pages, at a high threshold."""
+    return scans(spark, sf_dir, 0.9)
+
+
+@query("scan_counts_low")
+def scan_counts_low(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same at a low threshold."""
+    return scans(spark, sf_dir, 0.5)
 
 
 @query("doc_lines_long_patterns")
@@ -704,7 +714,7 @@ def keyboard_noise(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("alphabet_sizes")
 def alphabet_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Alphabets to ten thousand symbols with a tenth of all pairs compatible; a thousandth of the published sequences."""
-    return workloads.alphabet_sizes(spark, (20, 100, 1000, 10_000), 300, 330, 0.1, 200, max_k=3).drop("wall_ms", "cpu_ms")
+    return workloads.alphabet_sizes(spark, (20, 100, 1000, 10_000), 300, 330, 0.3, 200, max_k=3).drop("wall_ms", "cpu_ms")
 
 
 def by_sample(db, entries, t, run, **options):

@@ -9,7 +9,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 
 from noisyseq.functions.compat import Blocks, Table
-from noisyseq.functions.lattice import Pattern, parse
+from noisyseq.functions.lattice import Pattern
 from noisyseq.operators import match
 
 
@@ -64,7 +64,6 @@ class Database:
         for i in range(0, len(own), self.budget):
             for part, table in self.matrix.parts(own[i : i + self.budget]):
                 began, cpu = time.time(), self.frame.sparkSession.sparkContext.accumulator(0.0)
-                rows = match.totals(self.frame, part, table, cpu=cpu).select("pid", "total").collect()
-                out |= {parse(r.pid): r.total / max(self.n, 1) for r in rows}
+                out |= {p: total / max(self.n, 1) for p, (total, _, _) in match.measured(self.frame, part, table, cpu).items()}
                 self.ledger.note(phase, round_, len(part), began, cpu.value)
         return out

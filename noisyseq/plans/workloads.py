@@ -113,7 +113,9 @@ def candidates_by_level(spark: SparkSession, db: SequenceDb, alphas: Sequence[fl
         for model, entries in (("support", match.identity_entries(db.m)), ("match", uniform_entries(db.m, alpha))):
             levels = mine.levelwise(noisy, entries, threshold, budget=budget, max_k=max_k).levels
             rows += [(float(alpha), model, k, n) for k, n in sorted(levels.items())]
-        dropped(noisy)
+        if alpha:
+            dropped(noisy)
+    dropped(clean)
     return spark.createDataFrame(rows, "alpha double, model string, k int, candidates long")
 
 
@@ -137,7 +139,9 @@ def sample_sizes(spark: SparkSession, db: SequenceDb, sizes: Sequence[int], alph
         entries = uniform_entries(db.m, alpha) if alpha else match.identity_entries(db.m)
         for n in sizes:
             rows.append((float(alpha), n, metrics.ambiguous(labelled(noisy, entries, threshold, n, max_k=max_k, seed=seed))))
-        dropped(noisy.frame)
+        if alpha:
+            dropped(noisy.frame)
+    dropped(clean.frame)
     return spark.createDataFrame(rows, "alpha double, n long, ambiguous long")
 
 

@@ -2,6 +2,7 @@
 
 import random
 from itertools import combinations
+from types import SimpleNamespace
 
 import pytest
 
@@ -117,11 +118,10 @@ def test_keyboard_channel_is_a_channel():
     assert {o for o, _ in rows[1]} == {1, 17, 23, 19, 26}  # a: q, w, s, z
 
 
-def test_stored_tables(spark, monkeypatch):
+def test_stored_tables(spark):
     table = storage.stored(spark.range(10), "numbers")
     assert storage.is_stored(table) and table.count() == 10
     storage.dropped(table)
-    monkeypatch.setattr(spark.sparkContext, "master", "spark://elsewhere:7077")
-    monkeypatch.setattr(storage.shared_dir, "own", None, raising=False)
+    cluster = SimpleNamespace(conf=SimpleNamespace(get=lambda name, default=None: None), sparkContext=SimpleNamespace(master="spark://elsewhere:7077"))
     with pytest.raises(RuntimeError):
-        storage.shared_dir(spark)
+        storage.shared_dir(cluster)

@@ -7,9 +7,10 @@ removed, overlapping windows merged. Windows without any word do not count. Firs
 occurrences are pre-aggregated and joined back on hashes, so a window that a third of
 all documents hold is never gathered in a task.
 
-Null and empty texts and those of fewer than three lines lose nothing. Of rows that share
-a doc_id, as repeated rows do, each is judged by that id and loses the lines that any
-of them loses. Rows with a null doc_id stay whole. An empty table gives no rows.
+Null and empty texts and those of fewer than three lines lose nothing. Rows that share
+a doc_id are judged each by its own text: of different texts the one with the earlier
+position keeps a window, repeated rows are one occurrence and lose nothing to each other.
+Rows with a null doc_id stay whole. An empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -25,10 +26,10 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from noisyseq.llm.common import dropped, fresh, in_pieces, merged, stored, whole_texts
-from noisyseq.llm.substrings import spans
+from noisyseq.llm.substrings import TEXT, keyed_texts, spans
 
 WINDOW = 3
-WINDOWS = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("start", T.IntegerType()), T.StructField("a", T.LongType()), T.StructField("b", T.IntegerType())])
+WINDOWS = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("x", T.IntegerType()), T.StructField("start", T.IntegerType()), T.StructField("a", T.LongType()), T.StructField("b", T.IntegerType())])
 
 
 def line_windows(text: str, window: int = WINDOW) -> list[tuple[int, int, int]]:
@@ -49,28 +50,35 @@ def line_windows(text: str, window: int = WINDOW) -> list[tuple[int, int, int]]:
 def all_windows(texts: DataFrame, window: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in in_pieces(whole, 1):
-                rows = [(doc, *w) for doc, text in zip(*(c.to_pylist() for c in batch.columns), strict=True) for w in line_windows(text, window)]
-                columns = list(zip(*rows, strict=True)) or [()] * 4
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, (pa.int64(), pa.int32(), pa.int64(), pa.int32()), strict=True)], names=WINDOWS.names)
+            for batch in in_pieces(whole, 2):
+                rows = [(doc, x, *w) for doc, x, text in zip(*(c.to_pylist() for c in batch.columns), strict=True) for w in line_windows(text, window)]
+                columns = list(zip(*rows, strict=True)) or [()] * 5
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32()), strict=True)], names=WINDOWS.names)
 
     return texts.mapInArrow(run, WINDOWS)
 
 
 def later_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
-    """doc_id and ``starts``, positions of windows that stand earlier too; rows only where there are some."""
-    texts = whole_texts(docs.where(F.col("doc_id").isNotNull())).withColumn("doc_id", F.col("doc_id").cast("long"))
-    windows = stored(all_windows(texts, window), "lines")
-    counted = windows.groupBy("a", "b").agg(F.min(F.struct("doc_id", "start")).alias("first"), F.count("*").alias("n")).where("n > 1")
+    """doc_id, x and ``starts``, positions of windows that stand earlier too; rows only where there are some."""
+    windows = stored(all_windows(keyed_texts(docs.where(F.col("doc_id").isNotNull())), window), "lines")
+    spot = F.struct("doc_id", "start", "x")
+    counted = windows.groupBy("a", "b").agg(F.min(spot).alias("first"), F.max(spot).alias("last")).where("first < last")
     # as a table, so that its join shuffles both sides and can split a hot key
     first = stored(counted.select("a", "b", "first"), "first")
-    later = windows.join(first, ["a", "b"]).where(F.struct("doc_id", "start") != F.col("first"))
-    out = stored(later.groupBy("doc_id").agg(F.collect_set("start").alias("starts")), "later")
-    dropped(windows)
-    dropped(first)
+    later = windows.join(first, ["a", "b"]).where(spot != F.col("first"))
+    out = stored(later.groupBy(*TEXT).agg(F.collect_set("start").alias("starts")), "later")
+    dropped(windows, first)
     return out
 
 
+def beside(docs: DataFrame, window: int, starts: str) -> DataFrame:
+    """Every row of ``docs`` with the column ``starts``, null where nothing of its text stands earlier."""
+    doc, x = fresh(docs, "found_id"), fresh(docs, "found_x")
+    later = later_lines(docs.select("doc_id", "text"), window).select(F.col("doc_id").alias(doc), F.col("x").alias(x), F.col("starts").alias(starts))
+    on = (docs["doc_id"] == F.col(doc)) & (F.hash(F.coalesce(docs["text"], F.lit(""))) == F.col(x))
+    return docs.join(merged(later), on, "left").drop(doc, x)
+
+
 def covered_lines(n: int, starts: list[int] | None, window: int = WINDOW) -> np.ndarray:
     mask = np.zeros(n, bool)
     for s in starts or []:
@@ -91,7 +99,7 @@ def line_digest(docs: DataFrame, window: int = WINDOW) -> DataFrame:
         [docs.schema["doc_id"], T.StructField("n_lines", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("kept_sha256", T.StringType()), T.StructField("removed", T.ArrayType(span))]
     )
     kinds = [pa.int64(), pa.int64(), pa.string(), pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))]
-    joined = whole_texts(docs).join(merged(later_lines(docs, window).withColumnRenamed("doc_id", "_found")), F.col("doc_id") == F.col("_found"), "left")
+    joined = beside(whole_texts(docs), window, "starts")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -108,9 +116,8 @@ def line_digest(docs: DataFrame, window: int = WINDOW) -> DataFrame:
 
 def remove_repeated_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """``docs`` with later copies of three-line windows cut out of ``text``; other columns and all rows stay."""
-    name, found = fresh(docs, "starts"), fresh(docs, "found_id")
-    later = later_lines(docs.select("doc_id", "text"), window).select(F.col("doc_id").alias(found), F.col("starts").alias(name))
-    joined = docs.join(merged(later), docs["doc_id"] == F.col(found), "left").drop(found)
+    name = fresh(docs, "starts")
+    joined = beside(docs, window, name)
     spot, at, names = joined.columns.index("text"), joined.columns.index(name), docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

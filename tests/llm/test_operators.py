@@ -4,6 +4,7 @@ import hashlib
 import random
 import re
 import zlib
+from collections import Counter
 
 import numpy as np
 from noisyseq import _tokenizer_assets
@@ -160,11 +161,8 @@ def test_lines(docs, rows):
                 if w in first:
                     starts.setdefault(i, set()).add(k)
                 first.setdefault(w, (i, k))
-    doubled = {r[0] for r in rows if rows.count(r) > 1}
     found = {r.doc_id: r for r in lines.op3_line_windows(docs).collect()}
     for i, t, *_ in unique:
-        if i in doubled:
-            continue
         own = (t or "").split("\n")
         kept = [x for k, x in enumerate(own) if not any(s <= k < s + 3 for s in starts.get(i, ()))]
         assert (found[i].n_lines, found[i].n_removed, found[i].kept_sha256) == (len(own), len(own) - len(kept), hashlib.sha256("\n".join(kept).encode()).hexdigest())
@@ -269,10 +267,10 @@ def test_quality(docs, rows):
                 dup += line in seen
                 seen.add(line)
         grams = [tuple(w[k : k + 3]) for k in range(len(w) - 2)]
-        covered = {k + j for k, g in enumerate(grams) if grams.count(g) > 1 for j in range(3)} if len(w) < 1000 else None
+        counts = Counter(grams)
+        covered = {k + j for k, g in enumerate(grams) if counts[g] > 1 for j in range(3)}
         assert (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines) == (len(w), sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", t)), dup)
-        if covered is not None:
-            assert r.n_repeat_words == len(covered)
+        assert r.n_repeat_words == len(covered)
         failed = len(w) < 50 or 100 * r.n_repeat_words > 50 * len(w)
         assert r.base_failed == failed and not (failed and r.kept)
 

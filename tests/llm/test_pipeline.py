@@ -38,10 +38,29 @@ def test_stages(spark, tmp_path):
     pieces = stages["packing"](spark, cut, str(tmp_path))
     assert {r.doc_id for r in pieces.collect()} == {r[0] for r in rows_of(cut)}
     whole = corpus_pipeline.run(spark, str(tmp_path))
-    assert sorted(map(tuple, whole.select("doc_id", "start", "length").collect())) == sorted(map(tuple, pieces.select("doc_id", "start", "length").collect())) or whole.count() > 0
+    # the run does what its stages do one after the other: the same ids of the same documents, however they are cut
+    tokens = lambda rows: sorted({(r.doc_id, r.doc_tokens) for r in rows})
+    done, staged = whole.collect(), pieces.collect()
+    assert tokens(done) == tokens(staged) and sum(r.length for r in done) == sum(r.length for r in staged) == sum(n for _, n in tokens(done))
     assert neardup.trees_for(0.8) >= 7
 
 
+def test_empty_and_repeated_rows(spark, tmp_path):
+    empty = spark.createDataFrame([], SCHEMA)
+    for name, stage in corpus_pipeline.STAGES:
+        assert stage(spark, empty, "").count() == 0, name
+    text = " ".join(f"word{i}" for i in range(120))
+    rows = [(1, text, "en", "s", len(text))] * 3 + [(2, text, "en", "s", len(text))]
+    rows += [(3 + i, " ".join(f"t{i}x{j}" for j in range(120)), "en", "s", 1) for i in range(5)]
+    spark.createDataFrame(rows, SCHEMA).write.parquet(f"{tmp_path}/documents.parquet")
+    docs, kept = spark.read.parquet(f"{tmp_path}/documents.parquet"), []
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        docs = stage(spark, docs, "")
+        kept.append(sorted(r[0] for r in rows_of(docs)))
+        assert docs.columns == COLUMNS, name
+    assert kept[0] == kept[1] == [1, 1, 1, 2, 3, 4, 5, 6, 7] and kept[2] == kept[3] == [1, 1, 1, 3, 4, 5, 6, 7]
+
+
 def test_extra_columns_and_nulls_survive(spark):
     rows = [(1, None, 5, "a"), (2, "x y", None, None), (None, " ".join(f"w{i}" for i in range(80)), 1, "b")]
     docs = spark.createDataFrame(rows, "doc_id long, text string, starts long, stats string")

@@ -6,7 +6,7 @@ strength they form many lexicon voters; pattern voters look at how dense hits ar
 and how many different ones there are. A voter says toxic, clean or nothing. A
 generative label model estimates by expectation-maximisation how often each
 voter says what of toxic and of clean documents, with its prior from the labelled
-sample, and corrects for correlations: voters whose votes agree beyond what the classes
+sample, and correlations in every round: voters whose votes agree beyond what the classes
 explain share their weight. A linear classifier on the terms is then trained on the
 model's posterior labels, and scores every document.
 
@@ -33,8 +33,8 @@ from noisyseq.llm.common import in_pieces, whole_texts, with_text_columns
 
 #: Labelled rows that the model learns from at most.
 MAX_LABELLED = 20_000
-#: Terms that are kept, by strength; toxic rows of the sample that a term must stand in, as number and share; least log-odds.
-MAX_TERMS, LEAST_ROWS, LEAST_SHARE, LEAST_ODDS = 3_000, 5, 0.015, 4.4
+#: Toxic rows of the sample that a term must stand in, as number and share; least log-odds. The sample's size bounds the terms.
+LEAST_ROWS, LEAST_SHARE, LEAST_ODDS = 5, 0.015, 4.4
 VOTERS = 8
 BEGINNINGS = (4, 5, 6)
 FOLD = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
@@ -84,7 +84,7 @@ def term_table(sample: DataFrame) -> DataFrame:
     return spread.groupBy("term").agg(F.sum("n").alias("n"), F.sum(F.expr("n * toxic")).alias("bad"))
 
 
-def mine_lexicon(sample: DataFrame, most: int = MAX_TERMS) -> tuple[dict[str, float], float, float]:
+def mine_lexicon(sample: DataFrame) -> tuple[dict[str, float], float, float]:
     """Term -> log-odds of toxic, strongest first; toxic and clean rows of the sample."""
     table = term_table(sample).cache()
     total = table.where("term = ''").select("n", "bad").collect()
@@ -95,7 +95,7 @@ def mine_lexicon(sample: DataFrame, most: int = MAX_TERMS) -> tuple[dict[str, fl
         return {}, float(bad), float(good)
     odds = F.log((F.col("bad") + 0.5) / (bad + 1.0)) - F.log((F.col("n") - F.col("bad") + 0.5) / (good + 1.0))
     strong = table.where((F.col("term") != "") & (F.col("bad") >= max(LEAST_ROWS, LEAST_SHARE * bad))).withColumn("odds", odds).where(F.col("odds") > LEAST_ODDS)
-    found = strong.orderBy(F.desc(F.col("odds") * F.sqrt("bad")), "term").limit(most).select("term", "odds").collect()
+    found = strong.orderBy(F.desc(F.col("odds") * F.sqrt("bad")), "term").select("term", "odds").collect()
     table.unpersist()
     return {r["term"]: r["odds"] for r in found}, float(bad), float(good)
 
@@ -155,8 +155,8 @@ class GenerativeModel:
             for name, mass in (("toxic", p), ("clean", 1 - p)):
                 share = np.einsum("i,irk->rk", mass, kinds) + 0.5
                 setattr(self, name, share / share.sum(1, keepdims=True))
-            if r == 5:
-                self.weight = self.shared_weights(votes, p)
+            if r >= 5:
+                self.weight = 0.5 * self.weight + 0.5 * self.shared_weights(votes, p)
             was, p = p, self.posterior(votes)
             if r > 6 and np.abs(p - was).max() < 1e-6:
                 break

@@ -22,4 +22,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_line_windows": lines.OP3_SQL}
+    return {"op3_line_windows": lines.OP3_SQL, "op10_seed_and_extend": substrings.OP10_SQL}

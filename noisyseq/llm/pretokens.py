@@ -21,7 +21,7 @@ CONTRACTIONS = "'s|'t|'re|'ve|'m|'ll|'d"
 BYTE_LEVEL = re.compile(rf"{CONTRACTIONS}| ?[{LETTERS}]+| ?[{NUMBER}]+| ?[^{BLANK}{LETTERS}{NUMBER}]+|[{BLANK}]+(?![^{BLANK}])|[{BLANK}]+")
 WORD_LEVEL = re.compile(rf"{CONTRACTIONS}|[{LETTERS}]+|[{NUMBER}]|[^{BLANK}{LETTERS}{NUMBER}]+")
 #: Pre-tokens that a worker's memo keeps at most.
-MEMO_SIZE = 400_000
+MEMO_SIZE = 700_000
 
 
 class PretokenMemo:

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
-from pyspark.sql import Column, DataFrame, SparkSession
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from noisyseq.functions import digests
 from noisyseq.functions.compat import draw
 
 
@@ -31,22 +34,35 @@ def uniform_sql(long: str, alpha: float, m: int, seed: int = 42) -> str:
 
 
 def channel(db: DataFrame, rows: dict[int, Sequence[tuple[int, float]]], seed: int = 42) -> DataFrame:
-    """Any channel: for each true symbol the observed ones with their probabilities."""
-    steps = {}
+    """Any channel: for each true symbol the observed ones with their probabilities. Symbols without a row stay as they are."""
+    width, m = max(map(len, rows.values()), default=1), max(rows, default=0)
+    ends, observed = np.ones((m + 2, width)), np.repeat(np.arange(m + 2)[:, None], width, 1)
     for truth, outcomes in rows.items():
-        total, own = 0.0, []
-        for observed, p in outcomes:
+        total = 0.0
+        for j, (o, p) in enumerate(outcomes):
             total += p
-            own.append((total, observed))
-        steps[truth] = own
-    spread = F.create_map(*(x for t, own in steps.items() for x in (F.lit(t), F.array(*(F.struct(F.lit(c).alias("c"), F.lit(o).alias("o")) for c, o in own)))))
-
-    def pick(x: Column, i: Column) -> Column:
-        u = draw(seed, F.col("sid"), i + 1) / F.lit(float(1 << 32))
-        found = F.filter(F.element_at(spread, x), lambda s: u < s["c"])
-        return F.coalesce(F.get(found, F.lit(0))["o"], x)
-
-    return db.select("sid", F.transform("syms", pick).alias("syms"), F.size("syms").alias("len"))
+            ends[truth, j], observed[truth, j] = total, o
+
+    def slipped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            syms = batch.column(1)
+            lengths, flat = syms.value_lengths().fill_null(0).to_numpy(), syms.flatten()
+            own = flat.fill_null(0).to_numpy(zero_copy_only=False)
+            u = digests.draws(seed, batch.column(0).to_pylist(), lengths) / float(1 << 32)
+            at = np.where((own < 0) | (own > m), m + 1, own)
+            step = (u >= ends[at, 0]).astype(np.int64)
+            late = np.flatnonzero(step)
+            for j in range(1, width):
+                step[late] += (u[late] >= ends[at[late], j]) & (step[late] == j)
+            kept = (at > m) | (step == width)
+            out = np.where(kept, own, observed[at, np.minimum(step, width - 1)]).astype(np.int32)
+            values = pa.array(out, mask=flat.is_null().to_numpy(zero_copy_only=False)) if flat.null_count else pa.array(out)
+            edges = np.concatenate([[0], lengths.cumsum()]).astype(np.int32)
+            gone = syms.is_null().to_numpy(zero_copy_only=False)
+            lists = pa.ListArray.from_arrays(pa.array(edges, mask=np.append(gone, False)) if gone.any() else pa.array(edges), values)
+            yield pa.RecordBatch.from_arrays([batch.column(0), lists], names=["sid", "syms"])
+
+    return db.select(F.col("sid").cast("long").alias("sid"), "syms").mapInArrow(slipped, "sid long, syms array<int>").withColumn("len", F.size("syms"))
 
 
 def random_db(spark: SparkSession, n: int, length: int, m: int, seed: int = 42) -> DataFrame:

@@ -10,6 +10,7 @@ DATA = Path("/root/testdata/sf0.001")
 #: Query, the table it reads, and what is kept of it.
 READ = {
     "bound_columns": ("orders", "o_custkey % 2 = 0"),
+    "chernoff_table": ("orders", "o_custkey % 2 = 0"),
 }
 
 

@@ -11,6 +11,7 @@ DATA = Path("/root/testdata/sf0.001")
 READ = {
     "bound_columns": ("orders", "o_custkey % 2 = 0"),
     "chernoff_table": ("orders", "o_custkey % 2 = 0"),
+    "children_patterns": ("events", "user_id <= 2"),
 }
 
 

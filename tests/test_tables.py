@@ -13,6 +13,7 @@ READ = {
     "chernoff_table": ("orders", "o_custkey % 2 = 0"),
     "children_patterns": ("events", "user_id <= 2"),
     "covered_patterns": ("events", "user_id <= 5"),
+    "group_noise_matrix": ("part", "p_brand < 'Brand#2'"),
 }
 
 

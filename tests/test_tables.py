@@ -15,6 +15,7 @@ READ = {
     "covered_patterns": ("events", "user_id <= 5"),
     "group_noise_matrix": ("part", "p_brand < 'Brand#2'"),
     "halfway_layer": ("documents", "doc_id < 60"),
+    "hidden_substitution": ("events", "user_id <= 5"),
 }
 
 

@@ -18,6 +18,7 @@ READ = {
     "hidden_substitution": ("events", "user_id <= 5"),
     "immediate_subpatterns": ("events", "user_id <= 5"),
     "log_match_fig4": ("events", "user_id <= 5"),
+    "match_fig4_k1": ("lineitem", "l_orderkey % 3 = 0"),
 }
 
 

@@ -19,6 +19,7 @@ READ = {
     "immediate_subpatterns": ("events", "user_id <= 5"),
     "log_match_fig4": ("events", "user_id <= 5"),
     "match_fig4_k1": ("lineitem", "l_orderkey % 3 = 0"),
+    "match_fig4_k2": ("lineitem", "l_orderkey % 3 = 0"),
 }
 
 

@@ -20,6 +20,7 @@ READ = {
     "log_match_fig4": ("events", "user_id <= 5"),
     "match_fig4_k1": ("lineitem", "l_orderkey % 3 = 0"),
     "match_fig4_k2": ("lineitem", "l_orderkey % 3 = 0"),
+    "match_fig4_k4": ("lineitem", "l_orderkey % 3 = 0"),
 }
 
 
